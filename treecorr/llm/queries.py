@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+from treecorr import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecorr.llm import chat, line_dedup, maxscore, quality_rules, url_rules
+from treecorr.llm import bpe, chat, line_dedup, maxscore, packing, quality_rules, toxicity, url_rules
 from treecorr.llm.common import table
 
 
@@ -71,6 +72,22 @@ CAST(sum(length(er) + length(et) + 23) AS BIGINT) AS formatted_chars FROM e GROU
 """
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held_out = F.crc32(F.col("doc_id").cast("string")) % 4 == 2
+    model = toxicity.fit(docs, table(spark, sf_dir, "labels").select("doc_id", "toxic"), held_out)
+    return toxicity.score(docs, model).select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
+def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return bpe.encode_texts(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, with_ids=False)
+
+
 def op9_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge_urls(table(spark, sf_dir, "pages").select("page_id", "url"))
 
@@ -92,7 +109,7 @@ SELECT page_id, host, path, rule, coalesce(v, {first}, 'allow') AS verdict, CASE
 
 
 def queries() -> dict:
-    return {"op1_line_dedup": op1_line_dedup, "op2_quality_rules": op2_quality_rules, "op3_exact_topk": op3_exact_topk, "op4_chat_format": op4_chat_format, "op9_url_rules": op9_url_rules}
+    return {"op1_line_dedup": op1_line_dedup, "op2_quality_rules": op2_quality_rules, "op3_exact_topk": op3_exact_topk, "op4_chat_format": op4_chat_format, "op5_toxicity": op5_toxicity, "op6_best_fit_packing": op6_best_fit_packing, "op8_byte_bpe": op8_byte_bpe, "op9_url_rules": op9_url_rules}
 
 
 def oracle_sql() -> dict[str, str]:
