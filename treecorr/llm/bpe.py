@@ -17,6 +17,7 @@ from __future__ import annotations
 import base64
 import codecs
 import hashlib
+import re
 import struct
 from collections.abc import Iterable, Iterator
 
@@ -27,7 +28,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Bounds of what one worker process keeps: transitions, and encoded stretches of at most so many characters.
-MAX_TRANSITIONS, MAX_STRETCHES, LONG = 1 << 19, 1 << 19, 48
+MAX_TRANSITIONS, MAX_PAIRS, MAX_STRETCHES, LONG = 200_000, 1_000_000, 600_000, 48
+#: Pieces beyond so many bytes stream through the automaton, whose memory doesn't grow with the piece.
+LONG_PIECE = 4096
 _END = 1 << 62
 
 
@@ -40,7 +43,7 @@ class MergeTable:
         self.open = {k[:n] for k in ranks for n in range(1, len(k))}  # proper prefixes: a longer token may follow
         self.longest = max(map(len, ranks), default=1)
         self._edges: dict[tuple[int, bool], list[tuple[int, bytes]]] = {}
-        self._fits: dict[tuple[int, int], bool] = {}
+        self._fits: dict[int, bool] = {}
 
     def merged(self, data: bytes, stop: int = 1) -> list[bytes]:
         """Merges by lowest rank, leftmost first, until ``stop`` parts are left or nothing merges."""
@@ -69,9 +72,9 @@ class MergeTable:
 
     def compatible(self, left: int, right: int) -> bool:
         """Whether no merge crosses the border between two finished tokens."""
-        got = self._fits.get((left, right))
+        got = self._fits.get(left << 32 | right)
         if got is None:
-            if len(self._fits) >= MAX_TRANSITIONS:
+            if len(self._fits) >= MAX_PAIRS:
                 self._fits.clear()
             a, b, i, j, got = self.edges(left, True), self.edges(right, False), 0, 0, True
             while True:
@@ -84,7 +87,7 @@ class MergeTable:
                 if end_a == end_b == _END:
                     break
                 i, j = (i + 1, j) if end_a <= end_b else (i, j + 1)
-            self._fits[left, right] = got
+            self._fits[left << 32 | right] = got
         return got
 
 
@@ -120,7 +123,7 @@ class Transducer:
             if tail in t.open:
                 live.append(start)
             if found is None and (token := ranks.get(tail)) is not None:
-                fit = True if left == -1 else fits.get((left, token))
+                fit = True if left == -1 else fits.get(left << 32 | token)
                 if fit if fit is not None else t.compatible(left, token):
                     found = token
         if found is None:
@@ -180,16 +183,40 @@ class Transducer:
                 yield from out
         yield from self._end(state)
 
+    def _walk(self, state: int, rest: bytes) -> list[int]:
+        """Ids of what a state holds followed by ``rest``, without making states."""
+        _, pending, known = self.states[state]
+        data, last, starts = pending + rest, dict(known), list(known)
+        ranks, grows, fits = self.table.ranks, self.table.open, self.table._fits
+        for n in range(len(pending) + 1, len(data) + 1):
+            found, live = None, [n]
+            for start in starts:
+                tail = data[start:n]
+                if tail in grows:
+                    live.append(start)
+                if found is None and (token := ranks.get(tail)) is not None:
+                    left = last[start]
+                    if left == -1 or (fit := fits.get(left << 32 | token)) or (fit is None and self.table.compatible(left, token)):
+                        found = token
+            if found is None:
+                raise ValueError("the vocabulary cannot encode this text")
+            last[n], starts = found, live
+        return [last[k] for k in self._chain(last, len(data))]
+
     def encode(self, piece: bytes) -> list[int]:
-        """Ids of a whole piece."""
+        """Ids of a whole piece.  Where a transition is missing, that one is learnt and the rest is walked without states."""
         if (whole := self.table.ranks.get(piece)) is not None:
             return [whole]
+        if len(piece) > LONG_PIECE:
+            return list(self.stream((piece,)))
         state, ids, moves = 0, [], self.moves
-        for byte in piece:
+        for at, byte in enumerate(piece):
             got = moves.get(state << 8 | byte)
             if got is None:
-                got = self._learn(state, byte)
-                moves = self.moves
+                if len(moves) >= MAX_TRANSITIONS:
+                    return ids + self._walk(state, piece[at:])
+                state, out = self._learn(state, byte)
+                return [*ids, *out, *self._walk(state, piece[at + 1 :])]
             state, out = got
             if out:
                 ids += out
@@ -197,31 +224,43 @@ class Transducer:
         return ids
 
 
-_SPACED = regex.compile(r"\s \s")
+_SPACED = re.compile(r"\s \s")
 
 
-class Stretches(dict):
-    """Packed ids by stretch of text, filled on demand and emptied when full."""
+class Memo(dict):
+    """A bounded memo in two generations: when the young one is full it becomes the old one, and what is used moves on."""
 
-    def __init__(self, encode) -> None:
+    def __init__(self, make, bound: int = MAX_STRETCHES) -> None:
         super().__init__()
-        self.encode = encode
-
-    def __missing__(self, stretch: str) -> bytes:
-        out = self.encode(stretch)
-        if len(stretch) <= LONG:
-            if len(self) >= MAX_STRETCHES:
+        self.make, self.bound, self.old = make, bound, {}
+
+    def __missing__(self, key: str) -> bytes:
+        out = self.old.get(key)
+        if out is None:
+            out = self.make(key)
+        if len(key) <= LONG:
+            if len(self) >= self.bound:
+                self.old = dict(self)
                 self.clear()
-            self[stretch] = out
+            self[key] = out
         return out
 
 
-def stretches(text: str) -> list[str]:
-    """Cuts a text before single spaces.  No match of the pattern crosses such a place unless white space surrounds it."""
-    if _SPACED.search(text):
-        return [text]
-    first, *rest = text.split(" ")
-    return [first, *[" " + x for x in rest]] if first else [" " + x for x in rest]
+class SpacedEncoder:
+    """Encodes texts by their stretches between single spaces, each made once while it is remembered.
+
+    No match of the splitting pattern crosses a single space unless white space surrounds it; such texts go as a whole.
+    """
+
+    def __init__(self, whole) -> None:
+        self.whole = whole
+        self.heads, self.tails = Memo(whole, MAX_STRETCHES // 8), Memo(lambda x: whole(" " + x))
+
+    def encode(self, text: str) -> bytes:
+        if _SPACED.search(text):
+            return self.whole(text)
+        parts = text.split(" ")
+        return self.heads[parts[0]] + b"".join(map(self.tails.__getitem__, parts[1:]))
 
 
 class Codec:
@@ -233,25 +272,19 @@ class Codec:
         self.table = MergeTable(ranks)
         self.machine = Transducer(self.table)
         self.pieces = regex.compile(pattern)
-        self.by_piece: dict[str, bytes] = {}
-        self.by_stretch = Stretches(self._encode)
+        self.by_piece = Memo(self._piece, MAX_STRETCHES // 2)
+        self.by_stretch = SpacedEncoder(self._encode)
+
+    def _piece(self, piece: str) -> bytes:
+        ids = self.machine.encode(piece.encode())
+        return struct.pack(f"<{len(ids)}I", *ids)
 
     def _encode(self, stretch: str) -> bytes:
-        encode, known, out = self.machine.encode, self.by_piece, []
-        for p in self.pieces.findall(stretch):
-            if (got := known.get(p)) is None:
-                ids = encode(p.encode())
-                got = struct.pack(f"<{len(ids)}I", *ids)
-                if len(p) <= LONG:
-                    if len(known) >= MAX_STRETCHES:
-                        known.clear()
-                    known[p] = got
-            out.append(got)
-        return b"".join(out)
+        return b"".join(map(self.by_piece.__getitem__, self.pieces.findall(stretch)))
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
-        return b"".join(map(self.by_stretch.__getitem__, stretches(text)))
+        return self.by_stretch.encode(text)
 
     def decode(self, ids: bytes, block: int = 1 << 16) -> Iterator[str]:
         """Text of packed ids, block by block; a character split between blocks waits for its other bytes."""

@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import os
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -23,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from treecorr.llm.bpe import LONG, MAX_STRETCHES, stretches
+from treecorr.llm.bpe import SpacedEncoder
 from treecorr.llm.common import materialize
 
 CAPACITY, END_ID, SALTS = 1024, 2, 64
@@ -36,21 +37,11 @@ class PackedTokenizer:
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # the tasks are the parallelism
-        self.inner, self.known = Tokenizer.from_file(path), {}
-
-    def encode_all(self, texts: list[str]) -> Iterator[bytes]:
-        cut = [stretches(t) for t in texts]
-        new = list({s for c in cut for s in c if s not in self.known})
-        made = {}
-        for at in range(0, len(new), 4096):
-            part = new[at : at + 4096]
-            made |= {s: np.array(e.ids, "<u4").tobytes() for s, e in zip(part, self.inner.encode_batch_fast(part, add_special_tokens=False), strict=True)}
-        known = self.known
-        for c in cut:
-            yield b"".join([known[s] if s in known else made[s] for s in c])
-        if len(known) + len(made) > MAX_STRETCHES:
-            known.clear()
-        known |= {s: v for s, v in made.items() if len(s) <= LONG}
+        inner = Tokenizer.from_file(path)
+        self.memo = SpacedEncoder(lambda x: array("I", inner.encode(x, add_special_tokens=False).ids).tobytes())
+
+    def encode(self, text: str) -> bytes:
+        return self.memo.encode(text)
 
 
 _TOKENIZERS: dict[str, PackedTokenizer] = {}
@@ -73,9 +64,9 @@ def tokenize_pieces(docs: DataFrame, tokenizer: str, key: str = "doc_id", text:
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
-                keys, rows, packed = part.column(0).to_pylist(), [], []
-                for k, ids in zip(keys, t.encode_all([x or "" for x in part.column(1).to_pylist()]), strict=True):
-                    ids += end
+                rows, packed = [], []
+                for k, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+                    ids = t.encode(text or "") + end
                     for n, (start, length) in enumerate(cut(len(ids) // 4, capacity)):
                         own = ids[4 * start : 4 * (start + length)]
                         rows.append((k, n, start, length, zlib.crc32(own)))
