@@ -6,7 +6,7 @@ from treecorr import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecorr.llm import bpe, chat, line_dedup, maxscore, packing, quality_rules, toxicity, url_rules
+from treecorr.llm import bpe, chat, line_dedup, maxscore, packing, quality_rules, suffix_dedup, toxicity, url_rules
 from treecorr.llm.common import table
 
 
@@ -83,6 +83,10 @@ def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.repeated_digest(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return bpe.encode_texts(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, with_ids=False)
@@ -109,7 +113,7 @@ SELECT page_id, host, path, rule, coalesce(v, {first}, 'allow') AS verdict, CASE
 
 
 def queries() -> dict:
-    return {"op1_line_dedup": op1_line_dedup, "op2_quality_rules": op2_quality_rules, "op3_exact_topk": op3_exact_topk, "op4_chat_format": op4_chat_format, "op5_toxicity": op5_toxicity, "op6_best_fit_packing": op6_best_fit_packing, "op8_byte_bpe": op8_byte_bpe, "op9_url_rules": op9_url_rules}
+    return {"op1_line_dedup": op1_line_dedup, "op2_quality_rules": op2_quality_rules, "op3_exact_topk": op3_exact_topk, "op4_chat_format": op4_chat_format, "op5_toxicity": op5_toxicity, "op6_best_fit_packing": op6_best_fit_packing, "op7_suffix_dedup": op7_suffix_dedup, "op8_byte_bpe": op8_byte_bpe, "op9_url_rules": op9_url_rules}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -1,8 +1,8 @@
 """Removal of repeated passages: every byte inside a 400-byte string that starts anywhere else as well.
 
 1. Exact copies of a text fall into one class; a class of two or more is covered whole.
-2. Anchors: the least of every ``WINDOW`` neighbouring ``GRAM``-byte strings.  Each string of ``LENGTH`` bytes holds one, so
-   a place can only repeat where all anchors occur twice or more.  Everything else leaves here, without loss.
+2. Each string of ``LENGTH`` bytes is known by the least of its ``GRAM``-byte strings under a hash.  Equal strings have the
+   same one, so only strings whose least gram is that of two places or more can repeat.  The others leave here, without loss.
 3. The remaining stretches are laid out so that texts with a common anchor lie together, and are cut into shards of
    bounded size.  Each shard gets its suffix array by Larsson-Sadakane refinement (groups split by the rank of the suffix
    h further on, h doubling, only unsorted groups touched) and Kasai's common prefixes, walked in many lanes at once.
@@ -31,28 +31,30 @@ from pyspark.sql import functions as F
 from treecorr.llm.common import materialize
 from treecorr.llm.rolling import gram_hash, prefix_sums, sliding_min, span_hash
 
-LENGTH, GRAM = 400, 160
+LENGTH, GRAM = 400, 240
 BLOCK, SHARD_BYTES, RANGE_BYTES = 1 << 21, 3 << 20, 16 << 20
 BROADCAST_BYTES = 32 << 20
 _KEYS = ["_sd_1", "_sd_2"]
 
 
-def anchors(a: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions and hashes of the least gram of every ``length``-byte string, ties included."""
+def window_minima(a: np.ndarray, length: int, gram: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Block by block: first start, gram hashes, and the least gram hash of each ``length``-byte string that starts there."""
     w = length - gram + 1
-    places, values = [], []
-    for s in range(0, max(1, len(a) - length + 1), BLOCK):
+    for s in range(0, len(a) - length + 1, BLOCK):
         h = gram_hash(a[s : s + BLOCK + length - 1], gram)
-        if len(h) < w:
-            break
-        least = sliding_min(h, w)
+        yield s, h, sliding_min(h, w)
+
+
+def anchors(a: np.ndarray, length: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """Positions and hashes of all grams that are least in some ``length``-byte string, ties included."""
+    w = length - gram + 1
+    places, values = [np.empty(0, np.int64)], [np.empty(0, np.uint64)]
+    for s, h, least in window_minima(a, length, gram):
         edge = np.zeros(w - 1, np.uint64)
         top = ~sliding_min(~np.concatenate((edge, least, edge)), w)  # the largest minimum among the windows that hold a gram
         at = np.flatnonzero(top == h)
         places.append(at + s)
         values.append(h[at])
-    if not places:
-        return np.empty(0, np.int64), np.empty(0, np.uint64)
     p, first = np.unique(np.concatenate(places), return_index=True)
     return p, np.concatenate(values)[first]
 
@@ -160,34 +162,34 @@ def _layout(starts: list[int], parts: list[bytes]) -> tuple[np.ndarray, np.ndarr
 def _find_anchors(length: int, gram: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            places, values, digests = [], [], []
+            values, digests = [], []
             for t in b.column(b.num_columns - 1):
                 data = (t.as_py() or "").encode()
-                p, h = anchors(np.frombuffer(data, np.uint8), length, gram)
-                places.append(p.astype("i4"))
-                values.append(h.view("i8"))
+                values.append(anchors(np.frombuffer(data, np.uint8), length, gram)[1].view("i8"))
                 digests.append(hashlib.sha256(data).hexdigest())
-            offsets = pa.array(np.cumsum([0, *map(len, places)]), pa.int32())
-            flat = lambda x, t: pa.ListArray.from_arrays(offsets, pa.array(np.concatenate([*x, np.empty(0, x[0].dtype if x else "i8")]), t))
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(digests), flat(places, pa.int32()), flat(values, pa.int64())], names=[*b.schema.names[:-1], "_sd_sha", "_sd_at", "_sd_gram"])
+            offsets = pa.array(np.cumsum([0, *map(len, values)]), pa.int32())
+            grams = pa.ListArray.from_arrays(offsets, pa.array(np.concatenate([*values, np.empty(0, "i8")])))
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(digests, pa.string()), grams], names=[*b.schema.names[:-1], "_sd_sha", "_sd_gram"])
 
     return run
 
 
 def _cut_stretches(length: int, gram: int):
-    """(key, marked positions, text) to the stretches where only marked anchors occur."""
+    """(key, grams of two places or more, text) to the stretches of strings that such a gram leads."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             k1, k2, first, begins, parts = [], [], [], [], []
             for x1, x2, near, marked, text in zip(*(b.column(c).to_pylist() for c in range(5)), strict=True):
-                data = (text or "").encode()
-                at, _ = anchors(np.frombuffer(data, np.uint8), length, gram)
-                stops = at[~np.isin(at, np.array(marked, np.int64))].tolist()
-                for lo, hi in zip([0, *[s + 1 for s in stops]], [*[s + gram - 1 for s in stops], len(data)], strict=True):
-                    for s in range(lo, hi - length + 1, BLOCK):
-                        k1.append(x1), k2.append(x2), first.append(near), begins.append(s)
-                        parts.append(data[s : min(hi, s + BLOCK + length - 1)])
+                data, known = (text or "").encode(), np.sort(np.array(marked, np.int64).view(np.uint64))
+                for s, _, least in window_minima(np.frombuffer(data, np.uint8), length, gram):
+                    turn = np.flatnonzero(np.concatenate(([True], least[1:] != least[:-1])))
+                    hit = known[np.minimum(np.searchsorted(known, least[turn]), len(known) - 1)] == least[turn]
+                    on = np.concatenate(([False], np.repeat(hit, np.diff(np.append(turn, len(least)))), [False]))
+                    edge = np.flatnonzero(on[1:] != on[:-1])
+                    for lo, hi in zip(edge[::2].tolist(), edge[1::2].tolist(), strict=True):
+                        k1.append(x1), k2.append(x2), first.append(near), begins.append(s + lo)
+                        parts.append(data[s + lo : s + hi + length - 1])
             yield pa.RecordBatch.from_arrays([pa.array(k1, pa.int64()), pa.array(k2, pa.int64()), pa.array(first, pa.int64()), pa.array(begins, pa.int64()), pa.array(parts, pa.binary())], names=[*_KEYS, "near", "begin", "part"])
 
     return run
@@ -285,11 +287,11 @@ def find_repeats(docs: DataFrame, key: str, text: str, length: int = LENGTH, gra
     """(rows, spans): rows has key, text keys, bytes, sha of the whole text and copies; spans the covered spans by text keys."""
     kind = docs.schema[key].dataType.simpleString()
     base = docs.select(F.col(key).alias("_sd_key"), *_key(F.col(text)), F.octet_length(F.coalesce(F.col(text), F.lit(""))).cast("long").alias("_sd_n"), F.col(text).alias("_sd_text"))
-    seen = materialize(base.mapInArrow(_find_anchors(length, gram), f"_sd_key {kind}, _sd_1 long, _sd_2 long, _sd_n long, _sd_sha string, _sd_at array<int>, _sd_gram array<long>"))
-    classes = materialize(seen.groupBy(*_KEYS).agg(F.count(F.lit(1)).alias("_sd_copies"), F.min("_sd_key").alias("_sd_own"), F.first("_sd_n").alias("_sd_n"), F.first("_sd_at").alias("_sd_at"), F.first("_sd_gram").alias("_sd_gram")))
-    places = classes.select(*_KEYS, F.explode(F.arrays_zip("_sd_at", "_sd_gram")).alias("x")).select(*_KEYS, F.col("x._sd_at").alias("at"), F.col("x._sd_gram").alias("gram"))
+    seen = materialize(base.mapInArrow(_find_anchors(length, gram), f"_sd_key {kind}, _sd_1 long, _sd_2 long, _sd_n long, _sd_sha string, _sd_gram array<long>"))
+    classes = materialize(seen.groupBy(*_KEYS).agg(F.count(F.lit(1)).alias("_sd_copies"), F.min("_sd_key").alias("_sd_own"), F.first("_sd_n").alias("_sd_n"), F.first("_sd_gram").alias("_sd_gram")))
+    places = classes.select(*_KEYS, F.explode("_sd_gram").alias("gram"))
     often = materialize(places.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("gram"))
-    marked = places.join(often, "gram").groupBy(*_KEYS).agg(F.collect_list("at").alias("marked"), F.min("gram").alias("near"))
+    marked = places.join(often, "gram").groupBy(*_KEYS).agg(F.collect_set("gram").alias("marked"), F.min("gram").alias("near"))
     pool = materialize(marked.join(classes.select(*_KEYS, "_sd_own", "_sd_n"), _KEYS))
     total = pool.agg(F.sum("_sd_n")).first()[0] or 0
     columns = [*_KEYS, "near", "marked", "_sd_text"]
