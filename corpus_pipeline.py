@@ -1,11 +1,15 @@
-"""Corpus pipeline: quality rules, line dedup, near-dedup, repeated-passage removal, packing."""
+"""Corpus pipeline: quality rules, line dedup, near-dedup, repeated-passage removal, packing.
+
+Each stage takes and returns whole tables; all but the last keep the columns of ``documents``.
+"""
 
 from __future__ import annotations
 
+from treecorr import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecorr.llm import line_dedup, quality_rules
+from treecorr.llm import line_dedup, minhash, packing, quality_rules, suffix_dedup
 from treecorr.llm.common import materialize, table
 
 ORACLE_SQL = None
@@ -24,7 +28,32 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return cleaned.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 
-STAGES = [("quality_rules", quality), ("line_dedup", lines)]
+def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of near-duplicates stays: the one with the least id.  A null id is its class's own.
+
+    Documents that share an id are told apart by nothing but their order, so of these one stays.
+    """
+    found = minhash.near_duplicates(docs.select("doc_id", "text"))
+    gone = materialize(found.filter("doc_id <> class_id").select("doc_id").distinct())
+    twice = found.filter("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").limit(1).count()
+    kept = docs.join(F.broadcast(gone) if gone.count() * 16 <= suffix_dedup.BROADCAST_BYTES else gone, "doc_id", "left_anti")
+    if twice:
+        named = kept.filter("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
+        kept = named.unionByName(kept.filter("doc_id IS NULL"))
+    return kept.select(*docs.columns)
+
+
+def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Passages that repeat anywhere in what is left are cut out; the document stays."""
+    return suffix_dedup.remove_repeats(docs).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Where each piece of each document lies in the training sequences."""
+    return packing.pack_documents(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
+STAGES = [("quality_rules", quality), ("line_dedup", lines), ("minhash_near_dedup", near_dedup), ("suffix_dedup", passages), ("best_fit_packing", pack)]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,7 @@ from treecorr import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecorr.llm import bpe, chat, line_dedup, maxscore, packing, quality_rules, suffix_dedup, toxicity, url_rules
+from treecorr.llm import bpe, chat, line_dedup, maxscore, minhash, packing, quality_rules, suffix_dedup, toxicity, url_rules
 from treecorr.llm.common import table
 
 
@@ -112,8 +112,12 @@ SELECT page_id, host, path, rule, coalesce(v, {first}, 'allow') AS verdict, CASE
 """
 
 
+def op10_prob_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return minhash.near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
 def queries() -> dict:
-    return {"op1_line_dedup": op1_line_dedup, "op2_quality_rules": op2_quality_rules, "op3_exact_topk": op3_exact_topk, "op4_chat_format": op4_chat_format, "op5_toxicity": op5_toxicity, "op6_best_fit_packing": op6_best_fit_packing, "op7_suffix_dedup": op7_suffix_dedup, "op8_byte_bpe": op8_byte_bpe, "op9_url_rules": op9_url_rules}
+    return {"op1_line_dedup": op1_line_dedup, "op2_quality_rules": op2_quality_rules, "op3_exact_topk": op3_exact_topk, "op4_chat_format": op4_chat_format, "op5_toxicity": op5_toxicity, "op6_best_fit_packing": op6_best_fit_packing, "op7_suffix_dedup": op7_suffix_dedup, "op8_byte_bpe": op8_byte_bpe, "op9_url_rules": op9_url_rules, "op10_prob_minhash": op10_prob_minhash}
 
 
 def oracle_sql() -> dict[str, str]:
