@@ -13,35 +13,63 @@ any length is tokenised whole; an empty table gives no pieces.
 
 from __future__ import annotations
 
-import os
+import json
 import zlib
 from array import array
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from treecorr._tokenizer_assets import PATTERN
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from treecorr.llm.bpe import SpacedEncoder
 from treecorr.llm.common import materialize
 
 CAPACITY, END_ID, SALTS = 1024, 2, 64
 
 
 class PackedTokenizer:
-    """A tokenizer file of the ``tokenizers`` library with a bounded memo of stretches between single spaces."""
+    """Ids of a tokenizer file of the ``tokenizers`` library, as little-endian unsigned 32-bit integers.
+
+    A byte-level file whose merges are in the order of their ids, each entry being what the library makes of its own
+    string, is a rank vocabulary.  That is verified when the file is loaded, entry by entry; its texts then go through
+    the rank encoder, which is several times as fast.  Other files, and texts that hold a special token's string, go
+    through the library.
+    """
 
     def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # the tasks are the parallelism
-        inner = Tokenizer.from_file(path)
-        self.memo = SpacedEncoder(lambda x: array("I", inner.encode(x, add_special_tokens=False).ids).tobytes())
+        self.inner = Tokenizer.from_file(path)
+        self.special = [t.content for t in self.inner.get_added_tokens_decoder().values()]
+        self.fast = self._rank_encoder(path)
+
+    def _rank_encoder(self, path: str):
+        import tiktoken
+
+        with open(path, "rb") as f:
+            file = json.load(f)
+        model, before = file["model"], file["pre_tokenizer"] or {}
+        plain = {"type": "ByteLevel", "add_prefix_space": False, "use_regex": True}
+        if model.get("type", "BPE") != "BPE" or file["normalizer"] or {k: before.get(k) for k in plain} != plain or any(model.get(k) for k in ("dropout", "unk_token", "ignore_merges", "byte_fallback", "end_of_word_suffix", "continuing_subword_prefix")):
+            return None
+        shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]  # printable bytes stand for themselves
+        byte_of = {chr(b): b for b in shown} | {chr(256 + n): b for n, b in enumerate(b for b in range(256) if b not in set(shown))}
+        vocabulary, added = model["vocab"], {t.content for t in self.inner.get_added_tokens_decoder().values()}
+        joined = [m if isinstance(m, str) else " ".join(m) for m in model["merges"]]
+        order = [vocabulary[m.replace(" ", "")] for m in joined]
+        sound = order == sorted(order) and all([t.id for t in self.inner.model.tokenize(k)] == [v] for k, v in vocabulary.items() if k not in added)
+        if not sound:
+            return None
+        ranks = {bytes(byte_of[c] for c in k): v for k, v in vocabulary.items() if k not in added}
+        return tiktoken.Encoding("ranks", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
 
     def encode(self, text: str) -> bytes:
-        return self.memo.encode(text)
+        if self.fast is None or any(s in text for s in self.special):
+            return array("I", self.inner.encode(text, add_special_tokens=False).ids).tobytes()
+        return self.fast.encode_to_numpy(text, disallowed_special=()).astype("<u4").tobytes()
 
 
 _TOKENIZERS: dict[str, PackedTokenizer] = {}
