@@ -6,10 +6,11 @@ agree on a register with the probability Jaccard similarity of their weighted sh
 that is the Jaccard similarity of the shingle sets.
 
 Groups: texts with the same words form one class, represented once.  Classes that agree on a band meet in a group; its
-least member is the hub, all others are verified against the hub by their exact shingle sets.  What remains undecided in
-a group (members in different components that the triangle inequality of the Jaccard distance doesn't part) meets again
-in finer groups, split by a second and third band, with new hubs, until nothing is undecided.  So no group emits all its
-pairs and no link between different texts is given up.  Components are joined by label propagation over stored tables.
+hub is the member that resembles most others (by the sizes of its groups), and the others are verified against it by
+their exact shingle sets.  What remains undecided in a group (members in different components that the triangle
+inequality of the Jaccard distance doesn't part) meets again in finer groups of two common bands, with several hubs, more
+in each round and from the rarest components first, until nothing is undecided.  So no group emits all its pairs, and no
+links are capped.  Components are joined by label propagation over stored tables.
 
 Edge cases: null and empty texts have no words and form one class of their own; texts under five words are one shingle;
 ties go to the least key; a row without a key still gets its class's id (null if no member has a key); repeated rows are
@@ -24,6 +25,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from treecorr.llm.common import materialize
 from treecorr.llm.rolling import mix, prefix_sums, span_hash
@@ -31,8 +33,8 @@ from treecorr.llm.rolling import mix, prefix_sums, span_hash
 SHINGLE, THRESHOLD = 5, 0.8
 #: 32 bands of 6 registers: a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
-#: Groups are split by further bands so many times.
-REFINEMENTS = 2
+#: Hubs of an undecided group in the second round; each later round takes four times as many, till nothing is undecided.
+HUBS = 4
 BROADCAST_BYTES, PART_BYTES, CHUNK_BYTES = 32 << 20, 1 << 21, 1 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
@@ -162,16 +164,15 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def components(edges: DataFrame) -> DataFrame:
     """Edges (a, b) to (node, root): every node that has an edge, with the least node of its component."""
-    both = materialize(edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
+    both = edges.select("a", "b").unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
     labels = materialize(both.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root")).select("node", F.least("node", "root").alias("root")))
     while True:
         near = both.join(labels.withColumnRenamed("node", "b"), "b").groupBy(F.col("a").alias("node")).agg(F.min("root").alias("offer"))
         moved = labels.join(near, "node").select("node", F.least("root", "offer").alias("root"), F.col("root").alias("was"))
         up = labels.select(F.col("node").alias("root"), F.col("root").alias("above"))
         new = materialize(moved.join(up, "root", "left").select("node", F.coalesce("above", "root").alias("root"), "was"))
-        changed = new.filter("root <> was").limit(1).count()
         labels = new.select("node", "root")
-        if not changed:
+        if not new.filter("root <> was").limit(1).count():
             return labels
 
 
@@ -194,49 +195,68 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", th
     return signed.select("key", "node").join(classes, "node").select(F.col("key").alias(key), "class_id")
 
 
+def _verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """Exact set similarity ``s`` of pairs (a, b)."""
+    x, y = sets.select(F.col("node").alias("a"), F.col("shingles").alias("x")), sets.select(F.col("node").alias("b"), F.col("shingles").alias("y"))
+    both = pairs.join(x, "a").join(y, "b").withColumn("i", F.size(F.array_intersect("x", "y")))
+    return materialize(both.select("a", "b", (F.col("i") / (F.size("x") + F.size("y") - F.col("i"))).alias("s")))
+
+
+def _rooted(members: DataFrame, roots: DataFrame) -> DataFrame:
+    return members.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+
+
 def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes: int) -> DataFrame | None:
     """Verified edges (a, b) that connect all classes at ``threshold`` or more; None if no two classes share a band."""
-    spread = nodes.select("node", F.explode("bands").alias("band"))
-    shared = spread.groupBy("band").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select(F.col("band"))
-    groups = materialize(spread.join(materialize(shared), "band").select(F.col("band").alias("grp"), "node"))
-    involved = nodes.join(groups.select("node").distinct(), "node", "left_semi").select("node", "own", "bands")
-    involved = materialize(involved)
+    spread = nodes.select("node", F.explode("bands").alias("grp"))
+    sizes = spread.groupBy("grp").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+    groups = materialize(spread.join(sizes, "grp"))
+    weights = groups.groupBy("node").agg(F.sum("n").alias("weight"))  # a text that many resemble comes first as a hub
+    involved = materialize(nodes.join(weights, "node"))
     held = involved.count()
     if not held:
         return None
     wanted = involved.select(F.col("own.key").alias("own_key"), F.col("own.place").alias("place"))
-    small = held * 64 <= broadcast_bytes
-    texts = base.join(F.broadcast(wanted) if small else wanted, "place").filter(F.col("key").eqNullSafe(F.col("own_key"))).select("text")
+    texts = base.join(F.broadcast(wanted) if held * 64 <= broadcast_bytes else wanted, "place").filter(F.col("key").eqNullSafe(F.col("own_key"))).select("text")
     sets = materialize(texts.mapInArrow(_sets, "node binary, shingles array<long>").groupBy("node").agg(F.first("shingles").alias("shingles")))
-    checked, edges, level = None, None, 0
-    while True:
-        hubs = groups.groupBy("grp").agg(F.min("node").alias("hub"))
-        met = groups.join(hubs, "grp").filter(F.col("node") != F.col("hub"))
-        pairs = met.select("hub", "node").distinct()
-        if checked is not None:
-            pairs = pairs.join(checked.select("hub", "node"), ["hub", "node"], "left_anti")
-        left, right = sets.select(F.col("node").alias("hub"), F.col("shingles").alias("x")), sets.select("node", F.col("shingles").alias("y"))
-        inter = F.size(F.array_intersect("x", "y"))
-        scored = materialize(pairs.join(left, "hub").join(right, "node").withColumn("i", inter).select("hub", "node", (F.col("i") / (F.size("x") + F.size("y") - F.col("i"))).alias("s")))
-        checked = scored if checked is None else materialize(checked.unionByName(scored))
-        found = checked.filter(F.col("s") >= threshold).select(F.col("hub").alias("a"), F.col("node").alias("b"))
-        edges = materialize(found)
+
+    # first round: one hub for each group
+    groups = groups.select("grp", "node").join(involved.select("node", "weight"), "node")
+    hubs = groups.groupBy("grp").agg(F.max_by("node", F.struct("weight", "node")).alias("hub"))
+    met = materialize(groups.join(hubs, "grp").select("grp", "node", "hub").filter("node <> hub"))
+    ordered = (F.least("hub", "node").alias("a"), F.greatest("hub", "node").alias("b"))
+    checked = _verify(met.select(*ordered).distinct(), sets)
+    edges = checked.filter(F.col("s") >= threshold).select("a", "b")
+    roots = components(edges)
+    # undecided: members of groups with several components that the triangle inequality of the distance doesn't part
+    at = _rooted(met.withColumns(dict(zip(("a", "b"), ordered, strict=True))).join(checked, ["a", "b"]), roots)
+    hub_roots = roots.select(F.col("node").alias("hub"), F.col("root").alias("hub_root"))
+    at = materialize(at.join(hub_roots, "hub", "left").select("grp", "node", "root", "s", (F.col("root") != F.coalesce("hub_root", "hub")).alias("outside")))
+    near = at.filter("outside").groupBy("grp").agg(F.max("s").alias("nearest"))
+    rest = at.join(near, "grp").filter(F.col("outside") | (F.col("s") <= F.col("nearest") + (1 - threshold) + 1e-9)).select("grp", "node", "root")
+    rest = _mixed(rest)
+    # finer groups: two bands in common, in either order
+    both = rest.join(involved.select("node", "bands"), "node").select("node", "root", "grp", F.explode("bands").alias("band")).filter("band <> grp")
+    groups = _mixed(both.select(F.xxhash64(F.least("grp", "band"), F.greatest("grp", "band")).alias("grp"), "node", "root").distinct())
+    seen, count = [checked], HUBS
+    while groups.limit(1).count():
+        # hubs: members of the components that are rarest in their group; they meet the members of all other components
+        share = groups.groupBy("grp", "root").agg(F.count(F.lit(1)).alias("share"))
+        w = Window.partitionBy("grp").orderBy("share", F.desc("weight"), "node")
+        led = groups.join(share, ["grp", "root"]).join(involved.select("node", "weight"), "node").withColumn("turn", F.row_number().over(w)).filter(F.col("turn") <= count)
+        hubs = materialize(led.select("grp", F.col("node").alias("hub"), F.col("root").alias("hub_root")))
+        pairs = groups.join(hubs, "grp").filter("root <> hub_root").select(*ordered).distinct()
+        for done in seen:
+            pairs = pairs.join(done.select("a", "b"), ["a", "b"], "left_anti")
+        seen.append(_verify(pairs, sets))
+        edges = edges.unionByName(seen[-1].filter(F.col("s") >= threshold).select("a", "b"))
         roots = components(edges)
-        # what is left undecided: groups with several components, their hub done, members the triangle inequality doesn't part
-        of = groups.join(roots, "node", "left").select("grp", "node", F.coalesce("root", "node").alias("root"))
-        own = hubs.join(roots.withColumnRenamed("node", "hub").withColumnRenamed("root", "hub_root"), "hub", "left").select("grp", "hub", F.coalesce("hub_root", "hub").alias("hub_root"))
-        seen = of.join(own, "grp").filter("node <> hub").join(checked, ["hub", "node"]).withColumn("outside", F.col("root") != F.col("hub_root"))
-        open_ = materialize(seen.select("grp", "node", "s", "outside"))
-        near = open_.filter("outside").groupBy("grp").agg(F.max("s").alias("nearest"))
-        rest = open_.join(near, "grp").filter(F.col("outside") | (F.col("s") <= F.col("nearest") + (1 - threshold) + 1e-9)).select("grp", "node")
-        if level < REFINEMENTS:
-            level += 1
-            finer = rest.join(involved.select("node", "bands"), "node").select("node", "grp", F.explode("bands").alias("band")).filter("band <> grp").select("node", F.xxhash64("grp", "band").alias("grp"))
-            rest = materialize(finer)
-        else:
-            rest = materialize(rest)
-        rest = rest.join(roots, "node", "left").select("grp", "node", F.coalesce("root", "node").alias("root"))
-        alive = materialize(rest.groupBy("grp").agg(F.min("root").alias("p"), F.max("root").alias("q")).filter("p <> q").select("grp"))
-        groups = materialize(rest.join(alive, "grp").select("grp", "node"))
-        if not groups.limit(1).count():
-            return edges
+        left = groups.join(hubs.select("grp", F.col("hub").alias("node")), ["grp", "node"], "left_anti").select("grp", "node")
+        groups, count = _mixed(_rooted(left, roots).select("grp", "node", "root")), 4 * count
+    return edges
+
+
+def _mixed(members: DataFrame) -> DataFrame:
+    """The groups that hold more than one component, stored."""
+    several = members.groupBy("grp").agg(F.min("root").alias("p"), F.max("root").alias("q")).filter("p <> q").select("grp")
+    return materialize(members.join(several, "grp"))
