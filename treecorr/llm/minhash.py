@@ -8,8 +8,8 @@ that is the Jaccard similarity of the shingle sets.
 Groups: texts with the same words form one class, represented once.  Classes that agree on a band meet in a group; its
 hub is the member that resembles most others (by the sizes of its groups), and the others are verified against it by
 their exact shingle sets.  What remains undecided in a group (members in different components that the triangle
-inequality of the Jaccard distance doesn't part) meets again in finer groups of two common bands, with several hubs, more
-in each round and from the rarest components first, until nothing is undecided.  So no group emits all its pairs, and no
+inequality of the Jaccard distance doesn't part) is compared in blocks of bounded size: registers shortlist the pairs,
+exact sets decide, and only links between components that no link joins yet leave the task.  So no group emits its pairs and no
 links are capped.  Components are joined by label propagation over stored tables.
 
 Edge cases: null and empty texts have no words and form one class of their own; texts under five words are one shingle;
@@ -25,7 +25,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from treecorr.llm.common import materialize
 from treecorr.llm.rolling import mix, prefix_sums, span_hash
@@ -33,8 +32,9 @@ from treecorr.llm.rolling import mix, prefix_sums, span_hash
 SHINGLE, THRESHOLD = 5, 0.8
 #: 32 bands of 6 registers: a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
-#: Hubs of an undecided group in the second round; each later round takes four times as many, till nothing is undecided.
-HUBS = 4
+#: Members of a block of an undecided group, and how far below the threshold the register estimate of a pair may lie to
+#: be verified: 3.5 standard deviations of 192 registers.
+BLOCK, SLACK = 1024, 0.1
 BROADCAST_BYTES, PART_BYTES, CHUNK_BYTES = 32 << 20, 1 << 21, 1 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
@@ -145,11 +145,13 @@ def _sign(bands: int, rows: int, weighted: bool):
                 if weighted:
                     pair, times = np.unique(np.stack((of.astype(np.uint64), h), 1), axis=0, return_counts=True)
                     of, h, weights = pair[:, 0].astype(np.int64), pair[:, 1].copy(), times.astype(float)
-                keys = band_hashes(signatures(h, of, len(texts), bands * rows, weights), bands, rows).view(np.int64)
+                registers = signatures(h, of, len(texts), bands * rows, weights)
+                keys = band_hashes(registers, bands, rows).view(np.int64)
+                short = (mix(registers) >> np.uint64(48)).astype("<u2")
                 filled = np.bincount(of, minlength=len(texts)) > 0
                 offsets = np.concatenate(([0], np.cumsum(np.where(filled, bands, 0))))
                 lists = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(keys[filled].ravel()))
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), b.column(1).slice(lo, hi - lo), _node(x, y), lists], names=["key", "place", "node", "bands"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), b.column(1).slice(lo, hi - lo), _node(x, y), lists, pa.array([r.tobytes() for r in short], pa.binary())], names=["key", "place", "node", "bands", "registers"])
 
     return run
 
@@ -181,8 +183,8 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", th
     kind = docs.schema[key].dataType.simpleString()
     place = F.xxhash64(F.coalesce(F.col(text), F.lit("")))
     base = docs.select(F.col(key).alias("key"), place.alias("place"), F.col(text).alias("text"))
-    signed = materialize(base.mapInArrow(_sign(bands, rows, weighted), f"key {kind}, place long, node binary, bands array<long>"))
-    nodes = materialize(signed.groupBy("node").agg(F.min(F.struct("key", "place")).alias("own"), F.min("key").alias("least"), F.first("bands").alias("bands")))
+    signed = materialize(base.mapInArrow(_sign(bands, rows, weighted), f"key {kind}, place long, node binary, bands array<long>, registers binary"))
+    nodes = materialize(signed.groupBy("node").agg(F.min(F.struct("key", "place")).alias("own"), F.min("key").alias("least"), F.first("bands").alias("bands"), F.first("registers").alias("registers")))
     links = _links(base, nodes, threshold, broadcast_bytes)
     if links is None:
         classes = nodes.select("node", F.col("least").alias("class_id"))
@@ -234,29 +236,67 @@ def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes:
     at = materialize(at.join(hub_roots, "hub", "left").select("grp", "node", "root", "s", (F.col("root") != F.coalesce("hub_root", "hub")).alias("outside")))
     near = at.filter("outside").groupBy("grp").agg(F.max("s").alias("nearest"))
     rest = at.join(near, "grp").filter(F.col("outside") | (F.col("s") <= F.col("nearest") + (1 - threshold) + 1e-9)).select("grp", "node", "root")
-    rest = _mixed(rest)
-    # finer groups: two bands in common, in either order
-    both = rest.join(involved.select("node", "bands"), "node").select("node", "root", "grp", F.explode("bands").alias("band")).filter("band <> grp")
-    groups = _mixed(both.select(F.xxhash64(F.least("grp", "band"), F.greatest("grp", "band")).alias("grp"), "node", "root").distinct())
-    seen, count = [checked], HUBS
-    while groups.limit(1).count():
-        # hubs: members of the components that are rarest in their group; they meet the members of all other components
-        share = groups.groupBy("grp", "root").agg(F.count(F.lit(1)).alias("share"))
-        w = Window.partitionBy("grp").orderBy("share", F.desc("weight"), "node")
-        led = groups.join(share, ["grp", "root"]).join(involved.select("node", "weight"), "node").withColumn("turn", F.row_number().over(w)).filter(F.col("turn") <= count)
-        hubs = materialize(led.select("grp", F.col("node").alias("hub"), F.col("root").alias("hub_root")))
-        pairs = groups.join(hubs, "grp").filter("root <> hub_root").select(*ordered).distinct()
-        for done in seen:
-            pairs = pairs.join(done.select("a", "b"), ["a", "b"], "left_anti")
-        seen.append(_verify(pairs, sets))
-        edges = edges.unionByName(seen[-1].filter(F.col("s") >= threshold).select("a", "b"))
-        roots = components(edges)
-        left = groups.join(hubs.select("grp", F.col("hub").alias("node")), ["grp", "node"], "left_anti").select("grp", "node")
-        groups, count = _mixed(_rooted(left, roots).select("grp", "node", "root")), 4 * count
-    return edges
-
-
-def _mixed(members: DataFrame) -> DataFrame:
-    """The groups that hold more than one component, stored."""
-    several = members.groupBy("grp").agg(F.min("root").alias("p"), F.max("root").alias("q")).filter("p <> q").select("grp")
-    return materialize(members.join(several, "grp"))
+    several = materialize(rest.groupBy("grp").agg(F.count(F.lit(1)).alias("n"), F.min("root").alias("p"), F.max("root").alias("q")).filter("p <> q").select("grp", F.ceil(F.col("n") / BLOCK).alias("parts")))
+    member = rest.join(several, "grp").withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")))
+    full = member.join(involved.select("node", "bands", "registers"), "node").join(sets, "node")
+    packed = full.groupBy("grp", "part").agg(F.collect_list(F.struct("node", "root", "bands", "registers", "shingles")).alias("rows"))
+    if several.filter("parts > 1").limit(1).count():  # blocks of one group meet in pairs
+        packed = materialize(packed)
+        other = packed.select("grp", F.col("part").alias("to"), F.col("rows").alias("others"))
+        packed = packed.select("grp", "part", "rows", F.lit(None).cast(packed.schema["rows"].dataType).alias("others")).unionByName(packed.join(other, "grp").filter(F.col("part") < F.col("to")).select("grp", "part", "rows", "others"))
+    else:
+        packed = packed.withColumn("others", F.lit(None).cast(packed.schema["rows"].dataType))
+    more = materialize(packed.select("grp", "rows", "others").mapInArrow(_link_blocks(threshold), "a binary, b binary"))
+    return edges.unionByName(more)
+
+
+def _link_blocks(threshold: float):
+    """Links between members of different components of one group, one for each two components that are found to touch.
+
+    The registers shortlist pairs, the exact shingle sets decide; a pair is looked at in the first of its common bands
+    only, and not once its components are linked.
+    """
+
+    def read(rows: list[dict]) -> tuple:
+        return ([r["node"] for r in rows], [r["root"] for r in rows], np.array([r["bands"] for r in rows], np.int64), np.array([np.frombuffer(r["registers"], "<u2") for r in rows]), [np.array(r["shingles"], np.int64) for r in rows])
+
+    def pairs(x: tuple, y: tuple, own: bool, group: int) -> tuple[np.ndarray, np.ndarray]:
+        m = x[3].shape[1]
+        agree = np.zeros((len(x[0]), len(y[0])), np.int16)
+        for r in range(m):
+            agree += x[3][:, r, None] == y[3][None, :, r]
+        i, j = np.nonzero(agree >= (threshold - SLACK) * m)
+        if own:
+            i, j = i[i < j], j[i < j]
+        same = x[2][i] == y[2][j]
+        first = same.argmax(axis=1) if len(i) else i
+        here = x[2][i, first] == group
+        i, j = i[here], j[here]
+        order = np.argsort(-agree[i, j], kind="stable")
+        return i[order], j[order]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            left, right = [], []
+            for group, rows, others in zip(*(b.column(c) for c in range(3)), strict=True):
+                x = read(rows.as_py())
+                y = read(others.as_py()) if others.is_valid else x
+                up: dict[bytes, bytes] = {}
+
+                def top(r: bytes, up: dict = up) -> bytes:
+                    while r in up:
+                        r = up[r]
+                    return r
+
+                for i, j in zip(*pairs(x, y, y is x, group.as_py()), strict=True):
+                    p, q = top(x[1][i]), top(y[1][j])
+                    if p == q:
+                        continue
+                    common = len(np.intersect1d(x[4][i], y[4][j], assume_unique=True))
+                    if common >= threshold * (len(x[4][i]) + len(y[4][j]) - common):
+                        up[p] = q
+                        left.append(x[0][i])
+                        right.append(y[0][j])
+            yield pa.RecordBatch.from_arrays([pa.array(left, pa.binary()), pa.array(right, pa.binary())], names=["a", "b"])
+
+    return run
