@@ -23,6 +23,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,7 +36,7 @@ BANDS, ROWS = 32, 6
 #: Members of a block of an undecided group, and how far below the threshold the register estimate of a pair may lie to
 #: be verified: 3.5 standard deviations of 192 registers.
 BLOCK, SLACK = 1024, 0.1
-BROADCAST_BYTES, PART_BYTES, CHUNK_BYTES = 32 << 20, 1 << 21, 1 << 20
+BROADCAST_BYTES, PART_BYTES, PART_TEXTS, CHUNK_BYTES = 32 << 20, 1 << 21, 1024, 1 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
@@ -123,7 +124,7 @@ def _parts(column: pa.Array) -> Iterator[tuple[int, int, list[bytes]]]:
     held, size, start = [], 0, 0
     for i, t in enumerate(column):
         data = (t.as_py() or "").encode()
-        if held and size + len(data) > PART_BYTES:
+        if held and (size + len(data) > PART_BYTES or len(held) >= PART_TEXTS):
             yield start, i, held
             held, size, start = [], 0, i
         held.append(data)
@@ -237,16 +238,12 @@ def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes:
     near = at.filter("outside").groupBy("grp").agg(F.max("s").alias("nearest"))
     rest = at.join(near, "grp").filter(F.col("outside") | (F.col("s") <= F.col("nearest") + (1 - threshold) + 1e-9)).select("grp", "node", "root")
     several = materialize(rest.groupBy("grp").agg(F.count(F.lit(1)).alias("n"), F.min("root").alias("p"), F.max("root").alias("q")).filter("p <> q").select("grp", F.ceil(F.col("n") / BLOCK).alias("parts")))
-    member = rest.join(several, "grp").withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")))
-    full = member.join(involved.select("node", "bands", "registers"), "node").join(sets, "node")
-    packed = full.groupBy("grp", "part").agg(F.collect_list(F.struct("node", "root", "bands", "registers", "shingles")).alias("rows"))
-    if several.filter("parts > 1").limit(1).count():  # blocks of one group meet in pairs
-        packed = materialize(packed)
-        other = packed.select("grp", F.col("part").alias("to"), F.col("rows").alias("others"))
-        packed = packed.select("grp", "part", "rows", F.lit(None).cast(packed.schema["rows"].dataType).alias("others")).unionByName(packed.join(other, "grp").filter(F.col("part") < F.col("to")).select("grp", "part", "rows", "others"))
-    else:
-        packed = packed.withColumn("others", F.lit(None).cast(packed.schema["rows"].dataType))
-    more = materialize(packed.select("grp", "rows", "others").mapInArrow(_link_blocks(threshold), "a binary, b binary"))
+    # blocks of one group meet in pairs (p, q), each pair in a call of its own
+    member = rest.join(several, "grp").withColumn("part", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    own = F.struct(F.least("part", "to").alias("p"), F.greatest("part", "to").alias("q"))
+    met = member.withColumn("to", F.explode(F.sequence(F.lit(0), F.col("parts").cast("int") - 1))).withColumn("pair", own)
+    full = met.select("grp", "pair.p", "pair.q", "part", "node", "root").join(involved.select("node", "bands", "registers"), "node").join(sets, "node")
+    more = materialize(full.groupBy("grp", "p", "q").applyInArrow(_link_blocks(threshold), "a binary, b binary"))
     return edges.unionByName(more)
 
 
@@ -257,8 +254,12 @@ def _link_blocks(threshold: float):
     only, and not once its components are linked.
     """
 
-    def read(rows: list[dict]) -> tuple:
-        return ([r["node"] for r in rows], [r["root"] for r in rows], np.array([r["bands"] for r in rows], np.int64), np.array([np.frombuffer(r["registers"], "<u2") for r in rows]), [np.array(r["shingles"], np.int64) for r in rows])
+    def read(t: pa.Table) -> tuple:
+        bands, shingles = t["bands"].combine_chunks(), t["shingles"].combine_chunks()
+        cuts = shingles.offsets.to_numpy()
+        values = shingles.values.to_numpy()
+        registers = np.stack([np.frombuffer(r.as_py(), "<u2") for r in t["registers"]])
+        return t["node"].to_pylist(), t["root"].to_pylist(), bands.flatten().to_numpy().reshape(t.num_rows, -1), registers, [values[lo:hi] for lo, hi in zip(cuts, cuts[1:], strict=False)]
 
     def pairs(x: tuple, y: tuple, own: bool, group: int) -> tuple[np.ndarray, np.ndarray]:
         m = x[3].shape[1]
@@ -275,28 +276,30 @@ def _link_blocks(threshold: float):
         order = np.argsort(-agree[i, j], kind="stable")
         return i[order], j[order]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            left, right = [], []
-            for group, rows, others in zip(*(b.column(c) for c in range(3)), strict=True):
-                x = read(rows.as_py())
-                y = read(others.as_py()) if others.is_valid else x
-                up: dict[bytes, bytes] = {}
-
-                def top(r: bytes, up: dict = up) -> bytes:
-                    while r in up:
-                        r = up[r]
-                    return r
-
-                for i, j in zip(*pairs(x, y, y is x, group.as_py()), strict=True):
-                    p, q = top(x[1][i]), top(y[1][j])
-                    if p == q:
-                        continue
-                    common = len(np.intersect1d(x[4][i], y[4][j], assume_unique=True))
-                    if common >= threshold * (len(x[4][i]) + len(y[4][j]) - common):
-                        up[p] = q
-                        left.append(x[0][i])
-                        right.append(y[0][j])
-            yield pa.RecordBatch.from_arrays([pa.array(left, pa.binary()), pa.array(right, pa.binary())], names=["a", "b"])
+    def run(t: pa.Table) -> pa.Table:
+        group, p, q = (t[c][0].as_py() for c in ("grp", "p", "q"))
+        own, others = (t.filter(pc.equal(t["part"], n)) for n in (p, q))
+        up: dict[bytes, bytes] = {}
+        left, right = [], []
+        if not own.num_rows or not others.num_rows:
+            return pa.table({"a": pa.array([], pa.binary()), "b": pa.array([], pa.binary())})
+        x = read(own)
+        y = x if p == q else read(others)
+
+        def top(r: bytes) -> bytes:
+            while r in up:
+                r = up[r]
+            return r
+
+        for i, j in zip(*pairs(x, y, y is x, group), strict=True):
+            r, s = top(x[1][i]), top(y[1][j])
+            if r == s:
+                continue
+            common = len(np.intersect1d(x[4][i], y[4][j], assume_unique=True))
+            if common >= threshold * (len(x[4][i]) + len(y[4][j]) - common):
+                up[r] = s
+                left.append(x[0][i])
+                right.append(y[0][j])
+        return pa.table({"a": pa.array(left, pa.binary()), "b": pa.array(right, pa.binary())})
 
     return run
