@@ -8,6 +8,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
@@ -78,7 +79,7 @@ def _pairs_ok(codes: list, paths: list, star: bool = False) -> bool:
     return True
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def _interconnected(codes: pd.Series, paths: pd.Series) -> pd.Series:
     return pd.Series([_pairs_ok([list(c) for c in cs], list(ps)) for cs, ps in zip(codes, paths, strict=True)], dtype=bool)
 
@@ -97,7 +98,7 @@ def interconnected(answers: DataFrame, hits: DataFrame, a: float = 1.0, b: float
     return _ranked(sim.withColumn("score", F.pow("sim", F.lit(a)) / F.pow(F.col("nodes") + 1, F.lit(b)) * (1 + c * F.col("nested"))))
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def _homogeneous(codes: pd.Series, paths: pd.Series) -> pd.Series:
     out = []
     for cs, ps in zip(codes, paths, strict=True):

@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
@@ -89,7 +90,7 @@ def with_shape(answers: DataFrame) -> DataFrame:
     return answers.withColumns({"size": F.size("leaves"), "answer_key": key, "lca_level": level})
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def _pattern_names(codes: pd.Series, paths: pd.Series) -> pd.Series:
     from treecorr.functions.patterns import pattern_from_leaves
 
