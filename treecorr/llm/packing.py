@@ -110,7 +110,12 @@ def tokenize_pieces(docs: DataFrame, tokenizer: str, key: str = "doc_id", text:
 
 
 def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[int, ...], int]]:
-    """Bin patterns (lengths in order, longest first) with how many bins each has.
+    """Bin patterns (lengths in order) with how many bins each has: with exchanges, or without where that takes fewer bins."""
+    return min((fill(histogram, capacity, exchange) for exchange in (True, False)), key=lambda p: sum(t for _, t in p))
+
+
+def fill(histogram: dict[int, int], capacity: int, exchange: bool) -> list[tuple[tuple[int, ...], int]]:
+    """Greedy filling from the longest piece, each bin's smallest piece exchanged for two that fit more tightly.
 
     Every pattern is used as often as the scarcest of its lengths allows, so a length can be left over only by less than
     its number of uses; the number of patterns stays within a small multiple of the number of lengths.
@@ -128,7 +133,7 @@ def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tupl
             bin_.append(n)
             taken[n] = taken.get(n, 0) + 1
             gap -= n
-        if gap and len(bin_) > 1:
+        if exchange and gap and len(bin_) > 1:
             small = bin_[-1]
             room, best = gap + small, (small, ())
             taken[small] -= 1
