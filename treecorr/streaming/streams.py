@@ -48,9 +48,14 @@ def sessions(rows: DataFrame, gap: str = "30 minutes") -> DataFrame:
     return rows.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count(F.lit(1)).alias("n"))
 
 
+def _timed(rows: DataFrame) -> DataFrame:
+    """Watermarks need a time with a zone; plain times are taken in the session's."""
+    return rows.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
 def with_watermark(rows: DataFrame, late: str = "10 minutes") -> DataFrame:
     """Rows that come later than this behind the newest are dropped from windows."""
-    return rows.withWatermark("ts", late)
+    return _timed(rows).withWatermark("ts", late)
 
 
 def new_paths(leaf_stream: DataFrame, known: list[str]) -> DataFrame:
@@ -59,7 +64,7 @@ def new_paths(leaf_stream: DataFrame, known: list[str]) -> DataFrame:
 
 
 def deduplicated(rows: DataFrame, keys: list[str], late: str = "10 minutes") -> DataFrame:
-    return rows.withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
+    return _timed(rows).withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
 
 
 def dictionary_join(rows: DataFrame, dictionary: DataFrame) -> DataFrame:
@@ -69,6 +74,7 @@ def dictionary_join(rows: DataFrame, dictionary: DataFrame) -> DataFrame:
 
 def click_then_purchase(rows: DataFrame, first: str, second: str, within: str = "1 hour") -> DataFrame:
     """Pairs of events of one user, the second within an interval after the first.  Works on streams and on tables."""
+    rows = _timed(rows)
     a = rows.filter(F.col("event_type") == first).select(F.col("user_id"), F.col("ts").alias("t1"), F.col("event_id").alias("e1")).withWatermark("t1", "2 hours")
     b = rows.filter(F.col("event_type") == second).select(F.col("user_id").alias("user_2"), F.col("ts").alias("t2"), F.col("event_id").alias("e2")).withWatermark("t2", "2 hours")
     return a.join(b, (F.col("user_id") == F.col("user_2")) & (F.col("t2") >= F.col("t1")) & (F.col("t2") <= F.col("t1") + F.expr(f"INTERVAL {within}"))).select("user_id", "e1", "e2")
