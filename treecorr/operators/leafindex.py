@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treecorr.functions import dewey as D
+from treecorr.functions.store import materialize
 
 #: Keep-lists of frequent terms are broadcast only below so many rows (about 64 bytes each).
 BROADCAST_TERMS = 500_000
@@ -62,11 +63,12 @@ def presence_probability(index: DataFrame) -> DataFrame:
     return path_terms(index).join(F.broadcast(total), "path").select("path", "term", (c / n).alias("probability"), D.entropy_of_counts([c, n - c], n).alias("presence_entropy"))
 
 
-def classify_paths(index: DataFrame, eps: float, key_terms: int = 2, frequent: float = 0.1, frequent_terms: int = 30) -> DataFrame:
+def classify_paths(index: DataFrame, eps: float, key_terms: int = 2, frequent: float = 0.1, frequent_terms: int = 30, counts: DataFrame | None = None) -> DataFrame:
     """path, kind: ``key_like`` paths have only infrequent terms in values of one or two words, ``frequent_only`` paths a
     few terms that are all frequent; both keep all terms.  All others are ``normal``."""
     size = index.groupBy("path").agg(F.count(F.lit(1)).alias("n"), F.avg(F.size("terms")).alias("mean_terms"))
-    freq = path_terms(index).groupBy("path").agg(F.min("freq").alias("low"), F.expr("percentile(freq, 0.5)").alias("mid"), F.max("freq").alias("high"), F.count(F.lit(1)).alias("n_terms"))
+    counts = path_terms(index) if counts is None else counts
+    freq = counts.groupBy("path").agg(F.min("freq").alias("low"), F.expr("percentile(freq, 0.5)").alias("mid"), F.max("freq").alias("high"), F.count(F.lit(1)).alias("n_terms"))
     key_like = (F.col("mean_terms") <= key_terms) & (F.col("mid") < F.greatest(eps * F.col("n"), F.lit(2)))
     frequent_only = (F.col("n_terms") <= frequent_terms) & (F.col("low") >= frequent * F.col("n"))
     return size.join(freq, "path", "left").select("path", F.when(key_like, "key_like").when(frequent_only, "frequent_only").otherwise("normal").alias("kind"), "n", "low", "high", "n_terms")
@@ -74,8 +76,9 @@ def classify_paths(index: DataFrame, eps: float, key_terms: int = 2, frequent: f
 
 def kept_terms(index: DataFrame, eps: float, upper: bool = True, kinds: DataFrame | None = None) -> DataFrame:
     """(path, term) that pruning keeps.  Thresholds are relative to the path's own leaves; a path is never left empty."""
-    kinds = classify_paths(index, eps) if kinds is None else kinds
-    freq = path_terms(index).join(F.broadcast(kinds.select("path", "kind", "n")), "path")
+    counts = materialize(path_terms(index))
+    kinds = classify_paths(index, eps, counts=counts) if kinds is None else kinds
+    freq = counts.join(F.broadcast(kinds.select("path", "kind", "n")), "path")
     inside = (F.col("freq") >= eps * F.col("n")) & ((F.col("freq") <= (1 - eps) * F.col("n")) if upper else F.lit(True))
     some = freq.filter(inside).select("path").distinct().withColumn("some", F.lit(True))
     return freq.join(F.broadcast(some), "path", "left").filter((F.col("kind") != "normal") | inside | F.col("some").isNull()).select("path", "term", "freq")
@@ -88,7 +91,7 @@ def prune(index: DataFrame, eps: float, upper: bool = True) -> DataFrame:
     """
     if eps <= 0:
         return index
-    kept = kept_terms(index, eps, upper)
+    kept = materialize(kept_terms(index, eps, upper))
     if kept.count() <= BROADCAST_TERMS:
         sets = kept.groupBy("path").agg(F.collect_set("term").alias("kept"))
         return index.join(F.broadcast(sets), "path", "left").select("entity", "dewey", "path", F.coalesce(F.array_intersect("terms", "kept"), F.array().cast("array<string>")).alias("terms"))

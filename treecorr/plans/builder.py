@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from treecorr.functions.patterns import Pattern, grow, seed
+from treecorr.functions.store import materialize
 from treecorr.operators import correlation, joins, leafindex
 
 AFFINITY = "pattern string, size int, score double, score_kind string"
@@ -34,13 +35,14 @@ def build_affinity(spark: SparkSession, leaves: DataFrame, max_size: int = 5, ep
     presence independent.  Patterns without instances drop out before the next size grows from the others.
     ``only_paths`` restricts the work to patterns that touch one of these paths (for extending an existing table).
     """
-    index = leafindex.leaf_index(leaves, unit, stopwords)
     if measure == "value":
-        plain = leaves.withColumn("terms", F.array(F.lower("value"))).select("entity", "dewey", "path", "terms")
+        plain = materialize(leaves.select("entity", "dewey", "path", F.array(F.lower("value")).alias("terms")))
         single, pruned = leafindex.collective_entropy(leafindex.path_terms(plain)), plain
     else:
+        index = materialize(leafindex.leaf_index(leaves, unit, stopwords))  # written once; all later passes read it
         single = leafindex.collective_entropy(leafindex.path_terms(index))
-        pruned = leafindex.prune(leafindex.leaf_index(leaves, "instance_term", stopwords), eps, upper)
+        sets = index if unit == "instance_term" else materialize(leafindex.leaf_index(leaves, "instance_term", stopwords))
+        pruned = sets if eps <= 0 else materialize(leafindex.prune(sets, eps, upper))
     touched = (lambda p: True) if only_paths is None else (lambda p: bool(set(p.paths) & only_paths))
     ones = single.select(F.array_join(F.concat(F.split("path", "/"), F.array_repeat(F.lit("-1"), F.size(F.split("path", "/")) - 1)), " ").alias("pattern"), F.lit(1).alias("size"), F.col("entropy").alias("score"), F.lit("collective").alias("score_kind"))
     out = ones if only_paths is None else ones.join(single.filter(F.col("path").isin(*only_paths)).select(F.array_join(F.concat(F.split("path", "/"), F.array_repeat(F.lit("-1"), F.size(F.split("path", "/")) - 1)), " ").alias("pattern")), "pattern", "left_semi")

@@ -9,6 +9,7 @@ from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
 from treecorr.functions.patterns import Pattern, grow, pattern_of, seed
+from treecorr.functions.store import materialize
 from treecorr.operators import baselines, correlation, joins, leafindex, metrics, search
 from treecorr.plans import builder, experiments, sqltext, workloads
 from treecorr.sources import markup, trees
@@ -112,7 +113,8 @@ _TRIPLE = [pattern_of(Pattern(("db/part/brand", "db/part/name", "db/part/type"),
 
 
 def _scored(s: SparkSession, d: str, tree: str, patterns: list[Pattern], eps: float = 0.0, occurrence: bool = False) -> DataFrame:
-    index = leafindex.prune(_index(s, d, tree), eps)
+    index = materialize(_index(s, d, tree).filter(F.col("path").isin(*{x for p in patterns for x in p.paths})))
+    index = index if eps <= 0 else materialize(leafindex.prune(index, eps))
     n = patterns[0].size
     return correlation.total_correlation(joins.subset_counts(joins.instances(index, patterns), n, occurrence), n)
 
@@ -174,7 +176,7 @@ query("instances_lines", f"WITH {sqltext.subset_counts('order', [_pattern(_LINE,
     lambda s, d: joins.instance_counts(joins.instances(_index(s, d, "order"), [_pattern(_LINE, "db/order/line/flag", levels=(1,)), _pattern(_LINE, "db/order/line/flag", levels=(2,))]))
 )
 _UA = [p for p in _CONV if set(p.paths) == {"db/conversation/turn/user", "db/conversation/turn/assistant"}]
-query("factorised_pairs", f"WITH {sqltext.subset_counts('conv', _UA)} SELECT pattern, w1, w2, c_12 FROM counts")(lambda s, d: joins.pair_counts_factorised(_index(s, d, "conv"), _UA))
+query("factorised_pairs", f"WITH {sqltext.subset_counts('conv', _UA)} SELECT pattern, w1, w2, c_12 FROM counts")(lambda s, d: joins.pair_counts_factorised(materialize(_index(s, d, "conv")), _UA))
 query(
     "root_pair_zero",
     f"WITH c AS (SELECT a.path AS path_1, b.path AS path_2, a.freq * b.freq AS c12, a.freq * nb.n AS c1, b.freq * na.n AS c2, na.n * nb.n AS n FROM {sqltext.path_terms('part')} a JOIN {sqltext.path_terms('part')} b ON a.path < b.path JOIN (SELECT path, count(*) AS n FROM {sqltext.leaves_sql('part')} GROUP BY path) na ON na.path = a.path JOIN (SELECT path, count(*) AS n FROM {sqltext.leaves_sql('part')} GROUP BY path) nb ON nb.path = b.path) SELECT path_1, path_2, count(*) AS n_terms, CAST(0 AS DOUBLE) AS most_tpc FROM c GROUP BY ALL",

@@ -13,6 +13,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from treecorr.functions.store import spread
+
 #: Ordinals of repeated children start here; those of single ones are their alphabetical rank.
 MANY = 100
 Leaf = tuple[str, str, str]  # path below the root, ordinals below the entity (SQL), value (SQL)
@@ -163,7 +165,8 @@ def leaves(spark: SparkSession, sf_dir: str, tree: str) -> DataFrame:
         return page_leaves(table(spark, sf_dir, "pages"))
     out = None
     for p in TREES[tree]:
-        made = shred(p.rows(spark, sf_dir), p.entity, list(p.leaves))
+        rows = p.rows(spark, sf_dir)
+        made = shred(spread(rows) if len(TREES[tree]) == 1 else rows, p.entity, list(p.leaves))
         out = made if out is None else out.unionByName(made)
     return out
 
