@@ -1,52 +1,16 @@
-"""Helpers that the training-data operators share: durable intermediate tables and small Column idioms."""
+"""Helpers that the training-data operators share."""
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
-import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from treecorr.functions.store import materialize, shared_dir  # noqa: F401
+
 #: What counts as a word: a maximal run of characters outside ASCII white space.
 WORD_GAP = r"[\x20\x09-\x0D]+"
-_OWN: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir`` if it is set.
-
-    Only a single-machine session without the setting gets a temporary folder of its own (removed at exit); a cluster
-    without it uses its warehouse, which is shared as well.
-    """
-    named = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.master.startswith("local"):
-        return spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_intermediate"
-    app = spark.sparkContext.applicationId
-    if app not in _OWN:
-        _OWN[app] = tempfile.mkdtemp(prefix="treecorr-")
-        atexit.register(shutil.rmtree, _OWN[app], ignore_errors=True)
-    return "file://" + _OWN[app]
-
-
-def materialize(df: DataFrame) -> DataFrame:
-    """Writes ``df`` once as Parquet in the shared folder and reads it back, so lost executors cost no recomputation.
-
-    The files go when the driver's JVM ends.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
-    df.write.option("compression", "zstd").parquet(path)
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
-    return spark.read.schema(df.schema).parquet(path)
-
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
     """Evaluates ``value`` once per row and hands it to ``body``; a plain reference could be evaluated at every use."""
