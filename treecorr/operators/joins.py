@@ -102,3 +102,22 @@ def symmetric_total(index: DataFrame, path: str, level: int) -> DataFrame:
     own = index.filter(F.col("path") == path)
     count = lambda deeper: own.groupBy("entity", F.slice("dewey", 1, level + 1 + deeper).alias("at")).agg(F.count(F.lit(1)).alias("c")).agg(F.sum(F.col("c") * F.col("c")).alias(f"x{deeper}"))
     return count(0).crossJoin(F.broadcast(count(1))).select((F.col("x0") - F.col("x1")).alias("n_pairs"))
+
+
+def pattern_values(leaves: DataFrame, pattern: Pattern) -> DataFrame:
+    """entity, d1..dn, v1..vn: the values of all instances of a pattern, as rows."""
+    found = instances(leaves.select("entity", "dewey", "path", F.array("value").alias("terms")), [pattern])
+    return found.select("entity", *[f"d{i}" for i in range(1, pattern.size + 1)], *[F.col(f"t{i}")[0].alias(f"v{i}") for i in range(1, pattern.size + 1)])
+
+
+def prefix_strings(leaves: DataFrame) -> DataFrame:
+    """entity, prefix: the depth-first string of node numbers of each entity's tree, extended to the root.
+
+    A node's number is the last step of its code; children come in the order of their labels, which their ordinals keep.
+    """
+    steps = F.transform(F.sequence(F.lit(1), F.size("dewey")), lambda n: F.slice("dewey", 1, n))
+    inner = leaves.select("entity", F.explode(steps).alias("node")).distinct()
+    ordered = inner.groupBy("entity").agg(F.sort_array(F.collect_list("node")).alias("nodes"))
+    after = F.zip_with("nodes", F.concat(F.slice("nodes", 2, F.size("nodes")), F.array(F.slice(F.col("nodes")[0], 1, 1))), lambda x, y: F.struct(x.alias("x"), F.size(y).alias("n")))
+    ups = F.transform(after, lambda p: F.concat_ws(" ", F.array(F.element_at(p["x"], -1).cast("string")), F.array_repeat(F.lit("-1"), F.greatest(F.size(p["x"]) - p["n"] + 1, F.lit(0)))))
+    return ordered.select("entity", F.regexp_replace(F.array_join(ups, " "), " -1$", "").alias("prefix"))

@@ -73,3 +73,14 @@ def answer_profile(answers: DataFrame) -> DataFrame:
 def index_bytes(index: DataFrame) -> DataFrame:
     """path, bytes that its entries need: 8 a term key and 8 a position."""
     return index.groupBy("path").agg(F.sum(F.size("terms") * 8 + F.size("dewey") * 8).alias("bytes"))
+
+
+def cost_counters(counts: DataFrame, together: str) -> DataFrame:
+    """pattern, n_inst, tuples (distinct term tuples), occurrences (their total): what a join had to process."""
+    return counts.groupBy("pattern", "n_inst").agg(F.count(F.lit(1)).alias("tuples"), F.sum(together).alias("occurrences"))
+
+
+def stored_bytes(spark, path: str) -> int:
+    """Size of a stored table, such as the affinity table."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(where).getLength()

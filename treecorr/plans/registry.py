@@ -55,7 +55,12 @@ for _t in ("part", "order", "customer", "doc_flat", "conv", "event", "bench"):
     query(f"nodes_{_t}", f"SELECT entity, dewey, path, value FROM {sqltext.leaves_sql(_t)}")(lambda s, d, t=_t: trees.leaves(s, d, t).select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
     query(f"root_paths_{_t}", f"SELECT path, CAST(len(string_split(path, '/')) AS INTEGER) AS depth, count(*) AS n_instances FROM {sqltext.leaves_sql(_t)} GROUP BY path")(lambda s, d, t=_t: leafindex.root_paths(trees.leaves(s, d, t)))
 
-query("nodes_doc")(lambda s, d: trees.leaves(s, d, "doc").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
+_DOC = "documents LEFT JOIN labels USING (doc_id)"
+_DOC_SQL = "SELECT * FROM (" + " UNION ALL ".join(
+    [f"SELECT doc_id AS entity, concat_ws(',', 0, doc_id, {n}) AS dewey, 'db/doc/{f}' AS path, CAST({v} AS VARCHAR) AS value FROM {_DOC}" for f, n, v in (("lang", 2, "lang"), ("quality", 3, "quality"), ("source", 4, "source"), ("title", 5, trees.TITLE_SQL), ("toxic", 6, "toxic"))]
+    + ["SELECT doc_id, concat_ws(',', 0, doc_id, 1, 100 + n), 'db/doc/body/line', ls[n + 1] FROM (SELECT doc_id, ls, unnest(range(1, len(ls))) AS n FROM (SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents))"]
+) + ") WHERE length(trim(value)) > 0"
+query("nodes_doc", _DOC_SQL)(lambda s, d: trees.leaves(s, d, "doc").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
 query("nodes_page")(lambda s, d: trees.leaves(s, d, "page").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
 query("all_nodes_part", f"""SELECT level, tag, count(*) AS n, count(value) AS with_value FROM (SELECT 3 - 1 AS level, string_split(path, '/')[3] AS tag, value FROM {sqltext.leaves_sql('part')}
 UNION ALL SELECT DISTINCT 1, 'part', NULL::VARCHAR FROM part WHERE FALSE UNION ALL SELECT 1, 'part', NULL FROM (SELECT DISTINCT p_partkey FROM part) UNION ALL SELECT 0, 'db', NULL) GROUP BY ALL""")(
@@ -196,23 +201,39 @@ def _root_pairs(index: DataFrame) -> DataFrame:
 query("patterns_by_size", "SELECT * FROM (VALUES (1, 4), (2, 6), (3, 4), (4, 1)) v(size, n)")(
     lambda s, d: s.createDataFrame([(1, len(_paths("part"))), *[(n, len(p)) for n, p in builder.candidate_patterns(trees.leaves(s, d, "part"), set(), 4).items()]], "size int, n int")
 )
-query("build_affinity_part")(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "part"), 4, 0.01, repeated=set()).select("pattern", "size", _r("score"), "score_kind"))
-query("extend_affinity_part")(
+def _built_sql(max_size: int, eps: float = 0.0, k: int | None = 50, g: str = "square") -> str:
+    """The whole table of the part tree: size 1 by collective entropy, larger sizes each from their own self-joins."""
+    alive, out = set(_PART), [f"SELECT replace(path, '/', ' ') || repeat(' -1', len(string_split(path, '/')) - 1) AS pattern, 1 AS size, round(entropy, 6) AS score, 'collective' AS score_kind FROM {sqltext.collective('part')}"]
+    for n in range(2, max_size + 1):
+        alive = alive if n == 2 else grow(alive, set(_PART))
+        own = sorted(alive, key=lambda p: (p.paths, p.levels))
+        out.append(f"SELECT * FROM (WITH {sqltext.affinity('part', own, eps, k, g=g)} SELECT pattern, {n} AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)")
+    return " UNION ALL ".join(out)
+
+
+def _sweep_sql(option: str, settings: list) -> str:
+    return " UNION ALL ".join(f"SELECT '{option}' AS option, '{v}' AS setting, pattern, size, score FROM ({sql})" for v, sql in settings)
+
+
+query("build_affinity_part", _built_sql(3, 0.01))(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "part"), 3, 0.01, repeated=set()).select("pattern", "size", _r("score"), "score_kind"))
+query("extend_affinity_part", _built_sql(2, 0.01))(
     lambda s, d: (lambda lv: builder.extend_affinity(s, builder.build_affinity(s, lv.filter("path <> 'db/part/size'"), 2, 0.01, repeated=set()), lv, {"db/part/size"}, max_size=2, eps=0.01, repeated=set()).select("pattern", "size", _r("score"), "score_kind"))(trees.leaves(s, d, "part"))
 )
-query("sweep_k_part")(lambda s, d: experiments.sweep(s, d, "part", "k", experiments.KS, eps=0.0))
-query("sweep_size_factor")(lambda s, d: experiments.sweep(s, d, "part", "g", ("square", "none"), max_size=3, eps=0.0))
-query("sweep_max_size")(lambda s, d: experiments.sweep(s, d, "part", "max_size", (2, 3, 4), eps=0.0))
+query("sweep_k_part", _sweep_sql("k", [(k, _built_sql(2, k=k)) for k in experiments.KS]))(lambda s, d: experiments.sweep(s, d, "part", "k", experiments.KS, eps=0.0))
+query("sweep_size_factor", _sweep_sql("g", [(g, _built_sql(3, g=g)) for g in ("square", "none")]))(lambda s, d: experiments.sweep(s, d, "part", "g", ("square", "none"), max_size=3, eps=0.0))
+query("sweep_max_size", _sweep_sql("max_size", [(n, _built_sql(n)) for n in (2, 3, 4)]))(lambda s, d: experiments.sweep(s, d, "part", "max_size", (2, 3, 4), eps=0.0))
 query("sweep_eps_doc")(lambda s, d: experiments.sweep(s, d, "doc_flat", "eps", (0.01, 0.02, 0.03)))
 for _k, _v in (("frequent_only", 0.05), ("score_cutoff", 0.002), ("sample", 0.5)):
     query(f"shortcut_{_k}")(lambda s, d, k=_k, v=_v: experiments.shortcut(s, d, "part", k, v).select("pattern", "size", _r("score"), "k_used"))
 
 
-@query("affinity_flip_doc")
+_TWO = [_pattern("db/doc/body", "db/doc/lang"), _pattern("db/doc/body", "db/doc/source")]
+
+
+@query("affinity_flip_doc", f"SELECT pattern, presence, value FROM (WITH {sqltext.affinity('doc_flat', _TWO, 0.01)} SELECT pattern, round(score, 6) AS presence FROM aff) JOIN (SELECT pattern, score AS value FROM ({sqltext.value_affinity('doc_flat', _TWO)})) USING (pattern)")
 def _flip(s: SparkSession, d: str) -> DataFrame:
     """The older measure prefers the unrelated short field, the presence measure the related one."""
-    lv = trees.leaves(s, d, "doc_flat")
-    two = [_pattern("db/doc/body", "db/doc/lang"), _pattern("db/doc/body", "db/doc/source")]
+    lv, two = trees.leaves(s, d, "doc_flat"), _TWO
     va = correlation.value_affinity(joins.instances(lv.select("entity", "dewey", "path", F.array(F.lower("value")).alias("terms")), two).select("pattern", F.col("t1")[0].alias("v1"), F.col("t2")[0].alias("v2")), 2)
     return _affinity(s, d, "doc_flat", two, eps=0.01, k=50).select("pattern", F.col("score").alias("presence")).join(va.select("pattern", F.round("score", 6).alias("value")), "pattern")
 
@@ -272,8 +293,9 @@ def _expand(s: SparkSession, d: str) -> DataFrame:
     return search.expand_answers(ranked, lv).select("query_id", F.get("dewey", F.lit(1)).alias("entity"), D.show(F.col("dewey")).alias("dewey"), "path", "value").distinct()
 
 
-for _m in ("bare", "ids"):
-    query(f"expand_answer_{_m}")(lambda s, d, m=_m: (lambda a: search.expand_answers(search._ranked(search.candidates(a[2], a[1]).withColumn("score", F.lit(1.0))), a[0], m).select("query_id", "rank", D.show(F.col("dewey")).alias("dewey"), "path", "value"))(_asked(s, d, "part", "SHORT-01")))
+for _m in ("bare", "ids", "scan"):
+    _value = "CAST(NULL AS VARCHAR)" if _m == "ids" else "value"
+    query(f"expand_answer_{_m}", f"WITH {sqltext.hits('part', 'SHORT-01')}, {sqltext.candidates()}, run AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY size, answer_key) AS rank FROM cand), x AS (SELECT query_id, rank, entity, array_to_string(unnest(l).code, ',') AS dewey FROM run) SELECT query_id, CAST(rank AS INTEGER) AS rank, dewey, path, {_value} AS value FROM x JOIN {sqltext.leaves_sql('part')} USING (entity, dewey)")(lambda s, d, m=_m: (lambda a: search.expand_answers(search._ranked(search.candidates(a[2], a[1]).withColumn("score", F.lit(1.0))), a[0], m).select("query_id", "rank", D.show(F.col("dewey")).alias("dewey"), "path", "value"))(_asked(s, d, "part", "SHORT-01")))
 query("search_part")(lambda s, d: search.search(s, trees.leaves(s, d, "part"), _part_affinity(s, d), {"q1": "PROMO bolt", "q2": "small widget"}))
 
 # --- competing methods ----------------------------------------------------------------------------------------------------
@@ -295,7 +317,10 @@ gone AS (SELECT DISTINCT a.query_id, a.node FROM masks a JOIN masks b ON a.query
 SELECT DISTINCT r.query_id, array_to_string(r.node, ',') AS node, h.dewey FROM roots r JOIN hits h ON h.query_id = r.query_id AND h.code[1:len(r.node)] = r.node
 WHERE NOT EXISTS (SELECT 1 FROM gone g WHERE g.query_id = r.query_id AND len(g.node) > len(r.node) AND h.code[1:len(g.node)] = g.node)""",
 )(_conv(lambda lv, q, h: baselines.max_match(h, q).select("query_id", D.show(F.col("node")).alias("node"), D.show(F.col("dewey")).alias("dewey"))))
-query("compact_valuable")(lambda s, d: (lambda a: baselines.compact_valuable(search.candidates(a[2], a[1]), a[2], a[1]).select("query_id", "answer_key", "size"))(_asked(s, d, "part", "SHORT")))
+query(
+    "compact_valuable",
+    f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.ancestors()}, {sqltext.owned()}, {sqltext.candidates()} SELECT query_id, answer_key, CAST(size AS INTEGER) AS size FROM cand WHERE NOT EXISTS (SELECT 1 FROM owned o WHERE o.query_id = cand.query_id AND list_contains(list_transform(l, lambda x: x.code), o.code) AND len(o.low) - 1 <> lca_level)",
+)(lambda s, d: (lambda a: baselines.compact_valuable(search.candidates(a[2], a[1]), a[2], a[1]).select("query_id", "answer_key", "size"))(_asked(s, d, "part", "SHORT")))
 query("interconnected")(lambda s, d: (lambda a: baselines.interconnected(search.candidates(a[2], a[1]), a[2]).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT")))
 query("node_rank")(lambda s, d: baselines.node_rank(trees.nodes(trees.leaves(s, d, "part")), 10).select(D.show(F.col("node")).alias("node"), _r("score", 12)))
 query("exclusive_lca_ranked")(lambda s, d: (lambda a: baselines.exclusive_lca_ranked(a[2], a[1], baselines.node_rank(trees.nodes(a[0]), 10)).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score", 12)))(_asked(s, d, "conv", "LONG")))
@@ -316,6 +341,15 @@ def _length_penalised(s: SparkSession, d: str) -> DataFrame:
     return baselines.length_penalised(search.with_pattern(search.candidates(hits, q)), va, mean).select("query_id", "rank", "answer_key", _r("score"))
 
 
+_NAMES_TYPES = Pattern(("db/part/name", "db/part/type"), (1,))
+query("pattern_values", f"SELECT a.entity, a.value AS v1, b.value AS v2 FROM {sqltext.leaves_sql('part')} a JOIN {sqltext.leaves_sql('part')} b ON a.entity = b.entity AND a.path = 'db/part/name' AND b.path = 'db/part/type'")(lambda s, d: joins.pattern_values(trees.leaves(s, d, "part"), _NAMES_TYPES).select("entity", "v1", "v2"))
+query("prefix_strings_part", "SELECT p_partkey AS entity, '0 ' || p_partkey || ' 1 -1 2 -1 3 -1 4 -1 -1' AS prefix FROM part")(lambda s, d: joins.prefix_strings(trees.leaves(s, d, "part")))
+query("cost_counters", f"WITH {sqltext.subset_counts('part', _PART)} SELECT pattern, n_inst, count(*) AS tuples, CAST(sum(c_12) AS BIGINT) AS occurrences FROM counts GROUP BY ALL")(lambda s, d: metrics.cost_counters(joins.subset_counts(joins.instances(_index(s, d, "part"), _PART), 2), "c_12"))
+query("build_times_part")(lambda s, d: experiments.build_times(s, d, ("part",), 2, (0.0, 0.01, 0.03)))
+query("sweep_unit_part")(lambda s, d: experiments.sweep(s, d, "part", "unit", ("instance_term", "token"), eps=0.0))
+query("sweep_select_by_part")(lambda s, d: experiments.sweep(s, d, "part", "select_by", ("tpc", "ratio"), eps=0.0, k=10))
+query("sweep_symmetric_conv")(lambda s, d: experiments.sweep(s, d, "conv", "symmetric", ("ordered", "unordered"), eps=0.05))
+
 # --- measures ----------------------------------------------------------------------------------------------------------------
 _RUN_SQL = f"{sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, good AS (SELECT * FROM hits WHERE path = meant), {sqltext.candidates('good', 'fit')}, rel AS (SELECT DISTINCT query_id, answer_key FROM fit), run AS (SELECT query_id, answer_key, row_number() OVER (PARTITION BY query_id ORDER BY size, answer_key) AS rank FROM cand), pr AS (SELECT query_id, returned, found, relevant, found / returned AS precision, found / relevant AS recall FROM (SELECT query_id, count(*) AS returned, count(r.answer_key) AS found FROM run LEFT JOIN rel r USING (query_id, answer_key) GROUP BY query_id) JOIN (SELECT query_id, count(*) AS relevant FROM rel GROUP BY query_id) USING (query_id))"
 _AT_SQL = "prec AS (SELECT query_id, rank, hit, sum(hit) OVER w / count(*) OVER w AS precision_at FROM (SELECT run.query_id, run.rank, CASE WHEN r.answer_key IS NULL THEN 0 ELSE 1 END AS hit FROM run LEFT JOIN rel r USING (query_id, answer_key)) WINDOW w AS (PARTITION BY query_id ORDER BY rank ROWS UNBOUNDED PRECEDING))"
@@ -384,7 +418,11 @@ query("session_terms", "SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') A
 )
 query("stream_tumbling", SQL["tumbling_terms"])(lambda s, d: streams._shown(streams.run_to_end(streams.tumbling(streams.event_stream(s, d)), "complete")))
 query("stream_new_paths", "SELECT DISTINCT 'db/user/event/' || f AS path FROM (VALUES ('k'), ('type')) v(f)")(lambda s, d: streams.run_to_end(streams.new_paths(trees.shred(streams.event_stream(s, d), "user_id", list(TREES["event"][0].leaves)), ["db/user/event/day"])))
-query("stream_dictionary_join")(lambda s, d: streams.run_to_end(streams.dictionary_join(streams.event_stream(s, d), table(s, d, "events").select("event_type").distinct().withColumn("known", F.lit(True))).groupBy("event_type", "known").agg(F.count(F.lit(1)).alias("n")), "complete"))
+query("stream_click_purchase", "SELECT a.user_id, a.event_id AS e1, b.event_id AS e2 FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = (SELECT min(event_type) FROM events) AND b.event_type = (SELECT max(event_type) FROM events) AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")(
+    lambda s, d: (lambda r: streams.run_to_end(streams.click_then_purchase(streams.event_stream(s, d), r[0] or "", r[1] or "")))(table(s, d, "events").agg(F.min("event_type"), F.max("event_type")).first())
+)
+query("stream_sessions", SQL["session_terms"])(lambda s, d: streams.run_to_end(streams.sessions(streams.event_stream(s, d)), "complete").select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("started"), "n"))
+query("stream_dictionary_join", "SELECT event_type, TRUE AS known, count(*) AS n FROM events GROUP BY event_type")(lambda s, d: streams.run_to_end(streams.dictionary_join(streams.event_stream(s, d), table(s, d, "events").select("event_type").distinct().withColumn("known", F.lit(True))).groupBy("event_type", "known").agg(F.count(F.lit(1)).alias("n")), "complete"))
 
 
 @query("click_purchase", "SELECT a.user_id, a.event_id AS e1, b.event_id AS e2 FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = (SELECT min(event_type) FROM events) AND b.event_type = (SELECT max(event_type) FROM events) AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
@@ -398,6 +436,17 @@ _PART_TYPES = "p_partkey long, p_name string, p_brand string, p_type string, p_s
 query("xml_roundtrip", "SELECT p_partkey, p_name, p_brand, p_type, p_size FROM part")(lambda s, d: (lambda p: markup.from_xml(markup.to_xml(p, "part"), T.StructType.fromDDL(_PART_TYPES)))(table(s, d, "part").select("p_partkey", "p_name", "p_brand", "p_type", "p_size")))
 
 
+query("xml_scan", "SELECT p_partkey, p_name, p_brand, p_type, p_size FROM part")(lambda s, d: markup.write_and_read_xml(table(s, d, "part").select("p_partkey", "p_name", "p_brand", "p_type", "p_size"), "part", T.StructType.fromDDL(_PART_TYPES)))
+
+
+@query("shred_html_udtf")
+def _shred_html(s: SparkSession, d: str) -> DataFrame:
+    """The parser as a table function in SQL: texts of each page's headings."""
+    markup.register_udtf(s)
+    table(s, d, "pages").createOrReplaceTempView("raw_pages")
+    return s.sql("SELECT page_id, x.path, x.value FROM raw_pages, LATERAL shred_html(html) x WHERE x.path LIKE '%/h1/%'")
+
+
 def queries() -> dict:
     return dict(QUERIES)
 

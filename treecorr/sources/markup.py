@@ -88,3 +88,27 @@ def from_xml(texts: DataFrame, schema: T.StructType) -> DataFrame:
 
 def read_xml(spark, path: str, tag: str, schema: T.StructType) -> DataFrame:
     return spark.read.format("xml").option("rowTag", tag).schema(schema).load(path)
+
+
+def write_and_read_xml(rows: DataFrame, tag: str, schema: T.StructType) -> DataFrame:
+    """Rows through XML files in the shared folder and back."""
+    import uuid
+
+    from treecorr.functions.store import shared_dir
+
+    spark = rows.sparkSession
+    path = f"{shared_dir(spark)}/xml-{uuid.uuid4().hex}"
+    rows.write.format("xml").option("rowTag", tag).option("rootTag", "db").save(path)
+    return read_xml(spark, path, tag, schema)
+
+
+class ShredHtml:
+    """Table function over one page: dewey, path, value of each text."""
+
+    def eval(self, html: str):
+        for where, labels, text in parse_html(html):
+            yield where, "db/page/" + "/".join(labels), text
+
+
+def register_udtf(spark) -> None:
+    spark.udtf.register("shred_html", F.udtf(ShredHtml, returnType="dewey array<bigint>, path string, value string"))
