@@ -146,9 +146,10 @@ def _key(text: Column) -> list[Column]:
     return [F.xxhash64(whole).alias("_sd_1"), F.xxhash64(F.lit(7), whole).alias("_sd_2")]
 
 
-def _narrow(spark_df: DataFrame, other: DataFrame, on: list[str], how: str, row_bytes: int) -> DataFrame:
-    """Joins a stored table, broadcast if it has been counted to fit, else by a shuffle."""
-    return spark_df.join(F.broadcast(other) if other.count() * row_bytes <= BROADCAST_BYTES else other, on, how)
+def _narrow(left: DataFrame, other: DataFrame, on: list[str], how: str, array: str, item_bytes: int) -> DataFrame:
+    """Joins a stored table, broadcast if its rows and their arrays have been measured to fit, else by a shuffle."""
+    held = other.agg(F.sum(96 + item_bytes * F.size(array))).first()[0] or 0
+    return left.join(F.broadcast(other) if held <= BROADCAST_BYTES else other, on, how)
 
 
 def _layout(starts: list[int], parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -295,7 +296,7 @@ def find_repeats(docs: DataFrame, key: str, text: str, length: int = LENGTH, gra
     pool = materialize(marked.join(classes.select(*_KEYS, "_sd_own", "_sd_n"), _KEYS))
     total = pool.agg(F.sum("_sd_n")).first()[0] or 0
     columns = [*_KEYS, "near", "marked", "_sd_text"]
-    texts = _narrow(base.select("_sd_key", *_KEYS, "_sd_text"), pool.withColumnRenamed("_sd_n", "_sd_size"), _KEYS, "inner", 200).filter(F.col("_sd_key").eqNullSafe(F.col("_sd_own"))).select(*columns)
+    texts = _narrow(base.select("_sd_key", *_KEYS, "_sd_text"), pool.withColumnRenamed("_sd_n", "_sd_size"), _KEYS, "inner", "marked", 8).filter(F.col("_sd_key").eqNullSafe(F.col("_sd_own"))).select(*columns)
     cut = materialize(texts.mapInArrow(_cut_stretches(length, gram), "_sd_1 long, _sd_2 long, near long, begin long, part binary"))
     shards_wanted = max(1, int(total // SHARD_BYTES) + 1)
     ranges = max(1, int(8 * total // RANGE_BYTES) + 1)
@@ -327,7 +328,7 @@ def repeated_digest(docs: DataFrame, key: str = "doc_id", text: str = "text", le
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string())
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds, strict=True)], names=[*_KEYS, "cut", "runs", "kept"])
 
-    texts = _narrow(docs.select(*_key(F.col(text)), F.col(text).alias("_sd_text")), spans, _KEYS, "inner", 200).select(*_KEYS, "_sd_spans", "_sd_text")
+    texts = _narrow(docs.select(*_key(F.col(text)), F.col(text).alias("_sd_text")), spans, _KEYS, "inner", "_sd_spans", 32).select(*_KEYS, "_sd_spans", "_sd_text")
     parts = materialize(texts.mapInArrow(run, "_sd_1 long, _sd_2 long, cut long, runs long, kept string").groupBy(*_KEYS).agg(F.first("cut").alias("cut"), F.first("runs").alias("runs"), F.first("kept").alias("kept")))
     all_of = F.col("_sd_copies").isNotNull() & (F.col("_sd_n") >= length)
     joined = rows.join(parts, _KEYS, "left")
@@ -354,7 +355,7 @@ def remove_repeats(docs: DataFrame, key: str = "doc_id", text: str = "text", len
             out.append(b"".join(data[lo:hi] for lo, hi in zip([0, *[s[1] for s in spans]], [*[s[0] for s in spans], len(data)], strict=True)).decode("utf-8", "ignore"))
         return pd.Series(out, dtype=object)
 
-    both = _narrow(docs.select(F.struct(*docs.columns).alias("_sd_row"), *_key(F.col(text)), F.col(text).alias("_sd_text")), every, _KEYS, "left", 200)
+    both = _narrow(docs.select(F.struct(*docs.columns).alias("_sd_row"), *_key(F.col(text)), F.col(text).alias("_sd_text")), every, _KEYS, "left", "_sd_spans", 32)
     plain = both.filter("_sd_spans IS NULL").select("_sd_row.*")
     cut = both.filter("_sd_spans IS NOT NULL").select("_sd_row", keep("_sd_text", "_sd_spans").alias("_sd_kept"))
     return plain.unionByName(cut.select(*[F.col("_sd_kept").alias(text) if c == text else F.col("_sd_row")[c].alias(c) for c in docs.columns]))
