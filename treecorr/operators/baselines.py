@@ -12,6 +12,7 @@ from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
+from treecorr.functions.store import materialize
 from treecorr.operators.search import _ranked, tag_of
 
 _MASK = "bit_or(shiftleft(1L, pos))"
@@ -120,18 +121,16 @@ def compact_valuable(answers: DataFrame, hits: DataFrame, queries: DataFrame) ->
 
 def node_rank(all_nodes: DataFrame, rounds: int = 20, down: float = 0.425, up: float = 0.425, tolerance: float = 1e-6) -> DataFrame:
     """node, score: rank that flows along containment both ways.  Each round is stored, so lineage stays short."""
-    spark = all_nodes.sparkSession
-    store = (lambda d: d.checkpoint()) if spark.sparkContext.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None) else (lambda d: d.persist())
     tree = all_nodes.select(F.col("dewey").alias("node"), "parent")
     kids = tree.groupBy("parent").agg(F.count(F.lit(1)).alias("kids"))
     n = tree.count()
-    tree = store(tree.join(kids, "parent", "left"))
-    score = store(tree.select("node", F.lit(1.0 / max(n, 1)).alias("e")))
+    tree = materialize(tree.join(kids, "parent", "left"))
+    score = materialize(tree.select("node", F.lit(1.0 / max(n, 1)).alias("e")))
     for _ in range(rounds):
         above = score.select(F.col("node").alias("parent"), F.col("e").alias("e_parent"))
         below = tree.join(score, "node").groupBy("parent").agg(F.sum("e").alias("e_kids")).withColumnRenamed("parent", "node")
         new = tree.join(above, "parent", "left").join(below, "node", "left").join(score, "node")
-        new = store(new.select("node", ((1 - down - up) / max(n, 1) + down * F.coalesce(F.col("e_parent") / F.col("kids"), F.lit(0.0)) + up * F.coalesce("e_kids", F.lit(0.0))).alias("next"), "e"))
+        new = materialize(new.select("node", ((1 - down - up) / max(n, 1) + down * F.coalesce(F.col("e_parent") / F.col("kids"), F.lit(0.0)) + up * F.coalesce("e_kids", F.lit(0.0))).alias("next"), "e"))
         change = new.agg(F.sum(F.abs(F.col("next") - F.col("e")))).first()[0] or 0.0
         score = new.select("node", F.col("next").alias("e"))
         if change < tolerance:

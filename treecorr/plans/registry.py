@@ -201,13 +201,14 @@ def _root_pairs(index: DataFrame) -> DataFrame:
 query("patterns_by_size", "SELECT * FROM (VALUES (1, 4), (2, 6), (3, 4), (4, 1)) v(size, n)")(
     lambda s, d: s.createDataFrame([(1, len(_paths("part"))), *[(n, len(p)) for n, p in builder.candidate_patterns(trees.leaves(s, d, "part"), set(), 4).items()]], "size int, n int")
 )
-def _built_sql(max_size: int, eps: float = 0.0, k: int | None = 50, g: str = "square") -> str:
-    """The whole table of the part tree: size 1 by collective entropy, larger sizes each from their own self-joins."""
-    alive, out = set(_PART), [f"SELECT replace(path, '/', ' ') || repeat(' -1', len(string_split(path, '/')) - 1) AS pattern, 1 AS size, round(entropy, 6) AS score, 'collective' AS score_kind FROM {sqltext.collective('part')}"]
+def _built_sql(max_size: int, eps: float = 0.0, k: int | None = 50, g: str = "square", tree: str = "part") -> str:
+    """The whole table of a flat tree: size 1 by collective entropy, larger sizes each from their own self-joins."""
+    pairs = set(_pairs(tree))
+    alive, out = pairs, [f"SELECT replace(path, '/', ' ') || repeat(' -1', len(string_split(path, '/')) - 1) AS pattern, 1 AS size, round(entropy, 6) AS score, 'collective' AS score_kind FROM {sqltext.collective(tree)}"]
     for n in range(2, max_size + 1):
-        alive = alive if n == 2 else grow(alive, set(_PART))
+        alive = alive if n == 2 else grow(alive, pairs)
         own = sorted(alive, key=lambda p: (p.paths, p.levels))
-        out.append(f"SELECT * FROM (WITH {sqltext.affinity('part', own, eps, k, g=g)} SELECT pattern, {n} AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)")
+        out.append(f"SELECT * FROM (WITH {sqltext.affinity(tree, own, eps, k, g=g)} SELECT pattern, {n} AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)")
     return " UNION ALL ".join(out)
 
 
@@ -222,9 +223,9 @@ query("extend_affinity_part", _built_sql(2, 0.01))(
 query("sweep_k_part", _sweep_sql("k", [(k, _built_sql(2, k=k)) for k in experiments.KS]))(lambda s, d: experiments.sweep(s, d, "part", "k", experiments.KS, eps=0.0))
 query("sweep_size_factor", _sweep_sql("g", [(g, _built_sql(3, g=g)) for g in ("square", "none")]))(lambda s, d: experiments.sweep(s, d, "part", "g", ("square", "none"), max_size=3, eps=0.0))
 query("sweep_max_size", _sweep_sql("max_size", [(n, _built_sql(n)) for n in (2, 3, 4)]))(lambda s, d: experiments.sweep(s, d, "part", "max_size", (2, 3, 4), eps=0.0))
-query("sweep_eps_doc")(lambda s, d: experiments.sweep(s, d, "doc_flat", "eps", (0.01, 0.02, 0.03)))
+query("sweep_eps_doc", _sweep_sql("eps", [(e, _built_sql(2, e, tree="doc_flat")) for e in (0.01, 0.02, 0.03)]))(lambda s, d: experiments.sweep(s, d, "doc_flat", "eps", (0.01, 0.02, 0.03)))
 for _k, _v in (("frequent_only", 0.05), ("score_cutoff", 0.002), ("sample", 0.5)):
-    query(f"shortcut_{_k}")(lambda s, d, k=_k, v=_v: experiments.shortcut(s, d, "part", k, v).select("pattern", "size", _r("score"), "k_used"))
+    query(f"shortcut_{_k}", f"WITH {sqltext.affinity('part', _PART, where=f'ratio >= {_v}')} SELECT pattern, size, round(score, 6) AS score, k_used FROM aff" if _k == "score_cutoff" else None)(lambda s, d, k=_k, v=_v: experiments.shortcut(s, d, "part", k, v).select("pattern", "size", _r("score"), "k_used"))
 
 
 _TWO = [_pattern("db/doc/body", "db/doc/lang"), _pattern("db/doc/body", "db/doc/source")]
@@ -296,7 +297,8 @@ def _expand(s: SparkSession, d: str) -> DataFrame:
 for _m in ("bare", "ids", "scan"):
     _value = "CAST(NULL AS VARCHAR)" if _m == "ids" else "value"
     query(f"expand_answer_{_m}", f"WITH {sqltext.hits('part', 'SHORT-01')}, {sqltext.candidates()}, run AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY size, answer_key) AS rank FROM cand), x AS (SELECT query_id, rank, entity, array_to_string(unnest(l).code, ',') AS dewey FROM run) SELECT query_id, CAST(rank AS INTEGER) AS rank, dewey, path, {_value} AS value FROM x JOIN {sqltext.leaves_sql('part')} USING (entity, dewey)")(lambda s, d, m=_m: (lambda a: search.expand_answers(search._ranked(search.candidates(a[2], a[1]).withColumn("score", F.lit(1.0))), a[0], m).select("query_id", "rank", D.show(F.col("dewey")).alias("dewey"), "path", "value"))(_asked(s, d, "part", "SHORT-01")))
-query("search_part")(lambda s, d: search.search(s, trees.leaves(s, d, "part"), _part_affinity(s, d), {"q1": "PROMO bolt", "q2": "small widget"}))
+_FLAGSHIP = "(SELECT *, NULL AS meant FROM (VALUES ('q1', 0, 'promo'), ('q1', 1, 'bolt'), ('q2', 0, 'small'), ('q2', 1, 'widget')) v(query_id, pos, term))"
+query("search_part", f"WITH {sqltext.hits('part', asked=_FLAGSHIP)}, {sqltext.candidates()}, {_ALL_AFF}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand) SELECT query_id, CAST(rank AS INTEGER) AS rank, answer_key, pattern, round(score, 6) AS score FROM (SELECT *, {_RANK} AS rank FROM named JOIN every USING (pattern) WHERE score > 0) WHERE rank <= 10")(lambda s, d: search.search(s, trees.leaves(s, d, "part"), _part_affinity(s, d), {"q1": "PROMO bolt", "q2": "small widget"}))
 
 # --- competing methods ----------------------------------------------------------------------------------------------------
 _H = sqltext.hits("conv", "LONG")
@@ -321,10 +323,23 @@ query(
     "compact_valuable",
     f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.ancestors()}, {sqltext.owned()}, {sqltext.candidates()} SELECT query_id, answer_key, CAST(size AS INTEGER) AS size FROM cand WHERE NOT EXISTS (SELECT 1 FROM owned o WHERE o.query_id = cand.query_id AND list_contains(list_transform(l, lambda x: x.code), o.code) AND len(o.low) - 1 <> lca_level)",
 )(lambda s, d: (lambda a: baselines.compact_valuable(search.candidates(a[2], a[1]), a[2], a[1]).select("query_id", "answer_key", "size"))(_asked(s, d, "part", "SHORT")))
-query("interconnected")(lambda s, d: (lambda a: baselines.interconnected(search.candidates(a[2], a[1]), a[2]).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT")))
+query(
+    "interconnected",
+    f"""WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, lf AS (SELECT query_id, pos, count(*) AS lf FROM hits GROUP BY ALL), w AS (SELECT query_id, code, sum(tf / len * ln(1 + (SELECT count(DISTINCT dewey) FROM hits) / lf)) AS x FROM hits JOIN lf USING (query_id, pos) GROUP BY ALL),
+i AS (SELECT query_id, answer_key, size, sum(x) AS sim, sum(len(code) - 1 - lca_level) AS nodes, count(*) FILTER (len(code) - 1 = lca_level) AS nested FROM (SELECT query_id, answer_key, size, lca_level, unnest(l).code AS code FROM cand) JOIN w USING (query_id, code) GROUP BY ALL), r AS (SELECT *, sim / (nodes + 1) * (1 + 0.1 * nested) AS score FROM i)
+SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, round(score, 6) AS score FROM r""",
+)(lambda s, d: (lambda a: baselines.interconnected(search.candidates(a[2], a[1]), a[2]).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT")))
 query("node_rank")(lambda s, d: baselines.node_rank(trees.nodes(trees.leaves(s, d, "part")), 10).select(D.show(F.col("node")).alias("node"), _r("score", 12)))
 query("exclusive_lca_ranked")(lambda s, d: (lambda a: baselines.exclusive_lca_ranked(a[2], a[1], baselines.node_rank(trees.nodes(a[0]), 10)).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score", 12)))(_asked(s, d, "conv", "LONG")))
-query("type_inferred")(_conv(lambda lv, q, h: baselines.type_inferred(h, q).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score"))))
+_TARGET = """f AS (SELECT query_id, pos, type, count(DISTINCT node) AS f FROM (SELECT query_id, pos, unnest(list_transform(range(2, len(code) + 1), lambda k: code[1:k])) AS node, unnest(list_transform(range(2, len(code) + 1), lambda k: array_to_string(string_split(path, '/')[1:k], '/'))) AS type FROM hits) GROUP BY ALL),
+p AS (SELECT query_id, type, ln(1 + exp(sum(ln(f)))) * pow(0.8, len(string_split(type, '/')) - 1) AS confidence FROM f JOIN (SELECT query_id, count(*) AS words FROM q GROUP BY query_id) USING (query_id) GROUP BY query_id, type, words HAVING count(*) = words),
+best AS (SELECT query_id, type, confidence FROM p QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(confidence, 9) DESC, type) = 1)"""
+query(
+    "type_inferred",
+    f"""WITH {_H}, {_TARGET}, ft AS (SELECT query_id, pos, string_split(path, '/')[-1] AS tag, count(DISTINCT dewey) AS n FROM hits GROUP BY ALL), whole AS (SELECT query_id, bit_or(1 << CAST(pos AS BIGINT)) AS whole FROM q GROUP BY ALL),
+e AS (SELECT query_id, code[1:len(string_split(type, '/'))] AS node, sum(ln(1 + n) / (1 + n) * (1 + ln(tf))) AS score, bit_or(1 << CAST(pos AS BIGINT)) AS mask FROM (SELECT *, string_split(path, '/')[-1] AS tag FROM hits) JOIN best USING (query_id) JOIN ft USING (query_id, pos, tag) WHERE starts_with(path, type) GROUP BY ALL)
+SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(score, 9) DESC, array_to_string(node, ',')) AS INTEGER) AS rank, array_to_string(node, ',') AS node, round(score, 6) AS score FROM e JOIN whole USING (query_id) WHERE mask = whole""",
+)(_conv(lambda lv, q, h: baselines.type_inferred(h, q).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score"))))
 query(
     "target_types",
     f"""WITH {_H}, f AS (SELECT query_id, pos, type, count(DISTINCT node) AS f FROM (SELECT query_id, pos, unnest(list_transform(range(2, len(code) + 1), lambda k: code[1:k])) AS node, unnest(list_transform(range(2, len(code) + 1), lambda k: array_to_string(string_split(path, '/')[1:k], '/'))) AS type FROM hits) GROUP BY ALL),
@@ -347,7 +362,7 @@ query("prefix_strings_part", "SELECT p_partkey AS entity, '0 ' || p_partkey || '
 query("cost_counters", f"WITH {sqltext.subset_counts('part', _PART)} SELECT pattern, n_inst, count(*) AS tuples, CAST(sum(c_12) AS BIGINT) AS occurrences FROM counts GROUP BY ALL")(lambda s, d: metrics.cost_counters(joins.subset_counts(joins.instances(_index(s, d, "part"), _PART), 2), "c_12"))
 query("build_times_part")(lambda s, d: experiments.build_times(s, d, ("part",), 2, (0.0, 0.01, 0.03)))
 query("sweep_unit_part")(lambda s, d: experiments.sweep(s, d, "part", "unit", ("instance_term", "token"), eps=0.0))
-query("sweep_select_by_part")(lambda s, d: experiments.sweep(s, d, "part", "select_by", ("tpc", "ratio"), eps=0.0, k=10))
+query("sweep_select_by_part", _sweep_sql("select_by", [(b, f"SELECT * FROM ({_built_sql(1)}) UNION ALL SELECT * FROM (WITH {sqltext.affinity('part', _PART, k=10, select_by=b)} SELECT pattern, 2 AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)") for b in ("tpc", "ratio")]))(lambda s, d: experiments.sweep(s, d, "part", "select_by", ("tpc", "ratio"), eps=0.0, k=10))
 query("sweep_symmetric_conv")(lambda s, d: experiments.sweep(s, d, "conv", "symmetric", ("ordered", "unordered"), eps=0.05))
 
 # --- measures ----------------------------------------------------------------------------------------------------------------
@@ -436,6 +451,14 @@ _PART_TYPES = "p_partkey long, p_name string, p_brand string, p_type string, p_s
 query("xml_roundtrip", "SELECT p_partkey, p_name, p_brand, p_type, p_size FROM part")(lambda s, d: (lambda p: markup.from_xml(markup.to_xml(p, "part"), T.StructType.fromDDL(_PART_TYPES)))(table(s, d, "part").select("p_partkey", "p_name", "p_brand", "p_type", "p_size")))
 
 
+# --- the names that the blueprint plans, where the above are finer -----------------------------------------------------------------
+for _new, _old in (("path_kind", "path_kind_order"), ("candidates_two_kw", "candidates_part"), ("rank_blended", "rank_blended_08"), ("avg_precision", "avg_precision_returned")):
+    query(_new, SQL[_old])(QUERIES[_old])
+query("collective_entropy_all", " UNION ALL ".join(f"SELECT '{t}' AS tree, path, n_occ, n_terms, round(entropy, 6) AS entropy FROM {sqltext.collective(t)}" for t in ("part", "doc_flat", "conv")))(
+    lambda s, d: leafindex.collective_entropy(leafindex.path_terms(_index(s, d, "part"))).select(F.lit("part").alias("tree"), "path", "n_occ", "n_terms", _r("entropy")).unionByName(leafindex.collective_entropy(leafindex.path_terms(_index(s, d, "doc_flat"))).select(F.lit("doc_flat").alias("tree"), "path", "n_occ", "n_terms", _r("entropy"))).unionByName(leafindex.collective_entropy(leafindex.path_terms(_index(s, d, "conv"))).select(F.lit("conv").alias("tree"), "path", "n_occ", "n_terms", _r("entropy")))
+)
+query("presence_entropy_pair", f"WITH {sqltext.subset_counts('part', _NAMETYPE)}, {sqltext.scores(2)} SELECT pattern, w1, w2, round(h_1, 6) AS h_1, round(h_2, 6) AS h_2, round(h_joint, 6) AS h_joint FROM scored")(lambda s, d: _scored(s, d, "part", _NAMETYPE).select("pattern", "w1", "w2", _r("h_1"), _r("h_2"), _r("h_joint")))
+
 query("xml_scan", "SELECT p_partkey, p_name, p_brand, p_type, p_size FROM part")(lambda s, d: markup.write_and_read_xml(table(s, d, "part").select("p_partkey", "p_name", "p_brand", "p_type", "p_size"), "part", T.StructType.fromDDL(_PART_TYPES)))
 
 

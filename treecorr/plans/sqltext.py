@@ -92,12 +92,12 @@ def scores(n: int) -> str:
     return f"scored AS (SELECT *, CASE WHEN h_joint > 1e-12 THEN tpc / h_joint ELSE 0 END AS ratio FROM (SELECT *, CASE WHEN abs({total} - h_joint) < 1e-12 THEN 0 ELSE {total} - h_joint END AS tpc FROM (SELECT *, {single}, {joint} FROM counts)))"
 
 
-def affinity(tree: str, patterns: list[Pattern], eps: float = 0.0, k: int | None = 50, occurrence: bool = False, select_by: str = "tpc", g: str = "square") -> str:
+def affinity(tree: str, patterns: list[Pattern], eps: float = 0.0, k: int | None = 50, occurrence: bool = False, select_by: str = "tpc", g: str = "square", where: str = "TRUE") -> str:
     """CTEs ending in ``aff``: pattern, size, score, k_used."""
     n = patterns[0].size
     cut = "" if k is None else f"QUALIFY row_number() OVER (PARTITION BY pattern ORDER BY round({select_by}, 9) DESC, {', '.join(f'w{i}' for i in range(1, n + 1))}) <= {k}"
     factor = n * n / (n - 1) ** 2 if g == "square" else 1.0
-    return f"{subset_counts(tree, patterns, eps, occurrence)}, {scores(n)}, aff AS (SELECT pattern, {n} AS size, {factor}::DOUBLE * avg(ratio) AS score, count(*) AS k_used FROM (SELECT * FROM scored {cut}) GROUP BY pattern)"
+    return f"{subset_counts(tree, patterns, eps, occurrence)}, {scores(n)}, aff AS (SELECT pattern, {n} AS size, {factor}::DOUBLE * avg(ratio) AS score, count(*) AS k_used FROM (SELECT * FROM scored WHERE {where} {cut}) GROUP BY pattern)"
 
 
 def value_affinity(tree: str, patterns: list[Pattern]) -> str:
@@ -107,9 +107,9 @@ def value_affinity(tree: str, patterns: list[Pattern]) -> str:
 SELECT pattern, 2 AS size, round(CASE WHEN j.h > 1e-12 THEN 4.0 * (x.h + y.h - j.h) / j.h ELSE 0 END, 6) AS score FROM {h('v1, v2')} j JOIN {h('v1')} x USING (pattern) JOIN {h('v2')} y USING (pattern)"""
 
 
-def hits(tree: str, which: str = "") -> str:
-    """CTEs ``q`` and ``hits`` (query_id, pos, term, entity, code, dewey, path, tf, len) of the planted queries."""
-    return f"""q AS {planted_sql(tree, which)}, tok AS (SELECT entity, dewey, CAST(string_split(dewey, ',') AS BIGINT[]) AS code, path, {words()} AS ws FROM {leaves_sql(tree)}),
+def hits(tree: str, which: str = "", asked: str | None = None) -> str:
+    """CTEs ``q`` and ``hits`` (query_id, pos, term, entity, code, dewey, path, tf, len) of the planted (or the given) queries."""
+    return f"""q AS {asked or planted_sql(tree, which)}, tok AS (SELECT entity, dewey, CAST(string_split(dewey, ',') AS BIGINT[]) AS code, path, {words()} AS ws FROM {leaves_sql(tree)}),
 hits AS MATERIALIZED (SELECT query_id, pos, term, meant, entity, code, dewey, path, len(list_filter(ws, lambda w: w = term)) AS tf, len(ws) AS len FROM tok JOIN q ON list_contains(ws, term))"""
 
 
