@@ -433,6 +433,9 @@ query("session_terms", "SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') A
 )
 query("stream_tumbling", SQL["tumbling_terms"])(lambda s, d: streams._shown(streams.run_to_end(streams.tumbling(streams.event_stream(s, d)), "complete")))
 query("stream_new_paths", "SELECT DISTINCT 'db/user/event/' || f AS path FROM (VALUES ('k'), ('type')) v(f)")(lambda s, d: streams.run_to_end(streams.new_paths(trees.shred(streams.event_stream(s, d), "user_id", list(TREES["event"][0].leaves)), ["db/user/event/day"])))
+query("stream_path_counts", f"SELECT path, count(*) AS n_leaves FROM {sqltext.leaves_sql('event')} GROUP BY path")(
+    lambda s, d: streams.run_to_end(streams.path_counts(trees.shred(streams.event_stream(s, d), "user_id", list(TREES["event"][0].leaves))), "update").groupBy("path").agg(F.max("n_leaves").alias("n_leaves"))
+)
 query("stream_click_purchase", "SELECT a.user_id, a.event_id AS e1, b.event_id AS e2 FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = (SELECT min(event_type) FROM events) AND b.event_type = (SELECT max(event_type) FROM events) AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")(
     lambda s, d: (lambda r: streams.run_to_end(streams.click_then_purchase(streams.event_stream(s, d), r[0] or "", r[1] or "")))(table(s, d, "events").agg(F.min("event_type"), F.max("event_type")).first())
 )

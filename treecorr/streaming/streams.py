@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.window import Window
 
 
@@ -86,6 +88,17 @@ def as_of(events: DataFrame, before: str) -> DataFrame:
     return events.withColumn("prior_id", F.last("event_id").over(w)).filter(F.col("event_type") == before).select("event_id", "user_id", "prior_id")
 
 
+def path_counts(leaf_stream: DataFrame) -> DataFrame:
+    """Running number of leaves of each root-path, kept as state: a path is reported whenever its number changes."""
+
+    def count(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        n = (state.get[0] if state.exists else 0) + sum(len(b) for b in batches)
+        state.update((n,))
+        yield pd.DataFrame({"path": [key[0]], "n_leaves": [n]})
+
+    return leaf_stream.groupBy("path").applyInPandasWithState(count, "path string, n_leaves long", "n long", "update", GroupStateTimeout.NoTimeout)
+
+
 def pair_count_updates(new_counts: DataFrame, stored: DataFrame) -> DataFrame:
     """Adds the term-pair counts of a micro-batch to the stored ones (pattern, w1, w2, c_12)."""
     return stored.unionByName(new_counts).groupBy("pattern", "w1", "w2").agg(F.sum("c_12").alias("c_12"))
