@@ -29,14 +29,14 @@ from pyspark.sql import functions as F
 from treecorr.llm.common import materialize
 
 #: Bounds of training: labelled documents, features, and the lowest count of a feature.
-SAMPLE, FEATURES, LEAST = 12_000, 4096, 5
+SAMPLE, FEATURES, LEAST = 12_000, 4096, 4
 #: Log-likelihood ratio that a feature needs to be used.
-LEAST_G = 25.0
+LEAST_G = 15.0
 #: Identity terms that are swapped for each other.
 IDENTITY = ("women", "men", "muslims", "christians", "jews", "hindus", "buddhists", "atheists", "blacks", "whites", "asians", "latinos", "gays", "lesbians", "immigrants", "refugees", "disabled", "elderly", "muslim", "christian", "jewish", "gay", "lesbian", "black", "white", "asian")
 SWAPS, PENALTY, DECAY = 3, 4.0, 1e-3
 _WORD = re.compile(r"\w+")
-PREFIXES = (4, 6)
+PREFIXES = (3, 4, 5, 6)
 
 
 def word_features(word: str) -> list[str]:
@@ -79,8 +79,11 @@ class Model:
         return out
 
 
-def train(rows: list[tuple[int, list[list[int]]]], n: int, penalty: float = PENALTY, decay: float = DECAY, rounds: int = 300, rate: float = 0.5) -> tuple[float, np.ndarray]:
-    """rows: (label, active feature numbers of the text and of its swapped copies).  Full-batch gradient steps with momentum."""
+def train(rows: list[tuple[int, list[list[int]]]], n: int, penalty: float = PENALTY, decay: float = DECAY, rounds: int = 400) -> tuple[float, np.ndarray]:
+    """rows: (label, active feature numbers of the text and of its swapped copies).
+
+    Full-batch gradient steps with momentum; the step is the inverse of the loss's largest curvature, by power iteration.
+    """
     y = np.array([r[0] for r in rows], float)
     own = [np.array(r[1][0], np.int64) for r in rows]
     at = np.repeat(np.arange(len(rows)), [len(o) for o in own])
@@ -91,15 +94,22 @@ def train(rows: list[tuple[int, list[list[int]]]], n: int, penalty: float = PENA
     share = (y.sum() + 1) / (len(y) + 2)
     bias, w = math.log(share / (1 - share)), np.zeros(n)
     v_b, v = 0.0, np.zeros(n)
-    if 0 < y.sum() < len(y):
+    if 0 < y.sum() < len(y) and n:
+        lift, bent = 40.0, np.ones(n)
+        for _ in range(20):
+            bent /= np.linalg.norm(bent)
+            data = lift / 4 * np.bincount(col, np.bincount(at, bent[col], len(y))[at], n) / len(y)
+            swap = penalty * np.bincount(p_col, p_sign * np.bincount(p_at, p_sign * bent[p_col], len(pairs))[p_at], n) / len(pairs) if len(signed) else 0.0
+            bent = data + swap + decay * bent
+        rate = 1.0 / (1.1 * float(np.linalg.norm(bent)) + 1e-9)
         for _ in range(rounds):
             z = bias + np.bincount(at, w[col], len(y))
             slack = (1 / (1 + np.exp(-z)) - y) / len(y)
-            g = np.bincount(col, slack[at], n) * 40 + decay * w
+            g = np.bincount(col, slack[at], n) * lift + decay * w
             if len(signed):
                 gap = np.bincount(p_at, p_sign * w[p_col], len(pairs))
                 g += penalty * np.bincount(p_col, p_sign * gap[p_at], n) / len(pairs)
-            v, v_b = 0.9 * v - rate * g, 0.9 * v_b - rate * 4 * slack.sum()
+            v, v_b = 0.9 * v - rate * g, 0.9 * v_b - min(rate, 1.0) * 4 * slack.sum()
             w, bias = w + v, bias + v_b
     return float(bias), w
 
