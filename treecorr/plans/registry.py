@@ -62,8 +62,7 @@ _DOC_SQL = "SELECT * FROM (" + " UNION ALL ".join(
 ) + ") WHERE length(trim(value)) > 0"
 query("nodes_doc", _DOC_SQL)(lambda s, d: trees.leaves(s, d, "doc").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
 query("nodes_page")(lambda s, d: trees.leaves(s, d, "page").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
-query("all_nodes_part", f"""SELECT level, tag, count(*) AS n, count(value) AS with_value FROM (SELECT 3 - 1 AS level, string_split(path, '/')[3] AS tag, value FROM {sqltext.leaves_sql('part')}
-UNION ALL SELECT DISTINCT 1, 'part', NULL::VARCHAR FROM part WHERE FALSE UNION ALL SELECT 1, 'part', NULL FROM (SELECT DISTINCT p_partkey FROM part) UNION ALL SELECT 0, 'db', NULL) GROUP BY ALL""")(
+query("all_nodes_part", f"SELECT CAST(level AS INTEGER) AS level, tag, count(*) AS n, count(value) AS with_value FROM (SELECT 2 AS level, string_split(path, '/')[3] AS tag, value FROM {sqltext.leaves_sql('part')} UNION ALL SELECT 1, 'part', NULL FROM (SELECT DISTINCT p_partkey FROM part) UNION ALL SELECT 0, 'db', NULL) GROUP BY ALL")(
     lambda s, d: trees.nodes(trees.leaves(s, d, "part")).groupBy("level", "tag").agg(F.count(F.lit(1)).alias("n"), F.count("value").alias("with_value"))
 )
 query("wrap_mixed_page")(lambda s, d: trees.wrap_mixed(trees.leaves(s, d, "page")).groupBy("path").agg(F.count(F.lit(1)).alias("n")))
