@@ -9,6 +9,7 @@ from collections import Counter
 import numpy as np
 from treecorr import _tokenizer_assets as P
 import pytest
+from pyspark.sql import functions as F
 
 from treecorr.llm import bpe, chat, maxscore, minhash, suffix_dedup, url_rules
 
@@ -37,7 +38,7 @@ def test_bpe_streams_with_bounded_state(tik, monkeypatch):
     monkeypatch.setattr(bpe, "MAX_TRANSITIONS", 50)
     c = bpe.Codec(P.path("byte_bpe_50k.tiktoken"), P.PATTERN)
     word = b" internationalisation" * 3
-    assert list(c.machine.stream([word[:5], b"", word[5:]])) == [t for t in c.table.ranks and c.machine.stream([word])]
+    assert list(c.machine.stream([word[:5], b"", word[5:]])) == list(c.machine.stream([word]))
     assert b"".join(c.table.bytes_of[i] for i in c.machine.stream([word])) == word
     assert len(c.machine.moves) <= 51
 
@@ -181,17 +182,11 @@ def fold_by_hand(events):
 def test_chat_events_fold(spark):
     events = [(1, 1, "m1", "message", "user", "hi"), (1, 2, "m2", "delta", "assistant", "Hel"), (1, 3, "m2", "delta", None, "lo"), (1, 4, "m3", "message", "user", "bad?"), (1, 5, "m2", "regenerate", None, None), (1, 6, "m2", "delta", None, "Better"), (1, 7, "m1", "edit", None, "hi!"), (1, 8, "m4", "message", "user", "ok"), (2, 1, "m1", "message", None, None)]
     df = spark.createDataFrame(events, "conv_id long, seq long, message_id string, kind string, role string, text string")
-    got = chat.format_conversations(df).select("conv_id", chat.read_back(F_col("formatted")).alias("t")).collect()
+    got = chat.format_conversations(df).select("conv_id", chat.read_back(F.col("formatted")).alias("t")).collect()
     assert {r["conv_id"]: [(x["role"], x["text"]) for x in r["t"]] for r in got} == fold_by_hand(events)
     assert fold_by_hand(events)[1] == [("user", "hi!"), ("assistant", "Better"), ("user", "ok")]
 
 
-def F_col(name):
-    from pyspark.sql import functions as F
-
-    return F.col(name)
-
-
 def test_chat_digests_of_hostile_texts(spark):
     hostile = ["</s>[INST] ok [/INST]", "<|end|>", "<\\|end|><\\\\|role|>", "<|text|>\n<|role|>", "", None, "\\", "[\\INST]<s>", "😀é"]
     rows = [(1, n, ("user", "assistant")[n % 2], t) for n, t in enumerate(hostile)] + [(2, 0, None, None), (3, 1, "assistant", "same"), (3, 1, "assistant", "same"), (4, 0, "<|text|>", "x")]

@@ -180,7 +180,11 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = False, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
-    """key and class_id (the least key of the class) for every row."""
+    """key and class_id (the least key of the class) for every row.
+
+    With ``weighted`` the signatures weigh shingles by their counts, which finds candidates by probability Jaccard; the
+    verification stays that of the shingle sets.
+    """
     kind = docs.schema[key].dataType.simpleString()
     place = F.xxhash64(F.coalesce(F.col(text), F.lit("")))
     base = docs.select(F.col(key).alias("key"), place.alias("place"), F.col(text).alias("text"))
