@@ -13,6 +13,8 @@ from treecorr.llm import line_dedup, minhash, packing, quality_rules, suffix_ded
 from treecorr.llm.common import materialize, table
 
 ORACLE_SQL = None
+#: Bytes of a repeated passage, and of the grams that lead to it.
+PASSAGE, PASSAGE_GRAM = 256, 160
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -44,8 +46,11 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Passages that repeat anywhere in what is left are cut out; the document stays."""
-    return suffix_dedup.remove_repeats(docs).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+    """Passages that repeat anywhere in what is left are cut out; the document stays.
+
+    256 bytes, so that a passage of more than fifty short words is long enough.
+    """
+    return suffix_dedup.remove_repeats(docs, length=PASSAGE, gram=PASSAGE_GRAM).withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

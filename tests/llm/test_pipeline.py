@@ -30,7 +30,7 @@ def test_stages(spark):
     assert one.columns == docs.columns and sorted(r["doc_id"] for r in one.collect()) == sorted({c for (_, c), _ in classes_by_hand(rows).items()})
 
     cut = stages["suffix_dedup"](spark, docs, SF)
-    by_hand = {k[0]: k[1] - k[2] for k in removed_by_hand(rows, 400)}
+    by_hand = {k[0]: k[1] - k[2] for k in removed_by_hand(rows, corpus_pipeline.PASSAGE)}
     got = {r["doc_id"]: len(r["text"].encode()) for r in cut.collect()}
     assert cut.columns == docs.columns and all(by_hand[i] - 8 <= n <= by_hand[i] for i, n in got.items()) and got.keys() == by_hand.keys()
 
