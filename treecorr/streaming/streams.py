@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.window import Window
 
+from treecorr.functions.store import shared_dir
+
 
 def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
     """A table as a file stream, whether it is one file or a folder of files."""
@@ -24,7 +26,7 @@ def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> Data
 def run_to_end(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
     """Processes all that is there and returns what came out."""
     name = f"out_{uuid.uuid4().hex}"
-    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True)
+    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{shared_dir(stream.sparkSession)}/stream-{name}")
     q = (writer.foreachBatch(each) if each else writer.format("memory").queryName(name)).start()
     q.awaitTermination()
     return stream.sparkSession.table(name) if not each else stream.sparkSession.range(0).drop("id")
