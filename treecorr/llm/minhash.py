@@ -35,7 +35,7 @@ SHINGLE, THRESHOLD = 5, 0.8
 BANDS, ROWS = 32, 6
 #: Members of a block of an undecided group, and how far below the threshold the register estimate of a pair may lie to
 #: be verified: 3.5 standard deviations of 192 registers.
-BLOCK, SLACK = 1024, 0.1
+BLOCK, SLACK, SLICE = 1024, 0.1, 8192
 BROADCAST_BYTES, PART_BYTES, PART_TEXTS, CHUNK_BYTES = 32 << 20, 1 << 21, 1024, 1 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
@@ -273,9 +273,11 @@ def _link_blocks(threshold: float):
         i, j = np.nonzero(agree >= (threshold - SLACK) * m)
         if own:
             i, j = i[i < j], j[i < j]
-        same = x[2][i] == y[2][j]
-        first = same.argmax(axis=1) if len(i) else i
-        here = x[2][i, first] == group
+        here = np.zeros(len(i), bool)
+        for at in range(0, len(i), SLICE):  # the bands of many pairs at once would take most of a worker's memory
+            p, q = i[at : at + SLICE], j[at : at + SLICE]
+            first = (x[2][p] == y[2][q]).argmax(axis=1)
+            here[at : at + SLICE] = x[2][p, first] == group
         i, j = i[here], j[here]
         order = np.argsort(-agree[i, j], kind="stable")
         return i[order], j[order]

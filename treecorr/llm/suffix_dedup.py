@@ -32,7 +32,7 @@ from treecorr.llm.common import materialize
 from treecorr.llm.rolling import gram_hash, prefix_sums, sliding_min, span_hash
 
 LENGTH, GRAM = 400, 240
-BLOCK, SHARD_BYTES, RANGE_BYTES = 1 << 21, 3 << 20, 16 << 20
+BLOCK, SHARD_BYTES, RANGE_BYTES = 1 << 20, 1 << 20, 8 << 20
 BROADCAST_BYTES = 32 << 20
 _KEYS = ["_sd_1", "_sd_2"]
 
