@@ -81,6 +81,8 @@ class Part:
 
 
 TITLE = "array_join(slice(split(element_at(split(text, '\\n'), 1), ' '), 1, 12), ' ')"
+#: What the title leaves of the first line.
+REST = "array_join(slice(split(element_at(split(text, '\\n'), 1), ' '), 13, 2147483647), ' ')"
 TITLE_SQL = "array_to_string(string_split(string_split(text, chr(10))[1], ' ')[1:12], ' ')"
 
 TREES: dict[str, tuple[Part, ...]] = {
@@ -148,10 +150,14 @@ REPEATED = {"order": {"db/order/line"}, "customer": {"db/customer/order", "db/cu
 
 
 def _doc(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents with the body cut into lines (the title line left out) and the labels, where there are any."""
+    """Documents with the body cut into lines and the labels, where there are any.
+
+    Line 0 is what the title leaves of the first line, so that title and lines hold the whole text.
+    """
     docs = table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id", "left")
     top = shred(docs, "doc_id", [("doc/lang", "2", "lang"), ("doc/quality", "3", "quality"), ("doc/source", "4", "source"), ("doc/title", "5", TITLE), ("doc/toxic", "6", "toxic")])
-    body = docs.select("doc_id", F.posexplode(F.split("text", "\n")).alias("n", "line")).filter("n > 0")
+    cut = docs.select("doc_id", F.expr(REST).alias("rest"), F.posexplode(F.split("text", "\n")).alias("n", "line"))
+    body = cut.select("doc_id", "n", F.when(F.col("n") == 0, F.col("rest")).otherwise(F.col("line")).alias("line"))
     return top.unionByName(shred(body, "doc_id", [("doc/body/line", f"1, {MANY} + n", "line")]))
 
 
