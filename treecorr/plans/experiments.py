@@ -7,6 +7,7 @@ import time
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from treecorr.functions.store import materialize
 from treecorr.operators import baselines, joins, leafindex, metrics, search
 from treecorr.plans import builder, workloads
 from treecorr.sources import trees
@@ -110,10 +111,12 @@ def _scored_by_node(found: DataFrame, answers: DataFrame, below: bool) -> DataFr
     return own.join(nodes, ["query_id", "entity"]).filter(fits).groupBy("query_id", "answer_key", "size").agg(F.max("score").alias("score"))
 
 
-def effectiveness(spark: SparkSession, sf_dir: str, tree: str, which: str = "", **options) -> DataFrame:
-    """method, precision, recall, f1, map, queries."""
-    run, relevant = runs(spark, sf_dir, tree, which, **options)
-    run, relevant = run.cache(), relevant.cache()
+def effectiveness(spark: SparkSession, sf_dir: str, tree: str | tuple[str, ...], which: str = "", **options) -> DataFrame:
+    """method, precision, recall, f1, map, queries; the means are over the queries of all given trees."""
+    run = relevant = None
+    for name in (tree,) if isinstance(tree, str) else tree:
+        own = [materialize(x) for x in runs(spark, sf_dir, name, which, **options)]  # the trees' plans stay apart
+        run, relevant = own if run is None else (run.unionByName(own[0]), relevant.unionByName(own[1]))
     means = metrics.mean_precision_recall(metrics.precision_recall(run, relevant))
     f1 = metrics.f_measure(means, [1.0]).select("method", F.col("f").alias("f1"))
     ap = metrics.mean_average_precision(metrics.average_precision(run, relevant, "all")).select("method", "map")

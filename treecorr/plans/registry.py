@@ -384,8 +384,8 @@ for _n, _u in (("returned", "count(*)"), ("all", "any_value(relevant)")):
     query(f"avg_precision_{_n}", f"WITH {_RUN_SQL}, {_AT_SQL} SELECT query_id, round(sum(precision_at) / {_u}, 6) AS ap FROM prec JOIN (SELECT query_id, count(*) AS relevant FROM rel GROUP BY query_id) USING (query_id) WHERE hit = 1 GROUP BY query_id")(lambda s, d, n=_n: metrics.average_precision(*_plain_run(s, d), n).select("query_id", _r("ap")))
 query("map_all", f"WITH {_RUN_SQL}, {_AT_SQL}, ap AS (SELECT query_id, sum(precision_at) / count(*) AS ap FROM prec WHERE hit = 1 GROUP BY query_id) SELECT round(avg(ap), 6) AS map, count(*) AS queries FROM ap")(lambda s, d: metrics.mean_average_precision(metrics.average_precision(*_plain_run(s, d))).select(_r("map"), "queries"))
 query("answer_profile", f"WITH {_RUN_SQL} SELECT query_id, count(*) AS answers, CAST(max(size) AS INTEGER) AS most_leaves FROM cand GROUP BY query_id")(lambda s, d: (lambda a: metrics.answer_profile(search.candidates(a[2], a[1])))(_asked(s, d, "part", "SHORT")))
-query("effectiveness_short")(lambda s, d: experiments.effectiveness(s, d, "part", "SHORT", eps=0.02))
-query("effectiveness_long")(lambda s, d: experiments.effectiveness(s, d, "doc_flat", "LONG-0", eps=0.03, mixed="tiers"))
+query("effectiveness_short")(lambda s, d: experiments.effectiveness(s, d, workloads.trees_of("SHORT"), "SHORT", eps=0.02))
+query("effectiveness_long")(lambda s, d: experiments.effectiveness(s, d, workloads.trees_of("LONG"), "LONG", eps=0.03, mixed="tiers"))
 
 
 @query("ranking_stable")

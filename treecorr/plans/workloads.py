@@ -36,6 +36,11 @@ for _n, (_a, _b) in enumerate((("êeux", "que"), ("the", "and")), 39):
     PLANTED[f"LONG-{_n}"] = ("page", ((_a, "db/page/html/body/article/h1/#text"), (_b, "db/page/html/body/article/p/#text")))
 
 
+def trees_of(which: str) -> tuple[str, ...]:
+    """The trees that the planted queries whose name starts with ``which`` ask."""
+    return tuple(dict.fromkeys(t for q, (t, _) in PLANTED.items() if q.startswith(which)))
+
+
 def planted(spark: SparkSession, tree: str, which: str = "") -> DataFrame:
     """query_id, pos, term, meant: the planted queries of a tree whose name starts with ``which``."""
     rows = [(q, n, w, p) for q, (t, words) in PLANTED.items() if t == tree and q.startswith(which) for n, (w, p) in enumerate(words)]
