@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from treecorr.functions import dewey as D
 from treecorr.functions.patterns import Pattern
+from treecorr.functions.store import materialize
 
 
 def specs(spark: SparkSession, patterns: list[Pattern]) -> DataFrame:
@@ -97,6 +98,17 @@ def pair_counts_factorised(index: DataFrame, patterns: list[Pattern]) -> DataFra
     return both.select("pattern", "w1", "w2", (F.col("x0") - F.coalesce("x1", F.lit(0))).alias("c_12")).filter("c_12 > 0")
 
 
+def pair_subset_counts(index: DataFrame, patterns: list[Pattern]) -> DataFrame:
+    """What ``subset_counts`` has for pairs, without instance rows: a leaf also holds the empty word, which stands for any."""
+    every = index.withColumn("terms", F.concat("terms", F.array(F.lit(""))))
+    counts = materialize(pair_counts_factorised(every, patterns))
+    total = counts.filter("w1 = '' AND w2 = ''").select("pattern", F.col("c_12").alias("n_inst"))
+    one = counts.filter("w1 <> '' AND w2 = ''").select("pattern", "w1", F.col("c_12").alias("c_1"))
+    two = counts.filter("w1 = '' AND w2 <> ''").select("pattern", "w2", F.col("c_12").alias("c_2"))
+    both = counts.filter("w1 <> '' AND w2 <> ''").join(F.broadcast(total), "pattern")
+    return both.join(one, ["pattern", "w1"]).join(two, ["pattern", "w2"])
+
+
 def symmetric_total(index: DataFrame, path: str, level: int) -> DataFrame:
     """Number of ordered instances of two different leaves of one path that meet at a level, from counts alone."""
     own = index.filter(F.col("path") == path)

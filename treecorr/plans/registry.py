@@ -120,6 +120,8 @@ def _scored(s: SparkSession, d: str, tree: str, patterns: list[Pattern], eps: fl
     index = materialize(_index(s, d, tree).filter(F.col("path").isin(*{x for p in patterns for x in p.paths})))
     index = index if eps <= 0 else materialize(leafindex.prune(index, eps))
     n = patterns[0].size
+    if n == 2 and not occurrence and REPEATED.get(tree):  # fan-out: instances grow with the square of the repeated parts
+        return correlation.total_correlation(joins.pair_subset_counts(index, patterns), n)
     return correlation.total_correlation(joins.subset_counts(joins.instances(index, patterns), n, occurrence), n)
 
 
@@ -149,9 +151,9 @@ def _affinity_query(name: str, tree: str, patterns: list[Pattern], **o) -> None:
 
 
 _affinity_query("presence_affinity_part", "part", _PART)
-_affinity_query("presence_affinity_doc", "doc_flat", [p for p in _FLAT if set(p.paths) != {"db/doc/body", "db/doc/title"}], eps=0.01)
-_affinity_query("presence_affinity_conv", "conv", [p for p in _CONV if set(p.paths) == {"db/conversation/turn/user", "db/conversation/turn/assistant"}], eps=0.03)
-_affinity_query("presence_affinity_order", "order", [p for p in _pairs("order") if p.levels == (1,) and set(p.paths) <= {"db/order/priority", "db/order/status", "db/order/customer/segment", "db/order/customer/nation/name", "db/order/customer/nation/region/name"}])
+_affinity_query("presence_affinity_doc", "doc_flat", _FLAT, eps=0.01)
+_affinity_query("presence_affinity_conv", "conv", _CONV, eps=0.03)
+_affinity_query("presence_affinity_order", "order", _pairs("order"))
 _affinity_query("presence_affinity_triple", "part", sorted(grow(set(_PART), set(_PART)), key=lambda p: p.paths), k=50)
 _affinity_query("occurrence_affinity_part", "part", _PART, occurrence=True)
 _affinity_query("pattern_topk", "part", _PART, k=10)
