@@ -7,3 +7,9 @@ def test_effectiveness_asks_the_whole_workload(monkeypatch):
     for name in ("effectiveness_short", "effectiveness_long"):
         registry.queries()[name](None, None)
     assert asked == {(t, q) for q, (t, _) in workloads.PLANTED.items()} and len(asked) == 65
+
+
+def test_order_queries_include_those_across_lines(spark):
+    for name in ("candidates_order", "relevant_order"):
+        asked = {r["query_id"] for r in registry.queries()[name](spark, "/root/testdata/sf0.001").select("query_id").distinct().collect()}
+        assert {f"SHORT-{n}" for n in range(22, 26)} <= asked

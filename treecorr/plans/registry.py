@@ -252,7 +252,7 @@ query("matches", f"SELECT * FROM {_MATCHES}")(lambda s, d: search.matches(trees.
 query("type_stats", f"SELECT string_split(path, '/')[-1] AS tag, term, CAST(sum(tf) AS BIGINT) AS occ, count(*) AS n_leaves FROM {_MATCHES} GROUP BY ALL")(lambda s, d: search.type_stats(search.matches(trees.leaves(s, d, "part"))))
 query("children", f"SELECT dewey, string_split(path, '/')[-1] AS tag, value FROM {sqltext.leaves_sql('part')} WHERE entity = 7")(lambda s, d: search.children(trees.nodes(trees.leaves(s, d, "part")), [0, 7]).select(D.show(F.col("dewey")).alias("dewey"), "tag", "value"))
 query("intersect_keywords", f"SELECT DISTINCT entity FROM {_MATCHES} WHERE term = 'promo' INTERSECT SELECT DISTINCT entity FROM {_MATCHES} WHERE term = 'bolt'")(lambda s, d: (lambda m: m.filter("term = 'promo'").select("entity").intersect(m.filter("term = 'bolt'").select("entity")))(search.matches(trees.leaves(s, d, "part"))))
-for _t, _w in (("part", "SHORT"), ("order", "SHORT-1"), ("customer", "SHORT"), ("conv", "LONG")):
+for _t, _w in (("part", "SHORT"), ("order", "SHORT"), ("customer", "SHORT"), ("conv", "LONG")):
     query(f"candidates_{_t}", f"WITH {sqltext.hits(_t, _w)}, {sqltext.candidates()} SELECT query_id, entity, CAST(size AS INTEGER) AS size, answer_key, CAST(lca_level AS INTEGER) AS lca_level FROM cand")(
         lambda s, d, t=_t, w=_w: (lambda a: search.candidates(a[2], a[1]).select("query_id", "entity", "size", "answer_key", "lca_level"))(_asked(s, d, t, w))
     )
