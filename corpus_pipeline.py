@@ -31,17 +31,20 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class of near-duplicates stays: the one with the least id.  A null id is its class's own.
+    """One row of each class of near-duplicates stays: the one with the least id, of those the one with the least text key.
 
-    Documents that share an id are told apart by nothing but their order, so of these one stays.
+    A row is known by its id and text key, as ids may be null or shared; null ids come last.
     """
-    found = minhash.near_duplicates(docs.select("doc_id", "text"))
-    gone = materialize(found.filter("doc_id <> class_id").select("doc_id").distinct())
-    twice = found.filter("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").limit(1).count()
-    kept = docs.join(F.broadcast(gone) if gone.count() * 16 <= suffix_dedup.BROADCAST_BYTES else gone, "doc_id", "left_anti")
-    if twice:
-        named = kept.filter("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
-        kept = named.unionByName(kept.filter("doc_id IS NULL"))
+    found = materialize(minhash.near_duplicates(docs.select("doc_id", "text"), with_place=True).groupBy("root", "doc_id", "place").agg(F.count(F.lit(1)).alias("n")))
+    least = found.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("unnamed"), "doc_id", "place")).alias("own"))
+    stays = F.col("doc_id").eqNullSafe(F.col("own.doc_id")) & (F.col("place") == F.col("own.place"))
+    judged = materialize(found.join(least, "root").select("doc_id", "place", "n", stays.alias("stays")))
+    gone = judged.filter("NOT stays").select(F.col("doc_id").alias("gone_id"), F.col("place").alias("gone_place"))
+    gone = F.broadcast(gone) if gone.count() * 24 <= suffix_dedup.BROADCAST_BYTES else gone
+    kept = docs.withColumn("_place", minhash.place_of("text"))
+    kept = kept.join(gone, F.col("doc_id").eqNullSafe(F.col("gone_id")) & (F.col("_place") == F.col("gone_place")), "left_anti")
+    if judged.filter("stays AND n > 1").limit(1).count():  # rows alike in id and text
+        kept = kept.dropDuplicates(["doc_id", "_place"])
     return kept.select(*docs.columns)
 
 

@@ -24,7 +24,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from treecorr.llm.common import materialize
@@ -179,27 +179,32 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = False, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
-    """key and class_id (the least key of the class) for every row.
+def place_of(text: str) -> Column:
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = False, broadcast_bytes: int = BROADCAST_BYTES, with_place: bool = False) -> DataFrame:
+    """key and class_id (the least key of the class) for every row; ``with_place`` adds place (hash of the text) and root
+    (the class, also where keys are null or shared).
 
     With ``weighted`` the signatures weigh shingles by their counts, which finds candidates by probability Jaccard; the
     verification stays that of the shingle sets.
     """
     kind = docs.schema[key].dataType.simpleString()
-    place = F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+    place = place_of(text)
     base = docs.select(F.col(key).alias("key"), place.alias("place"), F.col(text).alias("text"))
     signed = materialize(base.mapInArrow(_sign(bands, rows, weighted), f"key {kind}, place long, node binary, bands array<long>, registers binary"))
     nodes = materialize(signed.groupBy("node").agg(F.min(F.struct("key", "place")).alias("own"), F.min("key").alias("least"), F.first("bands").alias("bands"), F.first("registers").alias("registers")))
     links = _links(base, nodes, threshold, broadcast_bytes)
     if links is None:
-        classes = nodes.select("node", F.col("least").alias("class_id"))
+        classes = nodes.select("node", F.col("least").alias("class_id"), F.col("node").alias("root"))
     else:
         roots = components(links)
         led = nodes.select("node", "least").join(roots, "node")
         named = led.groupBy("root").agg(F.min("least").alias("class_id"))
-        linked = led.join(named, "root").select("node", F.col("class_id").alias("of_component"))
-        classes = nodes.select("node", "least").join(linked, "node", "left").select("node", F.coalesce("of_component", "least").alias("class_id"))
-    return signed.select("key", "node").join(classes, "node").select(F.col("key").alias(key), "class_id")
+        linked = led.join(named, "root").select("node", "root", F.col("class_id").alias("of_component"))
+        classes = nodes.select("node", "least").join(linked, "node", "left").select("node", F.coalesce("of_component", "least").alias("class_id"), F.coalesce("root", "node").alias("root"))
+    return signed.select("key", "place", "node").join(classes, "node").select(F.col("key").alias(key), "class_id", *(["place", "root"] if with_place else []))
 
 
 def _verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
