@@ -34,8 +34,9 @@ SHINGLE, THRESHOLD = 5, 0.8
 #: 32 bands of 6 registers: a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
 #: Members of a block of an undecided group, and how far below the threshold the register estimate of a pair may lie to
-#: be verified: 3.5 standard deviations of 192 registers.
-BLOCK, SLACK, SLICE = 1024, 0.1, 8192
+#: be verified: at similarity 0.8, 192 registers show less than 0.65 with probability 4.9e-7 (binomial), so that such a pair
+#: is missed by either with at most 6.01e-5, against the 5.96e-5 of the bands alone.
+BLOCK, SLACK, SLICE = 1024, 0.15, 8192
 BROADCAST_BYTES, PART_BYTES, PART_TEXTS, CHUNK_BYTES = 32 << 20, 1 << 21, 1024, 1 << 20
 _SPACE = np.zeros(256, bool)
 _SPACE[[32, *range(9, 14)]] = True
