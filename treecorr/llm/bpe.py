@@ -23,6 +23,7 @@ from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
+from treecorr import _tokenizer_assets
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -224,7 +225,7 @@ class Transducer:
         return ids
 
 
-_SPACED = re.compile(r"\s \s")
+_SPACED = re.compile(r"\s (?:\s|\Z)")
 
 
 class Memo(dict):
@@ -249,7 +250,8 @@ class Memo(dict):
 class SpacedEncoder:
     """Encodes texts by their stretches between single spaces, each made once while it is remembered.
 
-    No match of the splitting pattern crosses a single space unless white space surrounds it; such texts go as a whole.
+    Only for ``_tokenizer_assets.PATTERN``: no match of it crosses a single space unless white space surrounds it, or stands
+    before it at the end of the text; such texts go as a whole.
     """
 
     def __init__(self, whole) -> None:
@@ -273,7 +275,7 @@ class Codec:
         self.machine = Transducer(self.table)
         self.pieces = regex.compile(pattern)
         self.by_piece = Memo(self._piece, MAX_STRETCHES // 2)
-        self.by_stretch = SpacedEncoder(self._encode)
+        self.by_stretch = SpacedEncoder(self._encode) if pattern == _tokenizer_assets.PATTERN else None
 
     def _piece(self, piece: str) -> bytes:
         ids = self.machine.encode(piece.encode())
@@ -284,7 +286,7 @@ class Codec:
 
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
-        return self.by_stretch.encode(text)
+        return self.by_stretch.encode(text) if self.by_stretch else self._encode(text)
 
     def decode(self, ids: bytes, block: int = 1 << 16) -> Iterator[str]:
         """Text of packed ids, block by block; a character split between blocks waits for its other bytes."""
