@@ -9,12 +9,13 @@ bound, like a lazy automaton.  Decoding looks ids up in blocks and runs an incre
 
 Edge cases: null texts are empty and give no ids; a piece that is itself a vocabulary entry is one id; ids outside the
 vocabulary raise an error; lone bytes decode to themselves, the state machine carrying split characters across blocks;
-very long pieces stream through without being cached; repeated rows each get their row.
+very long pieces go through the same transducer, whose states are bounded, and are not remembered; repeated rows each get their row.
 """
 
 from __future__ import annotations
 
 import base64
+import bisect
 import codecs
 import hashlib
 import re
@@ -29,10 +30,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Bounds of what one worker process keeps: transitions, and encoded stretches of at most so many characters.
-MAX_TRANSITIONS, MAX_PAIRS, MAX_STRETCHES, LONG = 200_000, 1_000_000, 600_000, 48
-#: Pieces beyond so many bytes stream through the automaton, whose memory doesn't grow with the piece.
-LONG_PIECE = 4096
+MAX_TRANSITIONS, MAX_PAIRS, MAX_STRETCHES, LONG = 400_000, 1_000_000, 600_000, 48
 _END = 1 << 62
+_BYTES = [bytes((b,)) for b in range(256)]
 
 
 class MergeTable:
@@ -41,6 +41,7 @@ class MergeTable:
     def __init__(self, ranks: dict[bytes, int]) -> None:
         self.ranks = ranks
         self.bytes_of = {v: k for k, v in ranks.items()}
+        self.size_of = {v: len(k) for k, v in ranks.items()}
         self.open = {k[:n] for k in ranks for n in range(1, len(k))}  # proper prefixes: a longer token may follow
         self.longest = max(map(len, ranks), default=1)
         self._edges: dict[tuple[int, bool], list[tuple[int, bytes]]] = {}
@@ -100,67 +101,57 @@ class Transducer:
         self.reset()
 
     def reset(self) -> None:
-        self.states: list[tuple[int, bytes, dict[int, int]]] = [(-1, b"", {0: -1})]  # token emitted last, bytes pending, last token by open position
+        # token emitted last, bytes pending, positions where a later token may still start, last token by position
+        self.states: list[tuple[int, bytes, tuple[int, ...], dict[int, int]]] = [(-1, b"", (0,), {0: -1})]
         self.numbers: dict[tuple[int, bytes], int] = {(-1, b""): 0}
-        self.moves: dict[int, tuple[int, tuple[int, ...]]] = {}
-        self.flushes: dict[int, tuple[int, ...]] = {}
-
-    def _chain(self, last: dict[int, int], at: int) -> list[int]:
-        """Token boundaries of the encoding of the first ``at`` pending bytes, in order."""
-        out = []
-        while at > 0:
-            out.append(at)
-            at -= len(self.table.bytes_of[last[at]])
-        return out[::-1]
-
-    def _move(self, state: int, byte: int) -> tuple[int, tuple[int, ...]]:
-        before, pending, last = self.states[state]
-        t = self.table
-        data, n = pending + bytes((byte,)), len(pending) + 1
-        last = dict(last)
-        ranks, fits, found, live = t.ranks, t._fits, None, [n]
-        for start, left in list(last.items()):
+        self.moves: dict[int, tuple[int, list[int]]] = {}
+        self.flushes: dict[int, list[int]] = {}
+
+    def _move(self, state: int, byte: int) -> tuple[int, list[int]]:
+        before, pending, starts, last = self.states[state]
+        data, n = pending + _BYTES[byte], len(pending) + 1
+        ranks, grows, fits, found, live = self.table.ranks, self.table.open, self.table._fits, None, [n]
+        for start in starts:
             tail = data[start:]
-            if tail in t.open:
+            if tail in grows:
                 live.append(start)
             if found is None and (token := ranks.get(tail)) is not None:
-                fit = True if left == -1 else fits.get(left << 32 | token)
-                if fit if fit is not None else t.compatible(left, token):
+                left = last[start]
+                if left == -1 or (fit := fits.get(left << 32 | token)) or (fit is None and self.table.compatible(left, token)):
                     found = token
         if found is None:
             raise ValueError("the vocabulary cannot encode this text")
-        last[n] = found
-        if len(live) == 1:  # nothing before this byte can grow: all is certain
-            tokens = tuple(last[k] for k in self._chain(last, n))
-            key = (found, b"")
-            number = self.numbers.get(key)
-            if number is None:
-                number = self.numbers[key] = len(self.states)
-                self.states.append((found, b"", {0: found}))
-            return number, tokens
-        chains = [self._chain(last, k) for k in live]
-        done, tokens = 0, []
-        for cuts in zip(*chains, strict=False):
-            if any(c != cuts[0] for c in cuts):
-                break
-            tokens.append(last[cuts[0]])
-            done = cuts[0]
-        keep = {k for c in chains for k in c if k > done} | {k for k in live if k >= done}
-        rest = {k - done: last[k] for k in keep}
-        if done in live or not rest:
-            rest[0] = tokens[-1] if tokens else before
-        key = (tokens[-1] if tokens else before, data[done:])
+        # all live positions have one boundary in common: go back from the furthest one until a single position is left
+        size_of, kept, done = self.table.size_of, {n: found}, n
+        if len(live) > 1:
+            ahead = sorted(live)
+            while len(ahead) > 1:
+                at = ahead.pop()
+                kept[at] = token = last[at] if at < n else found
+                back = at - size_of[token]
+                k = bisect.bisect_left(ahead, back)
+                if k == len(ahead) or ahead[k] != back:
+                    ahead.insert(k, back)
+            done = ahead[0]
+        out: list[int] = []
+        if done:
+            at = done
+            while at:
+                token = last[at] if at < n else found
+                out.append(token)
+                at -= size_of[token]
+            out.reverse()
+            before = out[-1]
+        key = (before, data[done:])
         number = self.numbers.get(key)
         if number is None:
             number = self.numbers[key] = len(self.states)
-            self.states.append((*key, rest))
-        return number, tuple(tokens)
-
-    def _flush(self, state: int) -> tuple[int, ...]:
-        _, pending, last = self.states[state]
-        return tuple(last[k] for k in self._chain(last, len(pending)))
+            rest = {at - done: token for at, token in kept.items() if at > done}
+            rest[0] = before
+            self.states.append((*key, tuple(at - done for at in live), rest))
+        return number, out
 
-    def _learn(self, state: int, byte: int) -> tuple[int, tuple[int, ...]]:
+    def _learn(self, state: int, byte: int) -> tuple[int, list[int]]:
         if len(self.moves) >= MAX_TRANSITIONS:
             kept = self.states[state]
             self.reset()
@@ -170,9 +161,15 @@ class Transducer:
         got = self.moves[state << 8 | byte] = self._move(state, byte)
         return got
 
-    def _end(self, state: int) -> tuple[int, ...]:
+    def _end(self, state: int) -> list[int]:
         if (end := self.flushes.get(state)) is None:
-            end = self.flushes[state] = self._flush(state)
+            _, pending, _, last = self.states[state]
+            end, at = [], len(pending)
+            while at:
+                end.append(last[at])
+                at -= self.table.size_of[last[at]]
+            end.reverse()
+            self.flushes[state] = end
         return end
 
     def stream(self, chunks: Iterable[bytes]) -> Iterator[int]:
@@ -184,45 +181,20 @@ class Transducer:
                 yield from out
         yield from self._end(state)
 
-    def _walk(self, state: int, rest: bytes) -> list[int]:
-        """Ids of what a state holds followed by ``rest``, without making states."""
-        _, pending, known = self.states[state]
-        data, last, starts = pending + rest, dict(known), list(known)
-        ranks, grows, fits = self.table.ranks, self.table.open, self.table._fits
-        for n in range(len(pending) + 1, len(data) + 1):
-            found, live = None, [n]
-            for start in starts:
-                tail = data[start:n]
-                if tail in grows:
-                    live.append(start)
-                if found is None and (token := ranks.get(tail)) is not None:
-                    left = last[start]
-                    if left == -1 or (fit := fits.get(left << 32 | token)) or (fit is None and self.table.compatible(left, token)):
-                        found = token
-            if found is None:
-                raise ValueError("the vocabulary cannot encode this text")
-            last[n], starts = found, live
-        return [last[k] for k in self._chain(last, len(data))]
-
     def encode(self, piece: bytes) -> list[int]:
-        """Ids of a whole piece.  Where a transition is missing, that one is learnt and the rest is walked without states."""
+        """Ids of a whole piece: a vocabulary entry by itself, any other through the transducer to its end."""
         if (whole := self.table.ranks.get(piece)) is not None:
             return [whole]
-        if len(piece) > LONG_PIECE:
-            return list(self.stream((piece,)))
         state, ids, moves = 0, [], self.moves
-        for at, byte in enumerate(piece):
+        for byte in piece:
             got = moves.get(state << 8 | byte)
             if got is None:
-                if len(moves) >= MAX_TRANSITIONS:
-                    return ids + self._walk(state, piece[at:])
-                state, out = self._learn(state, byte)
-                return [*ids, *out, *self._walk(state, piece[at + 1 :])]
-            state, out = got
-            if out:
-                ids += out
-        ids += self._end(state)
-        return ids
+                got = self._learn(state, byte)
+                moves = self.moves
+            state = got[0]
+            if got[1]:
+                ids += got[1]
+        return ids + self._end(state)
 
 
 _SPACED = re.compile(r"\s (?:\s|\Z)")
