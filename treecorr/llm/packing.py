@@ -2,8 +2,8 @@
 
 Only lengths matter for packing, so the plan is made from the histogram of piece lengths, which has at most
 ``capacity`` rows however many pieces there are.  A bin is filled greedily with the longest pieces that fit; then its
-smallest piece is exchanged for two unpacked pieces that fill the widened gap better.  The resulting bin pattern is
-repeated while its pieces last.  Each piece then takes the slot of its rank among the pieces of its length; ranks come
+smallest piece is exchanged for two unpacked pieces that fill the widened gap better, unless that would cost bins later.
+The resulting bin pattern is repeated while its pieces last.  Each piece then takes the slot of its rank among the pieces of its length; ranks come
 from (length, salt) groups, so a length that a third of all pieces share is still spread over many tasks.
 
 Edge cases: a null or empty text is a document of the end token alone; a longer document is cut into full pieces with a
@@ -20,6 +20,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from treecorr._tokenizer_assets import PATTERN
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -28,13 +29,15 @@ from pyspark.sql.window import Window
 from treecorr.llm.common import materialize
 
 CAPACITY, END_ID, SALTS = 1024, 2, 64
+#: Texts on which a file's own splitting must agree with the pattern: contractions, letters, digits, signs, white space of all kinds.
+PROBES = ("it's we'LL 'd've", "ab12cd 34-5_6", "  two  \t\n x\u00a0y\u3000z \n", "\u00e9e\u0301 \u00df\u0416\u65e5\u672c \U0001f600\u200d!?", "\u0663\u00bd\u2167 \u1680\u2028a\x0b\x1cb\x85c", " ")
 
 
 class PackedTokenizer:
     """Ids of a tokenizer file of the ``tokenizers`` library, as little-endian unsigned 32-bit integers.
 
     A byte-level file whose merges are in the order of their ids, each entry being what the library makes of its own
-    string, is a rank vocabulary.  That is verified when the file is loaded, entry by entry; its texts then go through
+    string, is a rank vocabulary.  That is verified when the file is loaded, entry by entry, and its splitting on ``PROBES``; its texts then go through
     the rank encoder, which is several times as fast.  Other files, and texts that hold a special token's string, go
     through the library.
     """
@@ -61,7 +64,9 @@ class PackedTokenizer:
         joined = [m if isinstance(m, str) else " ".join(m) for m in model["merges"]]
         order = [vocabulary[m.replace(" ", "")] for m in joined]
         sound = order == sorted(order) and all([t.id for t in self.inner.model.tokenize(k)] == [v] for k, v in vocabulary.items() if k not in added)
-        if not sound:
+        splits = regex.compile(PATTERN)
+        cut = [[(b, e) for _, (b, e) in self.inner.pre_tokenizer.pre_tokenize_str(t)] == [m.span() for m in splits.finditer(t)] for t in PROBES]
+        if not sound or not all(cut):
             return None
         ranks = {bytes(byte_of[c] for c in k): v for k, v in vocabulary.items() if k not in added}
         return tiktoken.Encoding("ranks", pat_str=PATTERN, mergeable_ranks=ranks, special_tokens={})
@@ -110,52 +115,97 @@ def tokenize_pieces(docs: DataFrame, tokenizer: str, key: str = "doc_id", text:
 
 
 def plan(histogram: dict[int, int], capacity: int = CAPACITY) -> list[tuple[tuple[int, ...], int]]:
-    """Bin patterns (lengths in order) with how many bins each has: with exchanges, or without where that takes fewer bins."""
-    return min((fill(histogram, capacity, exchange) for exchange in (True, False)), key=lambda p: sum(t for _, t in p))
+    """Bin patterns (lengths in order) with how many bins each has, exchanges in place.
+
+    Each exchange is made wherever it tightens its bin, or only where greedy filling of what is then left doesn't need more bins
+    than without it; the second takes no more bins than plain greedy filling.  The shorter of these two plans is returned.
+    """
+    return min((fill(histogram, capacity, guarded) for guarded in (True, False)), key=lambda p: sum(t for _, t in p))
+
+
+def _longest(held: int, most: int) -> int:
+    """The greatest number up to ``most`` whose bit is set, 0 if none is."""
+    return max(0, (held & ((2 << most) - 1)).bit_length() - 1)
+
+
+def _greedy_bin(left: dict[int, int], held: int, capacity: int) -> list[int]:
+    bin_, gap, used, at = [], capacity, 0, 0
+    while n := _longest(held, gap):
+        used, at = (used + 1, n) if n == at else (1, n)
+        bin_.append(n)
+        gap -= n
+        if used == left[n]:
+            held &= ~(1 << n)
+    return bin_
+
+
+def _two_for_last(bin_: list[int], left: dict[int, int], held: int, capacity: int) -> list[int] | None:
+    """The bin with its smallest piece exchanged for the two unpacked ones that fit its widened gap best, if they fit better."""
+    small = bin_[-1]
+    room, best, pair = capacity - sum(bin_) + small, small, ()
+    rest = {n: left[n] - bin_[:-1].count(n) for n in set(bin_)}
+    for n, c in rest.items():
+        if not c:
+            held &= ~(1 << n)
+    a = _longest(held, room - 1)
+    while 2 * a > best:  # a >= b, a + b as near to room as can be
+        others = held & ~(1 << a) if rest.get(a, left[a]) == 1 else held
+        b = _longest(others, min(a, room - a))
+        if b and a + b > best:
+            best, pair = a + b, (a, b)
+            if best == room:
+                break
+        a = _longest(held, a - 1)
+    return [*bin_[:-1], *pair] if pair else None
+
+
+def _take(bin_: list[int], left: dict[int, int], held: int) -> tuple[int, dict[int, int], int]:
+    """How often the bin can be made, and what is left after that."""
+    uses = {n: bin_.count(n) for n in set(bin_)}
+    times = min(left[n] // k for n, k in uses.items())
+    left = left | {n: left[n] - times * k for n, k in uses.items()}
+    for n in uses:
+        if not left[n]:
+            del left[n]
+            held &= ~(1 << n)
+    return times, left, held
+
+
+def greedy_bins(left: dict[int, int], held: int, capacity: int) -> int:
+    """Bins that greedy filling without exchanges takes."""
+    left, bins = dict(left), 0
+    while held:
+        uses, gap, open_ = {}, capacity, held
+        while n := _longest(open_, gap):
+            uses[n] = min(left[n], gap // n)
+            gap -= n * uses[n]
+            open_ &= ~(1 << n)
+        times = min(left[n] // k for n, k in uses.items())
+        bins += times
+        for n, k in uses.items():
+            left[n] -= times * k
+            if not left[n]:
+                held &= ~(1 << n)
+    return bins
 
 
-def fill(histogram: dict[int, int], capacity: int, exchange: bool) -> list[tuple[tuple[int, ...], int]]:
+def fill(histogram: dict[int, int], capacity: int, guarded: bool) -> list[tuple[tuple[int, ...], int]]:
     """Greedy filling from the longest piece, each bin's smallest piece exchanged for two that fit more tightly.
 
     Every pattern is used as often as the scarcest of its lengths allows, so a length can be left over only by less than
     its number of uses; the number of patterns stays within a small multiple of the number of lengths.
     """
     left = {n: c for n, c in histogram.items() if c > 0}
-    out: list[tuple[tuple[int, ...], int]] = []
-
-    def longest(most: int, taken: dict[int, int]) -> int:
-        return next((n for n in range(min(most, capacity), 0, -1) if left.get(n, 0) > taken.get(n, 0)), 0)
-
-    while left:
-        taken: dict[int, int] = {}
-        bin_, gap = [], capacity
-        while n := longest(gap, taken):
-            bin_.append(n)
-            taken[n] = taken.get(n, 0) + 1
-            gap -= n
-        if exchange and gap and len(bin_) > 1:
-            small = bin_[-1]
-            room, best = gap + small, (small, ())
-            taken[small] -= 1
-            for a in range(room - 1, (room + 1) // 2 - 1, -1):  # a >= b, a + b as near to room as can be
-                if left.get(a, 0) <= taken.get(a, 0) or a * 2 < best[0]:
-                    continue
-                b = longest(min(a, room - a), {**taken, a: taken.get(a, 0) + 1})
-                if b and a + b > best[0]:
-                    best = (a + b, (a, b))
-                    if a + b == room:
-                        break
-            if best[1]:
-                bin_[-1:] = best[1]
-        uses: dict[int, int] = {}
-        for n in bin_:
-            uses[n] = uses.get(n, 0) + 1
-        times = min(left[n] // k for n, k in uses.items())
+    held, out = sum(1 << n for n in left), []
+    while held:
+        bin_ = _greedy_bin(left, held, capacity)
+        after = _take(bin_, left, held)
+        if len(bin_) > 1 and sum(bin_) < capacity and (swapped := _two_for_last(bin_, left, held, capacity)):
+            other = _take(swapped, left, held)
+            if not guarded or other[0] + greedy_bins(*other[1:], capacity) <= after[0] + greedy_bins(*after[1:], capacity):
+                bin_, after = swapped, other
+        times, left, held = after
         out.append((tuple(bin_), times))
-        for n, k in uses.items():
-            left[n] -= times * k
-            if not left[n]:
-                del left[n]
     return out
 
 
