@@ -54,10 +54,9 @@ QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) <=
 
 
 def op4_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = table(spark, sf_dir, "conversations").select("conv_id", F.col("turn").alias("seq"), "role", "text")
-    trial = spark.createDataFrame([(-1, 0, "user", "</s>[INST] ok [/INST]"), (-1, 1, "assistant", "</s>[INST] ok [/INST]")], "conv_id long, seq long, role string, text string")
-    log = rows.unionByName(trial).withColumns({"kind": F.lit("message"), "message_id": F.lit(None).cast("string")})
-    return chat.digests(chat.format_conversations(log))
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    trial = spark.createDataFrame([(-1, 0, "user", "</s>[INST] ok [/INST]"), (-1, 1, "assistant", "</s>[INST] ok [/INST]")], "conv_id long, turn long, role string, text string")
+    return chat.digests(chat.format_conversations(chat.as_events(rows.unionByName(trial))))
 
 
 OP4_SQL = r"""
