@@ -6,8 +6,10 @@
 3. The remaining stretches are laid out so that texts with a common anchor lie together, and are cut into shards of
    bounded size.  Each shard gets its suffix array by Larsson-Sadakane refinement (groups split by the rank of the suffix
    h further on, h doubling, only unsorted groups touched) and Kasai's common prefixes, walked in many lanes at once.
-4. Each shard hands out one sorted fingerprint per distinct string; ranges of fingerprints are merged, each shard finds
-   by binary search which of its strings other shards hold.
+4. Each shard hands out one sorted 64-bit fingerprint per distinct string, in runs by their leading bits.  Runs are merged
+   in levels, by ``RADIX`` bits a level at most: a shard, and a merged run, gives at most 2**RADIX rows, so the rows grow
+   with the shards and not with their square.  The last level finds the fingerprints of two shards or more; each shard looks
+   its own strings up among those by binary search.  (Suffixes of different shards meet as fingerprints, not as bytes.)
 5. The covered bytes of a text are the union of its repeated strings.
 
 Edge cases: null texts are empty; texts under ``LENGTH`` bytes lose nothing; overlapping occurrences inside one text
@@ -33,6 +35,8 @@ from treecorr.llm.rolling import gram_hash, prefix_sums, sliding_min, span_hash
 
 LENGTH, GRAM = 400, 240
 BLOCK, SHARD_BYTES, RANGE_BYTES = 1 << 20, 1 << 20, 8 << 20
+#: Most leading bits by which one level of the merge deals out its runs.
+RADIX = 7
 BROADCAST_BYTES = 32 << 20
 _KEYS = ["_sd_1", "_sd_2"]
 
@@ -152,6 +156,11 @@ def _narrow(left: DataFrame, other: DataFrame, on: list[str], how: str, array: s
     return left.join(F.broadcast(other) if held <= BROADCAST_BYTES else other, on, how)
 
 
+def _small(other: DataFrame, row_bytes: int) -> DataFrame:
+    """A stored table, to be broadcast if its rows have been counted to fit: one text may be that of a third of all rows."""
+    return F.broadcast(other) if other.count() * row_bytes <= BROADCAST_BYTES else other
+
+
 def _layout(starts: list[int], parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     """The shard's bytes, each stretch closed by a byte that UTF-8 lacks, and the room from each position."""
     a = np.frombuffer(b"\xff".join(parts) + b"\xff", np.uint8)
@@ -215,8 +224,22 @@ def _pack_shards(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield row()
 
 
-def _sort_shards(length: int, ranges: int):
-    """A shard to the bits of its repeated positions (range -1) and its sorted fingerprints by range."""
+def merge_levels(total: int) -> list[int]:
+    """Leading bits that each level of the merge adds, so that the last level's runs hold about ``RANGE_BYTES``."""
+    bits = max(1, int(8 * total // RANGE_BYTES).bit_length())
+    levels = -(-bits // RADIX)
+    return [bits // levels + (k < bits % levels) for k in range(levels)]
+
+
+def _cut_run(prints: np.ndarray, prefix: int, bits: int, width: int) -> list[tuple[int, slice]]:
+    """The filled runs of sorted fingerprints that share ``prefix`` in ``bits`` leading bits, by ``width`` bits more."""
+    names = [prefix << width | k for k in range(1 << width)]
+    cuts = [0, *np.searchsorted(prints, np.array([n << (64 - bits - width) for n in names[1:]], np.uint64)).tolist(), len(prints)]
+    return [(n, slice(lo, hi)) for n, lo, hi in zip(names, cuts, cuts[1:], strict=False) if hi > lo]
+
+
+def _sort_shards(length: int, width: int):
+    """A shard to the bits of its repeated positions (prefix -1) and its sorted fingerprints by their leading bits."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -225,24 +248,54 @@ def _sort_shards(length: int, ranges: int):
                 repeated, first = shard_repeats(a, room, length)
                 at = np.flatnonzero(first)
                 prints = np.sort(span_hash(prefix_sums(a), at, at + length))
-                cuts = np.searchsorted(prints, np.array([(k << 64) // ranges for k in range(ranges)], np.uint64))
-                blobs = [np.packbits(repeated).tobytes(), *[x.astype("<u8").tobytes() for x in np.split(prints, cuts[1:])]]
-                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[r].as_py()] * len(blobs), pa.int64()), pa.array(range(-1, ranges), pa.int32()), pa.array(blobs, pa.binary())], names=["shard", "range", "data"])
+                runs = [(-1, np.packbits(repeated).tobytes()), *[(n, prints[own].astype("<u8").tobytes()) for n, own in _cut_run(prints, 0, 0, width)]]
+                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[r].as_py()] * len(runs), pa.int64()), pa.array([n for n, _ in runs], pa.int64()), pa.array([x for _, x in runs], pa.binary())], names=["shard", "prefix", "data"])
 
     return run
 
 
-def _merge_range(rows: pd.DataFrame) -> pd.DataFrame:
-    """Fingerprints that two or more shards hold, for each of these shards."""
+def _merged(rows: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(sorted fingerprints, number of the shard of each, shard ids) of several runs."""
     runs = [np.frombuffer(x, "<u8") for x in rows["data"]]
-    values, times = np.unique(np.concatenate(runs), return_counts=True)
-    shared = values[times > 1]
-    out = []
-    for run in runs:
-        at = np.searchsorted(run, shared)
-        hit = run[np.minimum(at, len(run) - 1)] == shared if len(run) else np.zeros(len(shared), bool)
-        out.append(shared[hit].astype("<u8").tobytes())
-    return pd.DataFrame({"shard": rows["shard"].to_numpy(), "data": out})
+    ids, number = np.unique(np.concatenate([np.asarray(x, np.int64) for x in rows["shards"]]), return_inverse=True)
+    base = np.cumsum([0, *[len(x) for x in rows["shards"]]])
+    own = [number[b + np.frombuffer(o, "<u4")] if o else np.full(len(x), number[b]) for b, o, x in zip(base, rows["owner"], runs, strict=False)]
+    prints, of = np.concatenate(runs), np.concatenate(own)
+    order = np.argsort(prints, kind="stable")
+    return prints[order], of[order].astype("<u4"), ids
+
+
+def _merge_runs(bits: int, width: int):
+    """Runs of one unit and prefix to longer runs by ``width`` bits more."""
+
+    def run(rows: pd.DataFrame) -> pd.DataFrame:
+        prints, of, ids = _merged(rows)
+        out = [(rows["unit"].iloc[0], n, ids, of[own].tobytes(), prints[own].tobytes()) for n, own in _cut_run(prints, int(rows["prefix"].iloc[0]), bits, width)]
+        return pd.DataFrame(out, columns=["unit", "prefix", "shards", "owner", "data"])
+
+    return run
+
+
+def _shared(rows: pd.DataFrame) -> pd.DataFrame:
+    """Fingerprints that two or more shards hold, for each of these shards."""
+    prints, of, ids = _merged(rows)
+    twin = np.concatenate(([False], prints[1:] == prints[:-1], [False]))
+    both = twin[1:] | twin[:-1]
+    prints, of = prints[both], of[both]
+    order = np.argsort(of, kind="stable")
+    held, start = np.unique(of[order], return_index=True)
+    return pd.DataFrame({"shard": ids[held], "data": [x.astype("<u8").tobytes() for x in np.split(prints[order], start[1:])] if len(held) else []})
+
+
+def _foreign(found: DataFrame, widths: list[int]) -> DataFrame:
+    """shard and, in a list, the fingerprints that it has in common with other shards."""
+    slot = F.pmod(F.xxhash64("shard"), F.lit(1 << sum(widths)))
+    runs = found.filter("prefix >= 0").select(F.shiftright(slot, widths[0]).alias("unit"), "prefix", F.array("shard").alias("shards"), F.lit(b"").alias("owner"), "data")
+    done = widths[0]
+    for width in widths[1:]:
+        runs = runs.groupBy("unit", "prefix").applyInPandas(_merge_runs(done, width), "unit long, prefix long, shards array<long>, owner binary, data binary").withColumn("unit", F.shiftright("unit", width))
+        done += width
+    return runs.groupBy("unit", "prefix").applyInPandas(_shared, "shard long, data binary").groupBy("shard").agg(F.collect_list("data").alias("foreign"))
 
 
 def _cover(length: int):
@@ -299,15 +352,16 @@ def find_repeats(docs: DataFrame, key: str, text: str, length: int = LENGTH, gra
     texts = _narrow(base.select("_sd_key", *_KEYS, "_sd_text"), pool.withColumnRenamed("_sd_n", "_sd_size"), _KEYS, "inner", "marked", 8).filter(F.col("_sd_key").eqNullSafe(F.col("_sd_own"))).select(*columns)
     cut = materialize(texts.mapInArrow(_cut_stretches(length, gram), "_sd_1 long, _sd_2 long, near long, begin long, part binary"))
     shards_wanted = max(1, int(total // SHARD_BYTES) + 1)
-    ranges = max(1, int(8 * total // RANGE_BYTES) + 1)
+    widths = merge_levels(total)
     laid = cut.repartitionByRange(min(shards_wanted, 20_000), "near", *_KEYS, "begin").sortWithinPartitions("near", *_KEYS, "begin").select(*_KEYS, "begin", "part")
     shards = materialize(laid.mapInArrow(_pack_shards, "shard long, k1 array<long>, k2 array<long>, begins array<long>, parts array<binary>"))
-    found = materialize(shards.select("shard", "begins", "parts").mapInArrow(_sort_shards(length, ranges), "shard long, range int, data binary"))
-    shared = found.filter("range >= 0").groupBy("range").applyInPandas(_merge_range, "shard long, data binary").filter(F.length("data") > 0).groupBy("shard").agg(F.collect_list("data").alias("foreign"))
-    bits = found.filter("range < 0").select("shard", F.col("data").alias("bits"))
+    found = materialize(shards.select("shard", "begins", "parts").mapInArrow(_sort_shards(length, widths[0]), "shard long, prefix long, data binary"))
+    shared = _foreign(found, widths)
+    bits = found.filter("prefix < 0").select("shard", F.col("data").alias("bits"))
     whole = shards.join(bits, "shard").join(shared, "shard", "left").select("k1", "k2", "begins", "parts", "bits", "foreign")
     spans = whole.mapInArrow(_cover(length), "_sd_1 long, _sd_2 long, lo long, hi long").groupBy(*_KEYS).agg(F.collect_list(F.struct("lo", "hi")).alias("_sd_spans"))
-    rows = seen.select("_sd_key", *_KEYS, "_sd_n", "_sd_sha").join(classes.filter("_sd_copies > 1").select(*_KEYS, "_sd_copies"), _KEYS, "left")
+    copied = materialize(classes.filter("_sd_copies > 1").select(*_KEYS, "_sd_copies"))
+    rows = seen.select("_sd_key", *_KEYS, "_sd_n", "_sd_sha").join(_small(copied, 64), _KEYS, "left")
     return rows, materialize(spans)
 
 
@@ -331,7 +385,7 @@ def repeated_digest(docs: DataFrame, key: str = "doc_id", text: str = "text", le
     texts = _narrow(docs.select(*_key(F.col(text)), F.col(text).alias("_sd_text")), spans, _KEYS, "inner", "_sd_spans", 32).select(*_KEYS, "_sd_spans", "_sd_text")
     parts = materialize(texts.mapInArrow(run, "_sd_1 long, _sd_2 long, cut long, runs long, kept string").groupBy(*_KEYS).agg(F.first("cut").alias("cut"), F.first("runs").alias("runs"), F.first("kept").alias("kept")))
     all_of = F.col("_sd_copies").isNotNull() & (F.col("_sd_n") >= length)
-    joined = rows.join(parts, _KEYS, "left")
+    joined = rows.join(_small(parts, 192), _KEYS, "left")
     return joined.select(
         F.col("_sd_key").alias(key),
         F.col("_sd_n").alias("n_bytes"),
