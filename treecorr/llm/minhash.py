@@ -2,8 +2,9 @@
 
 Signatures: every shingle is a Poisson process whose rate is its weight; its arrivals fall on registers at random and a
 register keeps the shingle that arrives first.  A text stops once no later arrival can change a register.  Two texts
-agree on a register with the probability Jaccard similarity of their weighted shingles; with equal weights (the default)
-that is the Jaccard similarity of the shingle sets.
+agree on a register with the probability Jaccard similarity of their shingles weighted by how often they occur.  The
+verdict is on the shingle sets, where weights part texts that differ only in repeats; so a text that repeats a shingle is
+signed by presence as well, and meets others by either signature (a text without repeats has one for both).
 
 Groups: texts with the same words form one class, represented once.  Classes that agree on a band meet in a group; its
 hub is the member that resembles most others (by the sizes of its groups), and the others are verified against it by
@@ -14,7 +15,8 @@ links are capped.  Components are joined by label propagation over stored tables
 
 Edge cases: null and empty texts have no words and form one class of their own; texts under five words are one shingle;
 ties go to the least key; a row without a key still gets its class's id (null if no member has a key); repeated rows are
-copies; an empty table gives an empty table; further columns are ignored.
+copies; an empty table gives an empty table; further columns are ignored; a key that is itself named ``class_id`` leaves that
+name to the key and the class is ``class_id_``; texts of any length are signed whole, in slices of bounded size.
 """
 
 from __future__ import annotations
@@ -31,6 +33,8 @@ from treecorr.llm.common import materialize
 from treecorr.llm.rolling import mix, prefix_sums, span_hash
 
 SHINGLE, THRESHOLD = 5, 0.8
+#: Copies from which a text's class is sent to its rows instead of the rows to the class.
+HOT = 1024
 #: 32 bands of 6 registers: a pair at similarity 0.8 shares a band with probability 0.99994.
 BANDS, ROWS = 32, 6
 #: Members of a block of an undecided group, and how far below the threshold the register estimate of a pair may lie to
@@ -143,16 +147,22 @@ def _sign(bands: int, rows: int, weighted: bool):
         for b in batches:
             for lo, hi, texts in _parts(b.column(2)):
                 h, of, x, y = shingle_hashes(texts)
-                weights = None
-                if weighted:
-                    pair, times = np.unique(np.stack((of.astype(np.uint64), h), 1), axis=0, return_counts=True)
-                    of, h, weights = pair[:, 0].astype(np.int64), pair[:, 1].copy(), times.astype(float)
-                registers = signatures(h, of, len(texts), bands * rows, weights)
-                keys = band_hashes(registers, bands, rows).view(np.int64)
-                short = (mix(registers) >> np.uint64(48)).astype("<u2")
+                order = np.lexsort((h, of))
+                h, of = h[order], of[order]
+                first = np.flatnonzero(np.concatenate(([True], (h[1:] != h[:-1]) | (of[1:] != of[:-1])))) if len(h) else np.empty(0, np.int64)
+                times, h, of = np.diff(np.append(first, len(h))).astype(float), h[first], of[first]
+                registers = signatures(h, of, len(texts), bands * rows)
                 filled = np.bincount(of, minlength=len(texts)) > 0
-                offsets = np.concatenate(([0], np.cumsum(np.where(filled, bands, 0))))
-                lists = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(keys[filled].ravel()))
+                keys = [k[None] for k in band_hashes(registers, bands, rows).view(np.int64)]
+                short = (mix(registers) >> np.uint64(48)).astype("<u2")
+                again = np.unique(of[times > 1]) if weighted else ()
+                if len(again):  # texts that repeat a shingle, numbered anew
+                    own = np.isin(of, again)
+                    heavy = band_hashes(signatures(h[own], np.searchsorted(again, of[own]), len(again), bands * rows, times[own]), bands, rows).view(np.int64)
+                    for n, k in zip(again.tolist(), heavy, strict=True):
+                        keys[n] = np.stack((keys[n][0], k))
+                offsets = np.concatenate(([0], np.cumsum(np.where(filled, [k.size for k in keys], 0))))
+                lists = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate([np.empty(0, np.int64), *[k.ravel() for k, f in zip(keys, filled, strict=True) if f]])))
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), b.column(1).slice(lo, hi - lo), _node(x, y), lists, pa.array([r.tobytes() for r in short], pa.binary())], names=["key", "place", "node", "bands", "registers"])
 
     return run
@@ -184,44 +194,56 @@ def place_of(text: str) -> Column:
     return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = False, broadcast_bytes: int = BROADCAST_BYTES, with_place: bool = False) -> DataFrame:
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, bands: int = BANDS, rows: int = ROWS, weighted: bool = True, broadcast_bytes: int = BROADCAST_BYTES, with_place: bool = False, slack: float | None = SLACK) -> DataFrame:
     """key and class_id (the least key of the class) for every row; ``with_place`` adds place (hash of the text) and root
     (the class, also where keys are null or shared).
 
-    With ``weighted`` the signatures weigh shingles by their counts, which finds candidates by probability Jaccard; the
-    verification stays that of the shingle sets.
+    ``weighted=False`` leaves out the signatures by counts.  ``slack=None`` verifies every pair of an undecided group that
+    shares a band, whatever its registers show, so that nothing is missed but what the bands miss.
     """
     kind = docs.schema[key].dataType.simpleString()
+    name = "class_id" if key != "class_id" else "class_id_"
     place = place_of(text)
     base = docs.select(F.col(key).alias("key"), place.alias("place"), F.col(text).alias("text"))
     signed = materialize(base.mapInArrow(_sign(bands, rows, weighted), f"key {kind}, place long, node binary, bands array<long>, registers binary"))
-    nodes = materialize(signed.groupBy("node").agg(F.min(F.struct("key", "place")).alias("own"), F.min("key").alias("least"), F.first("bands").alias("bands"), F.first("registers").alias("registers")))
-    links = _links(base, nodes, threshold, broadcast_bytes)
+    nodes = materialize(signed.groupBy("node").agg(F.min(F.struct("key", "place")).alias("own"), F.min("key").alias("least"), F.count(F.lit(1)).alias("copies"), F.first("bands").alias("bands"), F.first("registers").alias("registers")))
+    links = _links(base, nodes, threshold, broadcast_bytes, bands, slack)
     if links is None:
-        classes = nodes.select("node", F.col("least").alias("class_id"), F.col("node").alias("root"))
+        classes = nodes.select("node", "copies", F.col("least").alias("class_id"), F.col("node").alias("root"))
     else:
         roots = components(links)
         led = nodes.select("node", "least").join(roots, "node")
         named = led.groupBy("root").agg(F.min("least").alias("class_id"))
         linked = led.join(named, "root").select("node", "root", F.col("class_id").alias("of_component"))
-        classes = nodes.select("node", "least").join(linked, "node", "left").select("node", F.coalesce("of_component", "least").alias("class_id"), F.coalesce("root", "node").alias("root"))
-    return signed.select("key", "place", "node").join(classes, "node").select(F.col("key").alias(key), "class_id", *(["place", "root"] if with_place else []))
+        classes = nodes.select("node", "copies", "least").join(linked, "node", "left").select("node", "copies", F.coalesce("of_component", "least").alias("class_id"), F.coalesce("root", "node").alias("root"))
+    told = signed.select("key", "place", "node")
+    hot = nodes.filter(F.col("copies") >= HOT).select("node")
+    if hot.count() * 128 <= broadcast_bytes:  # a text that a third of all rows hold would bring them to one task
+        few = F.broadcast(classes.filter(F.col("copies") >= HOT))
+        out = told.join(few, "node").unionByName(told.join(F.broadcast(hot), "node", "left_anti").join(classes.filter(F.col("copies") < HOT), "node"))
+    else:
+        out = told.join(classes, "node")
+    return out.select(F.col("key").alias(key), F.col("class_id").alias(name), *(["place", "root"] if with_place else []))
 
 
 def _verify(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """Exact set similarity ``s`` of pairs (a, b)."""
-    x, y = sets.select(F.col("node").alias("a"), F.col("shingles").alias("x")), sets.select(F.col("node").alias("b"), F.col("shingles").alias("y"))
-    both = pairs.join(x, "a").join(y, "b").withColumn("i", F.size(F.array_intersect("x", "y")))
-    return materialize(both.select("a", "b", (F.col("i") / (F.size("x") + F.size("y") - F.col("i"))).alias("s")))
+    """Exact set similarity ``s`` of pairs (hub, node).
+
+    The hub's set comes last: its join is by sort and merge over rows that already hold the other set, so a hub that many
+    members have is a large partition there, which adaptive execution splits.
+    """
+    x, y = sets.select(F.col("node").alias("hub"), F.col("shingles").alias("x")), sets.select("node", F.col("shingles").alias("y"))
+    both = pairs.join(y, "node").join(x.hint("merge"), "hub").withColumn("i", F.size(F.array_intersect("x", "y")))
+    return materialize(both.select("hub", "node", (F.col("i") / (F.size("x") + F.size("y") - F.col("i"))).alias("s")))
 
 
 def _rooted(members: DataFrame, roots: DataFrame) -> DataFrame:
     return members.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
 
 
-def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes: int) -> DataFrame | None:
+def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes: int, bands: int, slack: float | None) -> DataFrame | None:
     """Verified edges (a, b) that connect all classes at ``threshold`` or more; None if no two classes share a band."""
-    spread = nodes.select("node", F.explode("bands").alias("grp"))
+    spread = nodes.select("node", F.explode(F.when(F.size("bands") > bands, F.array_distinct("bands")).otherwise(F.col("bands"))).alias("grp"))
     sizes = spread.groupBy("grp").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
     groups = materialize(spread.join(sizes, "grp"))
     weights = groups.groupBy("node").agg(F.sum("n").alias("weight"))  # a text that many resemble comes first as a hub
@@ -237,12 +259,11 @@ def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes:
     groups = groups.select("grp", "node").join(involved.select("node", "weight"), "node")
     hubs = groups.groupBy("grp").agg(F.max_by("node", F.struct("weight", "node")).alias("hub"))
     met = materialize(groups.join(hubs, "grp").select("grp", "node", "hub").filter("node <> hub"))
-    ordered = (F.least("hub", "node").alias("a"), F.greatest("hub", "node").alias("b"))
-    checked = _verify(met.select(*ordered).distinct(), sets)
-    edges = checked.filter(F.col("s") >= threshold).select("a", "b")
+    checked = _verify(met.select("hub", "node").distinct(), sets)
+    edges = checked.filter(F.col("s") >= threshold).select(F.col("hub").alias("a"), F.col("node").alias("b"))
     roots = components(edges)
     # undecided: members of groups with several components that the triangle inequality of the distance doesn't part
-    at = _rooted(met.withColumns(dict(zip(("a", "b"), ordered, strict=True))).join(checked, ["a", "b"]), roots)
+    at = _rooted(met.join(checked, ["hub", "node"]), roots)
     hub_roots = roots.select(F.col("node").alias("hub"), F.col("root").alias("hub_root"))
     at = materialize(at.join(hub_roots, "hub", "left").select("grp", "node", "root", "s", (F.col("root") != F.coalesce("hub_root", "hub")).alias("outside")))
     near = at.filter("outside").groupBy("grp").agg(F.max("s").alias("nearest"))
@@ -253,37 +274,44 @@ def _links(base: DataFrame, nodes: DataFrame, threshold: float, broadcast_bytes:
     own = F.struct(F.least("part", "to").alias("p"), F.greatest("part", "to").alias("q"))
     met = member.withColumn("to", F.explode(F.sequence(F.lit(0), F.col("parts").cast("int") - 1))).withColumn("pair", own)
     full = met.select("grp", "pair.p", "pair.q", "part", "node", "root").join(involved.select("node", "bands", "registers"), "node").join(sets, "node")
-    more = materialize(full.groupBy("grp", "p", "q").applyInArrow(_link_blocks(threshold), "a binary, b binary"))
+    more = materialize(full.groupBy("grp", "p", "q").applyInArrow(_link_blocks(threshold, bands, slack), "a binary, b binary"))
     return edges.unionByName(more)
 
 
-def _link_blocks(threshold: float):
+def _link_blocks(threshold: float, bands: int, slack: float | None):
     """Links between members of different components of one group, one for each two components that are found to touch.
 
-    The registers shortlist pairs, the exact shingle sets decide; a pair is looked at in the first of its common bands
-    only, and not once its components are linked.
+    The registers shortlist pairs (all of them without ``slack``), the exact shingle sets decide; a pair is looked at in the
+    least of its common bands only, and not once its components are linked.
     """
 
+    def both(lists: pa.ListArray) -> np.ndarray:
+        """Bands by presence and by counts of each text, the former twice where they are the same."""
+        cuts, values = lists.offsets.to_numpy(), lists.values.to_numpy()
+        at = cuts[:-1, None] + np.arange(bands)[None, :]
+        return np.stack((values[at], values[at + np.where(np.diff(cuts) > bands, bands, 0)[:, None]]), 1)
+
     def read(t: pa.Table) -> tuple:
-        bands, shingles = t["bands"].combine_chunks(), t["shingles"].combine_chunks()
+        shingles = t["shingles"].combine_chunks()
         cuts = shingles.offsets.to_numpy()
         values = shingles.values.to_numpy()
         registers = np.stack([np.frombuffer(r.as_py(), "<u2") for r in t["registers"]])
-        return t["node"].to_pylist(), t["root"].to_pylist(), bands.flatten().to_numpy().reshape(t.num_rows, -1), registers, [values[lo:hi] for lo, hi in zip(cuts, cuts[1:], strict=False)]
+        return t["node"].to_pylist(), t["root"].to_pylist(), both(t["bands"].combine_chunks()), registers, [values[lo:hi] for lo, hi in zip(cuts, cuts[1:], strict=False)]
 
     def pairs(x: tuple, y: tuple, own: bool, group: int) -> tuple[np.ndarray, np.ndarray]:
         m = x[3].shape[1]
         agree = np.zeros((len(x[0]), len(y[0])), np.int16)
         for r in range(m):
             agree += x[3][:, r, None] == y[3][None, :, r]
-        i, j = np.nonzero(agree >= (threshold - SLACK) * m)
+        i, j = np.nonzero(agree >= (-1 if slack is None else (threshold - slack) * m))
         if own:
             i, j = i[i < j], j[i < j]
         here = np.zeros(len(i), bool)
         for at in range(0, len(i), SLICE):  # the bands of many pairs at once would take most of a worker's memory
             p, q = i[at : at + SLICE], j[at : at + SLICE]
-            first = (x[2][p] == y[2][q]).argmax(axis=1)
-            here[at : at + SLICE] = x[2][p, first] == group
+            mine = x[2][p][:, [0, 1, 0, 1]].reshape(len(p), -1)
+            common = mine == y[2][q][:, [0, 1, 1, 0]].reshape(len(p), -1)
+            here[at : at + SLICE] = np.where(common, mine, np.iinfo(np.int64).max).min(axis=1) == group
         i, j = i[here], j[here]
         order = np.argsort(-agree[i, j], kind="stable")
         return i[order], j[order]
