@@ -19,7 +19,7 @@ import bisect
 import codecs
 import hashlib
 import re
-import struct
+from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -124,7 +124,7 @@ class Transducer:
         # all live positions have one boundary in common: go back from the furthest one until a single position is left
         size_of, kept, done = self.table.size_of, {n: found}, n
         if len(live) > 1:
-            ahead = sorted(live)
+            ahead = live[::-1]  # open positions are kept from the last one on
             while len(ahead) > 1:
                 at = ahead.pop()
                 kept[at] = token = last[at] if at < n else found
@@ -250,8 +250,7 @@ class Codec:
         self.by_stretch = SpacedEncoder(self._encode) if pattern == _tokenizer_assets.PATTERN else None
 
     def _piece(self, piece: str) -> bytes:
-        ids = self.machine.encode(piece.encode())
-        return struct.pack(f"<{len(ids)}I", *ids)
+        return array("I", self.machine.encode(piece.encode())).tobytes()
 
     def _encode(self, stretch: str) -> bytes:
         return b"".join(map(self.by_piece.__getitem__, self.pieces.findall(stretch)))
