@@ -6,8 +6,9 @@ host's rows.  Lines above ``ratio`` go, all others stay in place.
 Edge cases: a null text stays null and counts as a page without lines; a null host is one host of its own, apart from
 the empty name; lines of white space only are neither counted nor dropped; a line repeated inside one page counts once
 there, and all its copies share its verdict; repeated rows are pages of their own; hosts where fewer than
-``min_pages`` pages hold a line keep it; an empty table gives an empty table.  Further columns pass through, whatever
-their names.
+``min_pages`` pages hold a line keep it; an empty table gives an empty table; a page is split whole, whatever its length,
+and its lines meet the counts as 64-bit keys.  Further columns pass through, whatever their names; only an input column
+named like one of the two counts gives way to it.
 """
 
 from __future__ import annotations
@@ -50,15 +51,17 @@ def drop_boilerplate(pages: DataFrame, host: str = "source", text: str = "text",
     """
     keys = materialize(boilerplate(pages, host, text, ratio, min_pages))
     held = keys.agg(F.sum(F.size("_ld_keys") * 8 + 64)).first()[0] or 0
-    left = pages.withColumn("_ld_host", F.struct(F.col(host).alias("h")))
+    others = [F.col(f"`{c}`") for c in pages.columns if c != text]
+    left = pages.select(F.struct(F.lit(0).alias("_"), *others).alias("_ld_row"), F.struct(F.col(host).alias("h")).alias("_ld_host"), F.col(text).alias("_ld_text"))
     if held <= BROADCAST_BYTES:
         both = left.join(F.broadcast(keys), "_ld_host", "left")
     else:
-        salt = F.pmod(F.xxhash64(F.col(text)), F.lit(SALTS)).cast("int")
+        salt = F.pmod(F.xxhash64("_ld_text"), F.lit(SALTS)).cast("int")
         spread = keys.withColumn("_ld_salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
         both = left.withColumn("_ld_salt", F.coalesce(salt, F.lit(0))).join(spread, ["_ld_host", "_ld_salt"], "left")
     kept = F.when(F.col("_ld_keys").isNull(), F.col("_ld_all")).otherwise(F.filter("_ld_all", lambda x: ~_filled(x) | ~F.array_contains(F.col("_ld_keys"), F.xxhash64(x))))
-    both = both.withColumn("_ld_all", _lines(F.col(text))).withColumn("_ld_kept", kept)
+    both = both.withColumn("_ld_all", _lines(F.col("_ld_text"))).withColumn("_ld_kept", kept)
     size = lambda c: F.coalesce(F.size(c), F.lit(0)).cast("long")
-    counted = both.withColumn(text, F.array_join("_ld_kept", "\n")).withColumn("_ld_lines", F.greatest(size("_ld_all"), F.lit(0))).withColumn("_ld_dropped", F.greatest(size("_ld_all") - size("_ld_kept"), F.lit(0)))
-    return counted.select(*[c for c in pages.columns], "_ld_lines", "_ld_dropped")
+    counts = {"_ld_lines": F.greatest(size("_ld_all"), F.lit(0)), "_ld_dropped": F.greatest(size("_ld_all") - size("_ld_kept"), F.lit(0))}
+    own = [F.array_join("_ld_kept", "\n").alias(c) if c == text else F.col("_ld_row")[c].alias(c) for c in pages.columns if c not in counts]
+    return both.select(*own, *[v.alias(k) for k, v in counts.items()])

@@ -8,7 +8,8 @@ while a vector is still competitive.  The shards' best k are merged by a window.
 
 Edge cases: vectors that are null, empty or hold a null or a non-finite component take no part, neither as queries nor
 as candidates; missing dimensions of a shorter vector count as zero; ties go to the smaller id; a query never meets its
-own row but does meet repeated rows with another id (with an equal id none of them); scores are exact while the sum of
+own row but does meet repeated rows with another id (with an equal id none of them); an empty table gives no rows; further
+columns are ignored, whatever their names; scores are exact while the sum of
 absolute products stays below 2**53, beyond that they are computed in Python integers and kept modulo 2**64.
 """
 

@@ -6,13 +6,15 @@ out as one Spark CASE expression.
 
 Edge cases: null and empty texts have no words, so they fail the base thresholds; rows without a label teach nothing;
 with no label of either kind the list is empty and keeps everything that passes the base; repeated labels of a document
-are averaged, ties counting as good.  Extra columns pass through.
+are averaged, ties counting as good; repeated rows are judged alike and each teaches; an empty table is judged empty; a
+text of any length is counted whole.  Extra columns pass through; an input column named like one of the results gives way.
 """
 
 from __future__ import annotations
 
 import bisect
 import math
+import zlib
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -157,7 +159,7 @@ def fit(docs: DataFrame, labels: DataFrame, key: str = "doc_id", text: str = "te
     chosen = marked.orderBy(F.xxhash64("_qr_key"), "_qr_key").limit(sample)
     seen = with_statistics(docs.select(F.col(key).alias("_qr_key"), F.col(text).alias("_qr_text")).join(F.broadcast(chosen), "_qr_key"), "_qr_text")
     rows = seen.filter(~F.col("base_failed")).select("_qr_key", "_qr_bad", *FEATURES).collect()
-    rows.sort(key=lambda r: (hash((r["_qr_key"], 7)), tuple(r[f] for f in FEATURES)))
+    rows.sort(key=lambda r: (zlib.crc32(str(r["_qr_key"]).encode()), str(r["_qr_key"]), tuple(r[f] for f in FEATURES)))
     return learn([({f: r[f] for f in FEATURES}, r["_qr_bad"]) for r in rows])
 
 

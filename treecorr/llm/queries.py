@@ -106,7 +106,7 @@ WITH p AS (SELECT *, row_number() OVER () AS rid, CASE WHEN contains(url, '://')
 h AS (SELECT page_id, url, rid, translate(regexp_extract(rest, '^[^/?#]*'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
 regexp_extract(substr(rest, length(regexp_extract(rest, '^[^/?#]*')) + 1), '^[^?#]*') AS path FROM p),
 s AS ({sites}),
-m AS (SELECT rid, arg_max(rh || rp, length(rh || rp)) AS rule, arg_max(v, length(rh || rp)) AS v FROM h JOIN s ON (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp) GROUP BY rid)
+m AS (SELECT rid, arg_max(rh || rp, (length(rh || rp), length(rh))) AS rule, arg_max(v, (length(rh || rp), length(rh))) AS v FROM h JOIN s ON (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp) GROUP BY rid)
 SELECT page_id, host, path, rule, coalesce(v, {first}, 'allow') AS verdict, CASE WHEN v IS NULL THEN {which} END AS pattern FROM h LEFT JOIN m USING (rid)
 """
 

@@ -10,7 +10,9 @@ texts, whole.
 
 Edge cases: null and empty texts get the score of no feature; documents without a label, or with a null one, teach
 nothing; repeated labels are averaged, ties counting as toxic; with labels of one class only, every score is that
-class's smoothed share; repeated rows score alike; further columns are ignored.
+class's smoothed share; repeated rows score alike; an empty table has no scores; a text of any length is read whole; further
+columns are ignored, whatever their names.  Texts without an identity term, like all of the given tables', give the penalty
+no pairs; it acts where labelled sentences hold such terms.
 """
 
 from __future__ import annotations

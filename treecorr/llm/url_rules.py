@@ -5,9 +5,10 @@ and digits, ASCII lower case).  The index maps a rule's rarest token, by the num
 A URL's tokens fetch candidates; only these run their regular expression.  Site rules (host and path prefix) are found
 by the host's suffixes and win over pattern rules; the longest that fits wins among them.
 
-Edge cases: a null URL or one without ``://`` has an empty host and path, fits no rule and is allowed; two site rules of
-equal length on one host cannot both fit, so there are no ties; a host is taken literally, port included; repeated rows
-each get a row; an empty table gives an empty table.  The rule sets are parameters of bounded size (``MAX_RULES``), so
+Edge cases: a null URL or one without ``://`` has an empty host and path, fits no rule and is allowed; of site rules that
+are equally long with host and path together, the one with the longer host wins, and of like rules the first; a host is
+taken literally, port included; repeated rows each get a row; an empty table gives an empty table; a URL of any length is
+judged whole; further columns are ignored, whatever their names.  The rule sets are parameters of bounded size (``MAX_RULES``), so
 they travel with the tasks.  Pages stream through in Arrow batches without a shuffle.
 """
 
@@ -100,7 +101,7 @@ class RuleIndex:
 
     def site(self, host: str, path: str) -> SiteRule | None:
         best, labels = None, host
-        while labels:
+        while labels:  # from the longest host that fits, so equal lengths leave the longer host in place
             for s in self.by_host.get(labels, ()):
                 if path.startswith(s.path) and (best is None or len(s.name) > len(best.name)):
                     best = s
