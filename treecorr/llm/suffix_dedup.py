@@ -35,8 +35,8 @@ from treecorr.llm.rolling import gram_hash, prefix_sums, sliding_min, span_hash
 
 LENGTH, GRAM = 400, 240
 BLOCK, SHARD_BYTES, RANGE_BYTES = 1 << 20, 1 << 20, 8 << 20
-#: Most leading bits by which one level of the merge deals out its runs.
-RADIX = 7
+#: Most leading bits by which one level of the merge deals out its runs: runs of 8 KB from a full shard, two levels up to a TB.
+RADIX = 10
 BROADCAST_BYTES = 32 << 20
 _KEYS = ["_sd_1", "_sd_2"]
 
