@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from treecorr.functions import dewey as D
 from treecorr.functions.patterns import Pattern
+from treecorr.functions.store import co_partitioned
 from treecorr.operators import correlation, joins, leafindex
 from treecorr.plans import builder
 from treecorr.plans.registry import _root_pairs
@@ -97,7 +98,7 @@ def test_pruning_both_ways_agree(spark, monkeypatch):
     index = leafindex.leaf_index(trees.leaves(spark, SF, "doc_flat"))
     show = lambda df: sorted((r["entity"], r["path"], tuple(sorted(r["terms"]))) for r in df.collect())
     small = show(leafindex.prune(index, 0.02))
-    monkeypatch.setattr(leafindex, "BROADCAST_TERMS", 0)
+    monkeypatch.setattr(leafindex, "BROADCAST_BYTES", 0)
     assert show(leafindex.prune(index, 0.02)) == small
 
 
@@ -108,6 +109,74 @@ def test_factorised_counts_equal_instances(spark):
     assert joins.pair_counts_factorised(index, ps).exceptAll(want).count() == 0 == want.exceptAll(joins.pair_counts_factorised(index, ps)).count()
 
 
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_instance_joins_move_no_leaf(spark):
+    """The build's index is dealt out by entity, so neither pairs nor triples shuffle a leaf to meet another."""
+    leaves = trees.leaves(spark, SF, "conv")
+    _, index = builder.prepare(leaves, 0.05)
+    assert dict(index.dtypes)["terms"] == "array<bigint>" and index.count() == leaves.count()
+    sizes = builder.candidate_patterns(leaves, trees.REPEATED["conv"], 3)
+    before = {k: spark.conf.get(k) for k in ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.enabled")}
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", -1)
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        with co_partitioned(spark):
+            plans = [plan_of(joins.instances(index, sizes[n])) for n in (2, 3)] + [plan_of(joins.pair_counts_factorised(index, sizes[2]))]
+        loose = plan_of(joins.instances(leafindex.leaf_index(leaves), sizes[2]))
+    finally:
+        for k, v in before.items():
+            spark.conf.set(k, v)
+    moved = [p.replace("BroadcastExchange", "").count("Exchange") for p in plans]
+    assert moved[:2] == [0, 0] and moved[2] <= 2 and loose.replace("BroadcastExchange", "").count("Exchange") >= 2  # the pairs' sums only
+    assert spark.conf.get("spark.sql.requireAllClusterKeysForCoPartition") == "true"
+
+
+def test_bounded_pairs_equal_all_pairs(spark, monkeypatch):
+    for name, eps in (("conv", 0.03), ("part", 0.0)):
+        leaves = trees.leaves(spark, SF, name)
+        show = lambda d: sorted((r["pattern"], round(r["score"], 9)) for r in d.collect())
+        options = {"max_size": 2, "eps": eps, "k": 5, "repeated": trees.REPEATED.get(name, set())}
+        whole = show(builder.build_affinity(spark, leaves, **options))
+        monkeypatch.setattr(builder, "PAIR_ROWS", 0)
+        assert show(builder.build_affinity(spark, leaves, **options)) == whole
+        monkeypatch.undo()
+
+
+def test_named_patterns_score_as_in_the_whole_table(spark):
+    leaves = trees.leaves(spark, SF, "conv")
+    options = {"eps": 0.05, "k": 10}
+    whole = {r["pattern"]: r["score"] for r in builder.build_affinity(spark, leaves, 2, repeated=trees.REPEATED["conv"], **options).collect()}
+    some = set(sorted(whole)[::2])
+    assert {r["pattern"]: pytest.approx(r["score"]) for r in builder.affinity_of(leaves, some, **options).collect()} == {k: whole[k] for k in some}
+
+
+def test_extension_joins_only_patterns_of_new_paths(spark, monkeypatch):
+    leaves, asked = trees.leaves(spark, SF, "part"), []
+    old = builder.build_affinity(spark, leaves.filter("path <> 'db/part/size'"), 3, 0.01, repeated=set())
+    plain = builder.score_patterns
+    monkeypatch.setattr(builder, "score_patterns", lambda index, patterns, *a: (asked.extend(patterns), plain(index, patterns, *a))[1])
+    new = builder.extend_affinity(spark, old, leaves, {"db/part/size"}, max_size=3, eps=0.01, repeated=set())
+    assert len(asked) == 3 + 3 and all("db/part/size" in p.paths for p in asked)
+    assert {r["pattern"] for r in new.collect()} == {r["pattern"] for r in builder.build_affinity(spark, leaves, 3, 0.01, repeated=set()).collect()}
+
+
+def test_split_root_triple_has_the_correlation_of_its_pair(spark):
+    """Leaves that meet at the database root only are independent, so a triple split there keeps what its inner pair has."""
+    rows = [(e, [0, e, n], f"db/x/{f}", v) for e, vs in enumerate([("a", "p"), ("a", "p"), ("b", "q"), ("c", "q")], 1) for n, (f, v) in enumerate(zip("fg", vs, strict=True), 1)]
+    rows += [(e + 10, [0, e + 10, 1], "db/y/h", v) for e, v in enumerate(("u", "v", "v"))]
+    leaves = spark.createDataFrame(rows, "entity long, dewey array<long>, path string, value string")
+    index = leafindex.leaf_index(leaves)
+    pair = correlation.total_correlation(joins.subset_counts(joins.instances(index, [Pattern(("db/x/f", "db/x/g"), (1,))]), 2), 2)
+    triple = correlation.total_correlation(joins.subset_counts(joins.instances(index.withColumn("entity", F.lit(0)), [Pattern(("db/x/f", "db/x/g", "db/y/h"), (1, 0))]), 3), 3)
+    of_pair = {(r["w1"], r["w2"]): r["tpc"] for r in pair.collect()}
+    assert triple.count() == 2 * len(of_pair) and all(r["tpc"] == pytest.approx(of_pair[r["w1"], r["w2"]]) for r in triple.collect())
+    same = correlation.total_correlation(correlation.root_pairs(index).filter("path_1 = path_2 AND path_1 = 'db/y/h'"), 2).collect()
+    assert same and any(r["tpc"] > 0 for r in same)  # a leaf is never beside itself, so one path is only nearly independent
+
+
 def test_invariants_of_term_scores(spark):
     leaves = trees.leaves(spark, SF, "part")
     index = leafindex.leaf_index(leaves)

@@ -61,13 +61,39 @@ def test_root_pruning_loses_the_title(asked):
 
 def test_type_inference_drops_the_rarer_type(asked):
     _, q, hits = asked
-    assert {r["node"][1] for r in baselines.type_inferred(hits, q).collect()} <= {1, 2, 3} and baselines.type_inferred(hits, q).count() > 0
+    leaves = asked[0]
+    found = baselines.type_inferred(hits, q, baselines.type_nodes(trees.nodes(leaves)))
+    assert {r["node"][1] for r in found.collect()} <= {1, 2, 3} and found.count() > 0
+
+
+def test_type_prefix_ends_at_a_label(spark):
+    """A type is not inferred to hold paths whose label merely starts like its own."""
+    leaves = spark.createDataFrame([(1, [0, 1, 1], "db/a/x", "red bolt"), (2, [0, 2, 1], "db/ab/x", "red bolt"), (3, [0, 3, 1], "db/a/x", "red bolt")], LEAF)
+    q = search.parse(spark, {"q": "red bolt"})
+    hits = search.lookup(search.matches(leaves), q)
+    assert {r["node"][1] for r in baselines.type_inferred(hits, q, baselines.type_nodes(trees.nodes(leaves))).collect()} == {1, 3}
+
+
+def test_target_type_of_many_words_does_not_overflow(spark):
+    words = [f"w{i}" for i in range(300)]
+    leaves = spark.createDataFrame([(e, [0, e, 1], "db/a/x", " ".join(words)) for e in range(1, 40)], LEAF)
+    q = search.parse(spark, {"q": " ".join(words)})
+    best = baselines.target_types(search.lookup(search.matches(leaves), q), q).first()
+    assert best["type"] == "db/a" and 0 < best["confidence"] < 1e4
 
 
 def test_interconnection_and_homogeneity(asked):
     _, q, hits = asked
     answers = search.candidates(hits, q)
-    assert baselines.interconnected(answers, hits).count() > 0
+    norms = baselines.leaf_norms(search.matches(asked[0]))
+    alone = {r["answer_key"]: r["score"] for r in baselines.interconnected(answers, hits, q, norms).collect()}
+    assert alone
+    more = search.parse(answers.sparkSession, {"hsm": "High School, musical high", "other": "noon again", "third": "src1"})
+    found = search.lookup(search.matches(asked[0]), more)
+    batch = baselines.interconnected(search.candidates(found, more), found, more, norms)
+    assert {r["answer_key"]: pytest.approx(r["score"]) for r in batch.filter("query_id = 'hsm'").collect()} == alone
+    assert baselines.interconnected_shape(["db/a/b/x", "db/a/b/y"], [1]) is False and baselines.interconnected_shape(["db/a/b/x", "db/a/b/y"], [2])
+    assert not baselines.homogeneous_shape(["db/a/b/x", "db/a/b/y"], [1]) and baselines.homogeneous_shape(["db/a/b/x", "db/a/c/y"], [1])
     assert {r["answer_key"] for r in baselines.compact_valuable(answers, hits, q).collect()} <= {r["answer_key"] for r in answers.collect()}
 
 
@@ -78,8 +104,9 @@ def test_rankings_agree_at_the_ends(spark, asked):
     scored = search.content_scores(named, hits, search.type_sizes(leaves))
     order = lambda d: [r["answer_key"] for r in d.orderBy("rank").collect()]
     assert order(search.rank_blended(scored, table, 1.0)) == order(search.rank_structural(named, table))
-    kept = search.rank_structural(named, table).select("answer_key")
-    assert order(search.rank_blended(scored, table, 0.0)) == order(search.rank_content(scored.join(kept, "answer_key", "left_semi")))
+    assert order(search.rank_blended(scored, table, 0.0)) == order(search.rank_content(scored))
+    assert "Python" not in search.rank_structural(named, table)._jdf.queryExecution().executedPlan().toString()
+    assert {r["answer_key"] for r in search.rank_blended(scored, table, 0.8, "max").collect()} == {r["answer_key"] for r in search.rank_structural(named, table).collect()}
     tiers = [r["size"] for r in search.rank_structural(named, table, "tiers").orderBy("rank").collect()]
     assert tiers == sorted(tiers, key=lambda s: s == 1)
 
@@ -111,9 +138,42 @@ def test_measures(spark):
     assert metrics.same_ranking(run, run).first()["same"] and metrics.kendall_tau(run, run).first()["tau"] == 1.0
 
 
-def test_node_rank_sums_flow(spark):
-    ranks = baselines.node_rank(trees.nodes(library(spark)), 5).collect()
-    assert all(r["score"] > 0 for r in ranks) and len({tuple(r["node"]) for r in ranks}) == len(ranks)
+def test_node_rank_equals_plain_iteration(spark):
+    codes = [(tuple(r["dewey"]), tuple(r["parent"])) for r in trees.nodes(library(spark)).collect()]
+    kids = {c: [x for x, p in codes if p == c] for c, _ in codes}
+    e = {c: 1 / len(codes) for c, _ in codes}
+    for _ in range(5):
+        e = {c: 0.15 / len(codes) + (0.425 * e[p] / len(kids[p]) if p in e else 0) + 0.425 * sum(e[x] for x in kids[c]) for c, p in codes}
+    got = {tuple(r["node"]): r["score"] for r in baselines.node_rank(trees.nodes(library(spark)), 5).collect()}
+    assert got.keys() == e.keys() and all(got[c] == pytest.approx(e[c]) for c in e)
+
+
+def test_proximity_is_the_smallest_window(spark):
+    leaves = spark.createDataFrame([(1, [0, 1, 1], "db/a/x", "red one two bolt red"), (2, [0, 2, 1], "db/a/x", "red"), (2, [0, 2, 2], "db/a/y", "some bolt")], LEAF)
+    q = search.parse(spark, {"q": "red bolt"})
+    hits = search.lookup(search.matches(leaves), q)
+    widths = baselines.smallest_windows(baselines.owned_matches(hits, q), baselines.word_places(leaves, q), q).collect()
+    assert {tuple(r["low"]): r["width"] for r in widths} == {(0, 1, 1): 2, (0, 2): 3}
+    ranks = baselines.node_rank(trees.nodes(leaves), 5)
+    near, plain = (baselines.exclusive_lca_ranked(hits, q, ranks, p).collect() for p in (baselines.word_places(leaves, q), None))
+    assert {tuple(a["node"]): a["score"] for a in plain}[0, 1, 1] == pytest.approx(2 * {tuple(a["node"]): a["score"] for a in near}[0, 1, 1])
+
+
+def test_stream_refresh_equals_batch(spark, tmp_path):
+    """A path that first comes in a later file gets its patterns, and only those are joined then."""
+    from treecorr.plans import builder as b
+
+    part = trees.leaves(spark, SF, "part").filter("entity <= 60")
+    for n, rows in enumerate((part.filter("path <> 'db/part/size'"), part.filter("path = 'db/part/size'"))):
+        rows.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        import time
+
+        time.sleep(1.1 if n == 0 else 0)  # files are taken in the order of their times
+    stream = spark.readStream.schema(part.schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    got = streams.refresh_affinity(stream, str(tmp_path / "state"), max_size=2, eps=0.0, repeated=set())
+    want = b.build_affinity(spark, part, 2, 0.0, repeated=set())
+    show = lambda d: sorted((r["pattern"], round(r["score"], 9)) for r in d.collect())
+    assert show(got) == show(want) and (tmp_path / "state" / "affinity-1").exists()
 
 
 def test_html_parser_tolerates_and_keeps_order():

@@ -6,10 +6,13 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: dict[str, str] = {}
+_ONCE: dict[tuple, DataFrame] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -38,12 +41,45 @@ def materialize(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/table-{uuid.uuid4().hex}"
     df.write.option("compression", "zstd").parquet(path)
-    jvm = spark.sparkContext._jvm
-    where = jvm.org.apache.hadoop.fs.Path(path)
-    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
+    _until_exit(spark, path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _until_exit(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(where)
+
+
+def bucketed(df: DataFrame, column: str, buckets: int) -> DataFrame:
+    """Like ``materialize``, as a table bucketed by a column.  ``df`` must already be dealt out by it into that many parts,
+    so that each bucket is one file."""
+    spark, name = df.sparkSession, f"treecorr_{uuid.uuid4().hex}"
+    path = f"{shared_dir(spark)}/{name}"
+    df.write.option("compression", "zstd").option("path", path).bucketBy(buckets, column).sortBy(column).saveAsTable(name)
+    _until_exit(spark, path)
+    return spark.table(name)
+
+
+@contextmanager
+def co_partitioned(spark: SparkSession) -> Iterator[None]:
+    """Within, joins on more columns than both sides are dealt out by keep that dealing.  For actions inside the block only."""
+    key = "spark.sql.requireAllClusterKeysForCoPartition"
+    before = spark.conf.get(key, "true")
+    spark.conf.set(key, "false")
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
+def once(spark: SparkSession, key: tuple, make: Callable[[], DataFrame]) -> DataFrame:
+    """A table that is stored when it is first asked for, and then served to all that ask under the key in this application."""
+    key = (spark.sparkContext.applicationId, *key)
+    if key not in _ONCE:
+        _ONCE[key] = materialize(make())
+    return _ONCE[key]
+
+
 def spread(df: DataFrame) -> DataFrame:
     """Deals the rows out evenly when the input comes in fewer pieces than there are cores, as one small file does."""
     cores = df.sparkSession.sparkContext.defaultParallelism

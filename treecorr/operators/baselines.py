@@ -5,15 +5,13 @@ Node answers are found with keyword masks over ancestors; leaf-set answers are f
 
 from __future__ import annotations
 
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
 from treecorr.functions.store import materialize
-from treecorr.operators.search import _ranked, tag_of
+from treecorr.operators.search import _ranked, by_shape
 
 _MASK = "bit_or(shiftleft(1L, pos))"
 
@@ -64,51 +62,56 @@ def max_match(hits: DataFrame, queries: DataFrame) -> DataFrame:
     return inside.join(bad, ["query_id", "node", "dewey"], "left_anti").select("query_id", "node", "dewey")
 
 
-def _pairs_ok(codes: list, paths: list, star: bool = False) -> bool:
-    """No two different inner nodes with one label on the path between two matches, its ends apart."""
-    n = len(codes)
-    for i in range(n):
-        for j in range(i + 1, n if not star or i == 0 else i + 1):
-            a, b = codes[i], codes[j]
-            meet = 0
-            while meet < min(len(a), len(b)) and a[meet] == b[meet]:
-                meet += 1
-            x, y = paths[i].split("/"), paths[j].split("/")
-            inner = x[max(meet - 1, 0) : len(a) - 1] + y[meet : len(b) - 1]
+def interconnected_shape(paths: list[str], meets: list[int], star: bool = False) -> bool:
+    """No two different inner nodes with one label on the path between two matches, its ends apart; for all pairs of
+    matches, or with ``star`` for the first one and each other."""
+    labels = [p.split("/") for p in paths]
+    for i in range(1 if star else len(paths)):
+        for j in range(i + 1, len(paths)):
+            level = min(meets[i:j])
+            inner = labels[i][level:-1] + labels[j][level + 1 : -1]
             if len(set(inner)) < len(inner):
                 return False
     return True
 
 
-@F.pandas_udf(T.BooleanType())
-def _interconnected(codes: pd.Series, paths: pd.Series) -> pd.Series:
-    return pd.Series([_pairs_ok([list(c) for c in cs], list(ps)) for cs, ps in zip(codes, paths, strict=True)], dtype=bool)
+def homogeneous_shape(paths: list[str], meets: list[int]) -> bool:
+    """No label repeats among the inner nodes of two different branches below the common ancestor."""
+    if not meets:
+        return True
+    below = min(meets) + 1
+    inner = [set(p.split("/")[below:-1]) for p in paths]
+    return all(not inner[i] & inner[j] or min(meets[i:j]) >= below for i in range(len(paths)) for j in range(i + 1, len(paths)))
 
 
-def interconnected(answers: DataFrame, hits: DataFrame, a: float = 1.0, b: float = 1.0, c: float = 0.1) -> DataFrame:
+def leaf_norms(found: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """From an inverted list: (term, ilf) and, stored, (entity, dewey, most, norm) of every leaf.
+
+    ilf is the log of one more than the number of leaves over those that hold the word; ``most`` how often the leaf's
+    commonest word occurs; ``norm`` the length of its vector of (tf / most) * ilf.  None of them depends on what is asked.
+    """
+    n = found.select("entity", "dewey").distinct().agg(F.count(F.lit(1)).alias("leaves"))
+    ilf = materialize(found.groupBy("term").agg(F.count(F.lit(1)).alias("held")).crossJoin(F.broadcast(n)).select("term", F.log1p(F.col("leaves") / F.col("held")).alias("ilf")))
+    sums = found.join(ilf, "term").groupBy("entity", "dewey").agg(F.max("tf").alias("most"), F.sum(F.pow(F.col("tf") * F.col("ilf"), F.lit(2))).alias("x"))
+    return ilf, materialize(sums.select("entity", "dewey", "most", (F.sqrt("x") / F.col("most")).alias("norm")))
+
+
+def interconnected(answers: DataFrame, hits: DataFrame, queries: DataFrame, norms: tuple[DataFrame, DataFrame], a: float = 1.0, b: float = 1.0, c: float = 0.1, star: bool = False) -> DataFrame:
     """Candidate answers whose matches are pairwise interconnected, by similarity over size.
 
-    A word weighs its share of the leaf's most frequent word times the log of the inverse leaf frequency.
+    The similarity is the sum over the answer's leaves of the cosine between the leaf and the query, the size the number of
+    the answer's nodes.  ``norms`` comes from ``leaf_norms`` over the whole tree, so a query scores alike in any batch.
     """
-    kept = answers.filter(_interconnected(F.transform("leaves", lambda x: x["dewey"]), F.transform("leaves", lambda x: x["path"])))
-    lf = hits.groupBy("query_id", "pos").agg(F.count(F.lit(1)).alias("lf"))
-    n = hits.agg(F.countDistinct("dewey").alias("leaves_hit"))
-    each = hits.join(F.broadcast(lf), ["query_id", "pos"]).crossJoin(F.broadcast(n)).select("query_id", "dewey", (F.col("tf") / F.col("len") * F.log(1 + F.col("leaves_hit") / F.col("lf"))).alias("x")).groupBy("query_id", "dewey").agg(F.sum("x").alias("x"))
-    spread = kept.select("query_id", "answer_key", "size", "lca_level", F.size("leaves").alias("m"), F.explode("leaves").alias("leaf")).select("query_id", "answer_key", "size", "lca_level", "leaf.dewey")
-    sim = spread.join(each, ["query_id", "dewey"]).groupBy("query_id", "answer_key", "size").agg(F.sum("x").alias("sim"), F.sum(F.size("dewey") - 1 - F.col("lca_level")).alias("nodes"), F.count_if(F.size("dewey") - 1 == F.col("lca_level")).alias("nested"))
-    return _ranked(sim.withColumn("score", F.pow("sim", F.lit(a)) / F.pow(F.col("nodes") + 1, F.lit(b)) * (1 + c * F.col("nested"))))
-
-
-@F.pandas_udf(T.BooleanType())
-def _homogeneous(codes: pd.Series, paths: pd.Series) -> pd.Series:
-    out = []
-    for cs, ps in zip(codes, paths, strict=True):
-        cs = [list(c) for c in cs]
-        meet = min((next((k for k, (x, y) in enumerate(zip(a, b, strict=False)) if x != y), min(len(a), len(b))) for a in cs for b in cs if a is not b), default=len(cs[0]))
-        branches = [ps[k].split("/")[meet : len(c) - 1] for k, c in enumerate(cs)]
-        ok = all(not set(x) & set(y) or cs[i][: meet + 1] == cs[j][: meet + 1] for i, x in enumerate(branches) for j, y in enumerate(branches) if i < j)
-        out.append(ok)
-    return pd.Series(out, dtype=bool)
+    kept = by_shape(answers, linked=("boolean", lambda paths, meets: interconnected_shape(paths, meets, star))).filter("linked").drop("linked")
+    ilf, leaves = norms
+    words = queries.groupBy("query_id").agg(F.count(F.lit(1)).alias("words"))
+    known = hits.join(F.broadcast(ilf.join(F.broadcast(queries.select("term").distinct()), "term")), "term").join(leaves, ["entity", "dewey"])
+    each = known.groupBy("query_id", "dewey").agg(F.sum(F.col("tf") / F.col("most") * F.col("ilf") / F.col("norm")).alias("x"))
+    nodes = F.size(F.array_distinct(F.flatten(F.transform("leaves", lambda x: F.transform(F.sequence(F.col("lca_level") + 1, F.size(x["dewey"])), lambda n: F.slice(x["dewey"], 1, n))))))
+    spread = kept.withColumn("nodes", nodes).select("query_id", "answer_key", "size", "nodes", "lca_level", F.explode("leaves").alias("leaf")).select("query_id", "answer_key", "size", "nodes", "lca_level", "leaf.dewey")
+    sim = spread.join(each, ["query_id", "dewey"]).groupBy("query_id", "answer_key", "size", "nodes").agg(F.sum("x").alias("x"), F.count_if(F.size("dewey") - 1 == F.col("lca_level")).alias("nested"))
+    sim = sim.join(F.broadcast(words), "query_id").withColumn("sim", F.col("x") / F.sqrt("words"))
+    return _ranked(sim.withColumn("score", F.pow("sim", F.lit(a)) / F.pow("nodes", F.lit(b)) * (1 + c * F.col("nested"))))
 
 
 def compact_valuable(answers: DataFrame, hits: DataFrame, queries: DataFrame) -> DataFrame:
@@ -116,61 +119,113 @@ def compact_valuable(answers: DataFrame, hits: DataFrame, queries: DataFrame) ->
     low = owned_matches(hits, queries).select("query_id", "dewey", "low").distinct()
     spread = answers.select("query_id", "answer_key", "lca_level", F.explode("leaves").alias("leaf")).select("query_id", "answer_key", "lca_level", "leaf.dewey")
     claimed = spread.join(low, ["query_id", "dewey"]).filter(F.size("low") - 1 != F.col("lca_level")).select("query_id", "answer_key").distinct()
-    return answers.filter(_homogeneous(F.transform("leaves", lambda x: x["dewey"]), F.transform("leaves", lambda x: x["path"]))).join(claimed, ["query_id", "answer_key"], "left_anti")
+    alike = by_shape(answers, alike=("boolean", homogeneous_shape)).filter("alike").drop("alike")
+    return alike.join(claimed, ["query_id", "answer_key"], "left_anti")
 
 
 def node_rank(all_nodes: DataFrame, rounds: int = 20, down: float = 0.425, up: float = 0.425, tolerance: float = 1e-6) -> DataFrame:
-    """node, score: rank that flows along containment both ways.  Each round is stored, so lineage stays short."""
-    tree = all_nodes.select(F.col("dewey").alias("node"), "parent")
-    kids = tree.groupBy("parent").agg(F.count(F.lit(1)).alias("kids"))
-    n = tree.count()
-    tree = materialize(tree.join(kids, "parent", "left"))
-    score = materialize(tree.select("node", F.lit(1.0 / max(n, 1)).alias("e")))
+    """node, score: rank that flows along containment both ways, over the whole tree.  Nodes are known by 64-bit keys
+    while it flows, and each round is stored, so lineage stays short."""
+    tree = materialize(all_nodes.select(F.col("dewey").alias("node"), F.xxhash64("dewey").alias("id"), F.xxhash64("parent").alias("above")))
+    n = max(tree.count(), 1)
+    kids = tree.groupBy(F.col("above").alias("id")).agg(F.count(F.lit(1)).alias("kids"))
+    links = materialize(tree.select("id", "above").join(kids, "id", "left"))
+    score = materialize(links.select("id", "above", "kids", F.lit(1.0 / n).alias("e")))
     for _ in range(rounds):
-        above = score.select(F.col("node").alias("parent"), F.col("e").alias("e_parent"))
-        below = tree.join(score, "node").groupBy("parent").agg(F.sum("e").alias("e_kids")).withColumnRenamed("parent", "node")
-        new = tree.join(above, "parent", "left").join(below, "node", "left").join(score, "node")
-        new = materialize(new.select("node", ((1 - down - up) / max(n, 1) + down * F.coalesce(F.col("e_parent") / F.col("kids"), F.lit(0.0)) + up * F.coalesce("e_kids", F.lit(0.0))).alias("next"), "e"))
+        below = score.groupBy(F.col("above").alias("id")).agg(F.sum("e").alias("e_kids"))
+        given = score.filter("kids > 0").select(F.col("id").alias("above"), (F.col("e") / F.col("kids")).alias("share"))
+        flow = (1 - down - up) / n + down * F.coalesce("share", F.lit(0.0)) + up * F.coalesce("e_kids", F.lit(0.0))
+        new = materialize(score.join(given, "above", "left").join(below, "id", "left").select("id", "above", "kids", flow.alias("next"), "e"))
         change = new.agg(F.sum(F.abs(F.col("next") - F.col("e")))).first()[0] or 0.0
-        score = new.select("node", F.col("next").alias("e"))
+        score = new.select("id", "above", "kids", F.col("next").alias("e"))
         if change < tolerance:
             break
-    return score.select("node", F.col("e").alias("score"))
+    return tree.join(score, "id").select("node", F.col("e").alias("score"))
+
 
+def word_places(leaves: DataFrame, queries: DataFrame) -> DataFrame:
+    """query_id, pos, dewey, place: where each keyword stands in its entity's words, leaf after leaf in document order."""
+    cut = leaves.select("entity", "dewey", D.tokens(F.col("value")).alias("w"))
+    before = Window.partitionBy("entity").orderBy("dewey").rowsBetween(Window.unboundedPreceding, -1)
+    each = cut.withColumn("start", F.coalesce(F.sum(F.size("w")).over(before), F.lit(0))).select("dewey", "start", F.posexplode("w").alias("n", "term"))
+    return each.join(F.broadcast(queries.select("query_id", "pos", "term")), "term").select("query_id", "pos", "dewey", (F.col("start") + F.col("n")).alias("place"))
 
-def exclusive_lca_ranked(hits: DataFrame, queries: DataFrame, ranks: DataFrame, decay: float = 0.8) -> DataFrame:
-    """Exclusive answers by the decayed rank of their best match for each keyword."""
+
+def smallest_windows(owned: DataFrame, places: DataFrame, queries: DataFrame) -> DataFrame:
+    """query_id, low, width: the fewest neighbouring words that hold all keywords among the matches a node owns."""
+    most = queries.agg(F.max("pos")).first()[0] or 0
+    at = owned.select("query_id", "dewey", "pos", "low").join(places, ["query_id", "dewey", "pos"])
+    w = Window.partitionBy("query_id", "low").orderBy("place", "pos").rowsBetween(Window.unboundedPreceding, 0)
+    last = [F.max(F.when(F.col("pos") == k, F.col("place"))).over(w) for k in range(most + 1)]
+    held = at.withColumn("last", F.filter(F.array(*last), lambda x: x.isNotNull())).join(F.broadcast(queries.groupBy("query_id").agg(F.count(F.lit(1)).alias("words"))), "query_id")
+    return held.filter(F.size("last") == F.col("words")).groupBy("query_id", "low").agg(F.min(F.col("place") - F.array_min("last") + 1).alias("width"))
+
+
+def exclusive_lca_ranked(hits: DataFrame, queries: DataFrame, ranks: DataFrame, places: DataFrame | None = None, decay: float = 0.8) -> DataFrame:
+    """Exclusive answers by the decayed rank of their best match for each keyword, over the smallest window of words that
+    holds all keywords (``places`` from ``word_places``; without it all windows count as 1)."""
     own = owned_matches(hits, queries).join(exclusive_lca(hits, queries).withColumnRenamed("node", "low"), ["query_id", "low"])
     each = own.join(ranks.withColumnRenamed("node", "dewey"), "dewey").withColumn("x", F.col("score") * F.pow(F.lit(decay), F.size("dewey") - F.size("low")))
-    best = each.groupBy("query_id", "low", "pos").agg(F.max("x").alias("x")).groupBy("query_id", F.col("low").alias("node")).agg(F.sum("x").alias("score"))
-    w = Window.partitionBy("query_id").orderBy(F.desc(F.round("score", 12)), D.show(F.col("node")))
-    return best.withColumn("rank", F.row_number().over(w))
+    best = each.groupBy("query_id", "low", "pos").agg(F.max("x").alias("x")).groupBy("query_id", "low").agg(F.sum("x").alias("score"))
+    if places is not None:
+        best = best.join(smallest_windows(own, places, queries), ["query_id", "low"]).withColumn("score", F.col("score") / F.col("width"))
+    w = Window.partitionBy("query_id").orderBy(F.desc(F.round("score", 12)), D.show(F.col("low")))
+    return best.select("query_id", F.col("low").alias("node"), "score", F.row_number().over(w).alias("rank"))
 
 
-def target_types(hits: DataFrame, queries: DataFrame, decay: float = 0.8) -> DataFrame:
-    """query_id, type, confidence: which node type (label path) a query is most likely about."""
+def _type_counts(hits: DataFrame) -> DataFrame:
+    """query_id, pos, type, f: nodes of each type (label path below the root) that hold the keyword."""
     up = F.transform(F.sequence(F.lit(2), F.size("dewey")), lambda n: F.struct(F.slice("dewey", 1, n).alias("node"), F.array_join(F.slice(F.split("path", "/"), 1, n), "/").alias("type")))
-    f = hits.select("query_id", "pos", F.explode(up).alias("x")).groupBy("query_id", "pos", F.col("x.type").alias("type")).agg(F.countDistinct("x.node").alias("f"))
+    return hits.select("query_id", "pos", F.explode(up).alias("x")).groupBy("query_id", "pos", F.col("x.type").alias("type")).agg(F.countDistinct("x.node").alias("f"))
+
+
+def target_types(hits: DataFrame, queries: DataFrame, decay: float = 0.8) -> DataFrame:
+    """query_id, type, confidence: which node type (label path) a query is most likely about.
+
+    The log of one more than the product of the type's keyword counts, formed from the sum of their logs so that it can't
+    overflow, times a decay by depth.
+    """
     words = F.broadcast(queries.groupBy("query_id").agg(F.count(F.lit(1)).alias("words")))
-    scored = f.groupBy("query_id", "type").agg(F.sum(F.log("f")).alias("product"), F.count(F.lit(1)).alias("held")).join(words, "query_id").filter("held = words")
+    scored = _type_counts(hits).groupBy("query_id", "type").agg(F.sum(F.log("f")).alias("product"), F.count(F.lit(1)).alias("held")).join(words, "query_id").filter("held = words")
     depth = F.size(F.split("type", "/")) - 1
-    scored = scored.withColumn("confidence", F.log1p(F.exp("product")) * F.pow(F.lit(decay), depth))
+    scored = scored.withColumn("confidence", (F.col("product") + F.log1p(F.exp(-F.col("product")))) * F.pow(F.lit(decay), depth))
     w = Window.partitionBy("query_id").orderBy(F.desc(F.round("confidence", 9)), "type")
     return scored.withColumn("r", F.row_number().over(w)).filter("r = 1").select("query_id", "type", "confidence")
 
 
-def type_inferred(hits: DataFrame, queries: DataFrame, conjunctive: bool = True, decay: float = 0.8) -> DataFrame:
-    """Instances of the inferred type that hold the keywords, by tf-idf of their leaves."""
-    best = target_types(hits, queries, decay).withColumn("level", F.size(F.split("type", "/")))
-    n_type = hits.groupBy("query_id", "pos", tag_of().alias("tag")).agg(F.countDistinct("dewey").alias("f"))
-    each = hits.join(F.broadcast(best), "query_id").filter(F.col("path").startswith(F.col("type"))).withColumn("tag", tag_of()).join(F.broadcast(n_type), ["query_id", "pos", "tag"])
-    each = each.withColumn("node", F.slice("dewey", 1, F.col("level"))).withColumn("x", F.log1p("f") / (1 + F.col("f")) * (1 + F.log(F.col("tf").cast("double"))))
-    per = each.groupBy("query_id", "node").agg(F.sum("x").alias("score"), F.expr(_MASK).alias("mask")).join(_whole(queries), "query_id")
+def type_inferred(hits: DataFrame, queries: DataFrame, type_nodes: DataFrame, conjunctive: bool = True, decay: float = 0.8) -> DataFrame:
+    """Instances of the inferred type that hold the keywords (at least one without ``conjunctive``), by a bottom-up score.
+
+    A type's via weight is the log of one more than the sum of its keyword counts.  A leaf scores the sum over its keywords
+    of via * ln(1 + N / (1 + f)) * (1 + ln tf) over the length of its word weights; an inner node the sum of its children,
+    each times its type's via weight, over the square root of their number.  ``type_nodes`` has the nodes of each type.
+    """
+    f = materialize(_type_counts(hits))
+    via = materialize(f.groupBy("query_id", "type").agg(F.log1p(F.sum("f").cast("double")).alias("via")))
+    best = F.broadcast(materialize(target_types(hits, queries, decay)).withColumn("level", F.size(F.split("type", "/"))).select("query_id", F.col("type").alias("target"), "level"))
+    inside = hits.join(best, "query_id").filter((F.col("path") == F.col("target")) | F.col("path").startswith(F.concat("target", F.lit("/"))))
+    own = inside.withColumnRenamed("path", "type").join(F.broadcast(f), ["query_id", "pos", "type"]).join(F.broadcast(type_nodes), "type").join(F.broadcast(via), ["query_id", "type"])
+    weight = F.log1p(F.col("n_nodes") / (1 + F.col("f"))) * (1 + F.log(F.col("tf").cast("double")))
+    level = materialize(own.groupBy("query_id", "level", "type", F.col("dewey").alias("node")).agg((F.first("via") * F.sum(weight) / F.sqrt(F.sum(weight * weight))).alias("score"), F.expr(_MASK).alias("mask")))
+    deepest = inside.agg(F.max(F.size("dewey"))).first()[0] or 0
+    for depth in range(deepest, 2, -1):  # levels of the tree: children at one depth flow into their parents
+        low = level.filter((F.size("node") == depth) & (F.size("node") > F.col("level")))
+        up = low.join(F.broadcast(via), ["query_id", "type"]).select(
+            "query_id", "level", F.array_join(F.slice(F.split("type", "/"), 1, depth - 1), "/").alias("type"), F.slice("node", 1, depth - 1).alias("node"), (F.col("score") * F.col("via")).alias("score"), "mask"
+        )
+        up = up.groupBy("query_id", "level", "type", "node").agg((F.sum("score") / F.sqrt(F.count(F.lit(1)).cast("double"))).alias("score"), F.expr("bit_or(mask)").alias("mask"))
+        level = materialize(level.filter((F.size("node") < depth) | (F.size("node") == F.col("level"))).unionByName(up))
+    per = level.join(_whole(queries), "query_id")
     per = per.filter("mask = whole") if conjunctive else per
     w = Window.partitionBy("query_id").orderBy(F.desc(F.round("score", 9)), D.show(F.col("node")))
     return per.select("query_id", "node", "score", F.row_number().over(w).alias("rank"))
 
 
+def type_nodes(all_nodes: DataFrame) -> DataFrame:
+    """type (label path), n_nodes."""
+    return all_nodes.groupBy(F.col("path").alias("type")).agg(F.count(F.lit(1)).alias("n_nodes"))
+
+
 def as_answers(nodes: DataFrame, answers: DataFrame, below: bool = False) -> DataFrame:
     """Candidate answers that a node answer stands for: those whose common ancestor is the node (or lies below it)."""
     root = F.slice(F.col("leaves")[0]["dewey"], 1, F.col("lca_level") + 1)

@@ -9,6 +9,12 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
+from treecorr.functions.patterns import Pattern
+from treecorr.functions.store import co_partitioned, materialize
+from treecorr.operators import joins
+
+#: Words that may be broadcast to the leaves that hold them.
+BROADCAST_WORDS = 500_000
 
 
 def _subsets(n: int) -> list[tuple[int, ...]]:
@@ -50,20 +56,73 @@ def pattern_scores(terms: DataFrame, n: int, k: int | None = 50, select_by: str
     return chosen.groupBy("pattern").agg(F.avg(measure).alias("m"), F.count(F.lit(1)).alias("k_used")).select("pattern", F.lit(n).alias("size"), (D.size_factor(n, g) * F.col("m")).alias("score"), "k_used")
 
 
-def bounded_top_terms(found_counts: DataFrame, singles: list[DataFrame], n_inst: DataFrame, k: int) -> DataFrame:
-    """Exact top k of pairs, with most pairs dropped before their entropies are formed.
+def bounded_top_terms(index: DataFrame, patterns: list[Pattern], k: int, singles: tuple[DataFrame, DataFrame, DataFrame] | None = None) -> DataFrame:
+    """Exact top k terms of pair patterns, with most words dropped before any pair of them is formed.
+
+    A pair's correlation is at most the smaller of its two presence entropies.  The exact values of the pairs that the words
+    of highest entropy form give a floor; only words whose entropy reaches it can take part in a pair of the top k.
+    """
+    total, one, two = singles or joins.pair_singles(index, patterns)
+    spark, sides = index.sparkSession, []
+    for i, single in enumerate((one, two), 1):
+        c, n = F.col(f"c_{i}"), F.col("n_inst")
+        sides.append(single.join(F.broadcast(total), "pattern").select("pattern", f"w{i}", D.entropy_of_counts([c, n - c], n).alias("h")))
+
+    def exact(words: list[DataFrame]) -> DataFrame:
+        words = [F.broadcast(w) if w.count() <= BROADCAST_WORDS else w for w in map(materialize, words)]
+        with co_partitioned(spark):
+            counts = materialize(joins.pair_counts_factorised(index, patterns, words))
+        return total_correlation(counts.join(F.broadcast(total), "pattern").join(one, ["pattern", "w1"]).join(two, ["pattern", "w2"]), 2)
+
+    def highest(i: int) -> DataFrame:
+        w = Window.partitionBy("pattern").orderBy(F.desc("h"), f"w{i}")
+        return sides[i - 1].withColumn("r", F.row_number().over(w)).filter(F.col("r") <= 2 * k).select("pattern", f"w{i}")
+
+    floor = top_terms(exact([highest(1), highest(2)]), 2, k).groupBy("pattern").agg(F.min("tpc").alias("floor"), F.count(F.lit(1)).alias("n")).filter(F.col("n") == k).select("pattern", "floor")
+    floor = F.broadcast(materialize(floor))
+    able = [side.join(floor, "pattern", "left").filter(F.col("floor").isNull() | (F.col("h") >= F.col("floor") - 1e-9)).select("pattern", f"w{i}") for i, side in enumerate(sides, 1)]
+    return top_terms(exact(able), 2, k)
+
+
+def root_pairs(index: DataFrame) -> DataFrame:
+    """pattern paths and term counts of pairs that meet at the database root only, from the paths' own counts.
 
-    A pair's correlation is at most the smaller of its two presence entropies.  The exact values of the pairs of the
-    highest such bounds give a threshold; only pairs whose bound reaches it can belong to the top k.
+    path_1, path_2, w1, w2, n_inst, c_1, c_2, c_12.  Different paths give a full cross product, so nothing but products is
+    counted; one path with itself leaves out each leaf beside itself.  For study: the words of two paths are all paired.
     """
-    one, two = singles
-    h = lambda i: D.entropy_of_counts([F.col(f"c_{i}"), F.col("n_inst") - F.col(f"c_{i}")], F.col("n_inst"))
-    both = found_counts.join(F.broadcast(n_inst), "pattern").join(one, ["pattern", "w1"]).join(two, ["pattern", "w2"]).withColumn("bound", F.least(h(1), h(2)))
-    w = Window.partitionBy("pattern").orderBy(F.desc("bound"), "w1", "w2")
-    likely = total_correlation(both.withColumn("r", F.row_number().over(w)).filter(F.col("r") <= 4 * k), 2)
-    floor = top_terms(likely, 2, k).groupBy("pattern").agg(F.min("tpc").alias("floor"), F.count(F.lit(1)).alias("n_floor"))
-    able = both.join(F.broadcast(floor), "pattern").filter((F.col("n_floor") < k) | (F.col("bound") >= F.col("floor") - 1e-9))
-    return top_terms(total_correlation(able, 2), 2, k)
+    f, n = leaf_counts(index)
+    ends = n.select(F.col("path").alias("path_1"), F.col("n").alias("n1")).join(F.broadcast(n.select(F.col("path").alias("path_2"), F.col("n").alias("n2"))), F.col("path_1") <= F.col("path_2"))  # schema-sized
+    side = lambda i: f.select(F.col("path").alias(f"path_{i}"), F.col("term").alias(f"w{i}"), F.col("freq").alias(f"f{i}"))
+    both = side(1).join(F.broadcast(ends), "path_1").join(side(2), "path_2")
+    own = index.select("path", F.col("terms").alias("a"), F.col("terms").alias("b")).select("path", F.explode("a").alias("w1"), "b").select("path", "w1", F.explode("b").alias("w2"))
+    beside = own.groupBy(F.col("path").alias("path_1"), "w1", "w2").agg(F.count(F.lit(1)).alias("itself")).withColumn("path_2", F.col("path_1"))
+    both = both.join(beside, ["path_1", "path_2", "w1", "w2"], "left")
+    one = F.col("path_1") == F.col("path_2")
+    return both.select(
+        "path_1", "path_2", "w1", "w2",
+        F.when(one, F.col("n1") * (F.col("n1") - 1)).otherwise(F.col("n1") * F.col("n2")).alias("n_inst"),
+        F.when(one, F.col("f1") * (F.col("n1") - 1)).otherwise(F.col("f1") * F.col("n2")).alias("c_1"),
+        F.when(one, F.col("f2") * (F.col("n1") - 1)).otherwise(F.col("f2") * F.col("n1")).alias("c_2"),
+        (F.col("f1") * F.col("f2") - F.when(one, F.coalesce("itself", F.lit(0))).otherwise(0)).alias("c_12"),
+    ).filter("c_12 > 0")
+
+
+def leaf_counts(index: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(path, term, freq) and (path, n)."""
+    terms = index.select("path", F.explode("terms").alias("term")).groupBy("path", "term").agg(F.count(F.lit(1)).alias("freq"))
+    return terms, index.groupBy("path").agg(F.count(F.lit(1)).alias("n"))
+
+
+def value_affinity_of_pairs(counts: DataFrame, singles: tuple[DataFrame, DataFrame, DataFrame], g: str = "square") -> DataFrame:
+    """``value_affinity`` of pair patterns from counted values, when each leaf's only word is its whole value."""
+    total, one, two = singles
+
+    def entropy(of: DataFrame, c: str, name: str) -> DataFrame:
+        return of.groupBy("pattern").agg((F.log2(F.sum(c).cast("double")) - F.sum(D.xlog2x(F.col(c))) / F.sum(c)).alias(name))
+
+    both = entropy(counts, "c_12", "h").join(entropy(one, "c_1", "h1"), "pattern").join(entropy(two, "c_2", "h2"), "pattern")
+    score = F.when(F.col("h") > 1e-12, D.size_factor(2, g) * (F.col("h1") + F.col("h2") - F.col("h")) / F.col("h")).otherwise(0.0)
+    return both.select("pattern", F.lit(2).alias("size"), score.alias("score"))
 
 
 def value_affinity(values: DataFrame, n: int, g: str = "square") -> DataFrame:

@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treecorr.functions import dewey as D
-from treecorr.functions.store import materialize
+from treecorr.functions.store import bucketed, materialize
 
-#: Keep-lists of frequent terms are broadcast only below so many rows (about 64 bytes each).
-BROADCAST_TERMS = 500_000
+#: Keep-lists of words are broadcast only below so many bytes.
+BROADCAST_BYTES = 32 << 20
+#: Leaves of one bucket of the stored index.
+BUCKET_LEAVES, MOST_BUCKETS = 1_000_000, 100_000
 
 
 def root_paths(leaves: DataFrame) -> DataFrame:
@@ -51,6 +55,18 @@ def collective_entropy(counts: DataFrame) -> DataFrame:
     return counts.groupBy("path").agg(n.alias("n_occ"), F.count(F.lit(1)).alias("n_terms"), (F.log2(n.cast("double")) - F.sum(D.xlog2x(F.col("freq"))) / n).alias("entropy"))
 
 
+def collective_entropy_udaf(counts: DataFrame) -> DataFrame:
+    """The same entropy by a grouped vectorised function, for measures that Columns cannot express; a path's counts must fit
+    one task."""
+
+    @F.pandas_udf("double")
+    def entropy(freq: pd.Series) -> float:
+        p = freq / freq.sum()
+        return float(-(p * np.log2(p)).sum())
+
+    return counts.groupBy("path").agg(entropy("freq").alias("entropy"))
+
+
 def occurrence_probability(counts: DataFrame) -> DataFrame:
     total = counts.groupBy("path").agg(F.sum("freq").alias("n"))
     return counts.join(F.broadcast(total), "path").select("path", "term", (F.col("freq") / F.col("n")).alias("probability"))
@@ -74,9 +90,9 @@ def classify_paths(index: DataFrame, eps: float, key_terms: int = 2, frequent: f
     return size.join(freq, "path", "left").select("path", F.when(key_like, "key_like").when(frequent_only, "frequent_only").otherwise("normal").alias("kind"), "n", "low", "high", "n_terms")
 
 
-def kept_terms(index: DataFrame, eps: float, upper: bool = True, kinds: DataFrame | None = None) -> DataFrame:
+def kept_terms(index: DataFrame, eps: float, upper: bool = True, kinds: DataFrame | None = None, counts: DataFrame | None = None) -> DataFrame:
     """(path, term) that pruning keeps.  Thresholds are relative to the path's own leaves; a path is never left empty."""
-    counts = materialize(path_terms(index))
+    counts = materialize(path_terms(index)) if counts is None else counts
     kinds = classify_paths(index, eps, counts=counts) if kinds is None else kinds
     freq = counts.join(F.broadcast(kinds.select("path", "kind", "n")), "path")
     inside = (F.col("freq") >= eps * F.col("n")) & ((F.col("freq") <= (1 - eps) * F.col("n")) if upper else F.lit(True))
@@ -84,19 +100,40 @@ def kept_terms(index: DataFrame, eps: float, upper: bool = True, kinds: DataFram
     return freq.join(F.broadcast(some), "path", "left").filter((F.col("kind") != "normal") | inside | F.col("some").isNull()).select("path", "term", "freq")
 
 
+def _kept_small(kept: DataFrame) -> bool:
+    return (kept.agg(F.sum(F.octet_length("term") + F.octet_length("path") + 64)).first()[0] or 0) <= BROADCAST_BYTES
+
+
 def prune(index: DataFrame, eps: float, upper: bool = True) -> DataFrame:
     """The index without pruned terms.  Leaves stay, as they still count as instances.
 
-    The keep-list is broadcast as a set per path while it is small; beyond that the exploded terms are semi-joined.
+    The words are spread and met with the keep-list, which is broadcast while it has been measured to be small.
     """
     if eps <= 0:
         return index
-    kept = materialize(kept_terms(index, eps, upper))
-    if kept.count() <= BROADCAST_TERMS:
-        sets = kept.groupBy("path").agg(F.collect_set("term").alias("kept"))
-        return index.join(F.broadcast(sets), "path", "left").select("entity", "dewey", "path", F.coalesce(F.array_intersect("terms", "kept"), F.array().cast("array<string>")).alias("terms"))
-    found = index.select("entity", "dewey", "path", F.explode("terms").alias("term")).join(kept.select("path", "term"), ["path", "term"], "left_semi").groupBy("entity", "dewey", "path").agg(F.collect_list("term").alias("terms"))
-    return index.drop("terms").join(found, ["entity", "dewey", "path"], "left").withColumn("terms", F.coalesce("terms", F.array().cast("array<string>")))
+    kept = materialize(kept_terms(index, eps, upper)).select("path", "term", F.lit(True).alias("kept"))
+    each = index.select("entity", "dewey", "path", F.explode_outer("terms").alias("term"))
+    met = each.join(F.broadcast(kept) if _kept_small(kept) else kept, ["path", "term"], "left")
+    return met.groupBy("entity", "dewey", "path").agg(F.collect_list(F.when(F.col("kept"), F.col("term"))).alias("terms"))
+
+
+def term_ids(counts: DataFrame) -> DataFrame:
+    """term, term_id: 64-bit ids in the order of the terms, so that ties are broken as by the words.  To be stored once."""
+    return counts.select("term").distinct().repartitionByRange("term").sortWithinPartitions("term").withColumn("term_id", F.monotonically_increasing_id())
+
+
+def build_index(index: DataFrame, kept: DataFrame) -> DataFrame:
+    """The stored index that builds read: entity, dewey, path, terms (ids of the kept words), bucketed by entity.
+
+    ``index`` is a stored table of word arrays, ``kept`` has path and term.  Words are keyed and pruned by one join, and
+    come together again where the entity's bucket is; leaves without a kept word stay.
+    """
+    known = materialize(kept.select("path", "term").join(term_ids(kept), "term"))
+    buckets = max(index.sparkSession.sparkContext.defaultParallelism, min(MOST_BUCKETS, index.count() // BUCKET_LEAVES + 1))
+    each = index.select("entity", "dewey", "path", F.explode_outer("terms").alias("term"))
+    met = each.join(F.broadcast(known) if _kept_small(known) else known, ["path", "term"], "left")
+    dealt = met.select("entity", "dewey", "path", "term_id").repartition(buckets, "entity")
+    return bucketed(dealt.groupBy("entity", "dewey", "path").agg(F.collect_list("term_id").alias("terms")), "entity", buckets)
 
 
 def node_types(leaves: DataFrame) -> DataFrame:

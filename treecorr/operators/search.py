@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-import pandas as pd
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
+from treecorr.functions.patterns import Pattern
+from treecorr.functions.store import materialize
 
 
 def matches(leaves: DataFrame) -> DataFrame:
@@ -78,9 +80,12 @@ def candidates(hits: DataFrame, queries: DataFrame, max_size: int = 5, max_per_t
     out = own.filter("pos = 0").select("query_id", "entity", F.array("leaf").alias("leaves"), F.col("cut").alias("truncated")).join(F.broadcast(sizes), "query_id")
     for pos in range(1, most):
         nxt = own.filter(F.col("pos") == pos).select("query_id", "entity", "leaf", "cut")
-        more = out.filter(F.col("words") > pos).join(nxt, ["query_id", "entity"]).select("query_id", "entity", F.array_distinct(F.concat("leaves", F.array("leaf"))).alias("leaves"), (F.col("truncated") | F.col("cut")).alias("truncated"), "words")
+        more = out.filter(F.col("words") > pos).join(nxt, ["query_id", "entity"]).select("query_id", "entity", F.array_sort(F.array_distinct(F.concat("leaves", F.array("leaf")))).alias("leaves"), (F.col("truncated") | F.col("cut")).alias("truncated"), "words")
+        more = more.filter(F.size("leaves") <= max_size)  # a set only grows, so one that is too large goes at once
+        if pos > 1:  # sets that meet again by another way are joined on once
+            more = more.groupBy("query_id", "entity", "words", "leaves").agg(F.max("truncated").alias("truncated"))
         out = out.filter(F.col("words") <= pos).unionByName(more)
-    out = out.withColumn("leaves", F.array_sort("leaves")).dropDuplicates(["query_id", "entity", "leaves"])
+    out = out.dropDuplicates(["query_id", "entity", "leaves"])
     return with_shape(out.select("query_id", "entity", "leaves", "truncated")).filter(F.col("size") <= max_size)
 
 
@@ -90,16 +95,20 @@ def with_shape(answers: DataFrame) -> DataFrame:
     return answers.withColumns({"size": F.size("leaves"), "answer_key": key, "lca_level": level})
 
 
-@F.pandas_udf(T.StringType())
-def _pattern_names(codes: pd.Series, paths: pd.Series) -> pd.Series:
-    from treecorr.functions.patterns import pattern_from_leaves
-
-    return pd.Series([pattern_from_leaves([tuple(c) for c in cs], list(ps)).name for cs, ps in zip(codes, paths, strict=True)], dtype=object)
+def by_shape(answers: DataFrame, **columns: tuple[str, Callable[[list[str], list[int]], object]]) -> DataFrame:
+    """Adds columns (name: type and function) that depend only on an answer's shape: the label paths of its leaves in document
+    order and the levels at which neighbours meet.  Shapes are made of root-paths, so there are few; each is looked at once."""
+    meets = F.when(F.size("leaves") > 1, F.transform(F.sequence(F.lit(1), F.size("leaves") - 1), lambda i: D.lca_level(F.get("leaves", i - 1)["dewey"], F.get("leaves", i)["dewey"]))).otherwise(F.array().cast("array<int>"))
+    shaped = materialize(answers.withColumns({"_paths": F.transform("leaves", lambda x: x["path"]), "_meets": meets}))
+    shapes = [(list(r["_paths"]), list(r["_meets"])) for r in shaped.select("_paths", "_meets").distinct().collect()]
+    rows = [(p, m, *[f(p, m) for _, f in columns.values()]) for p, m in shapes]
+    told = answers.sparkSession.createDataFrame(rows, "_paths array<string>, _meets array<int>, " + ", ".join(f"{c} {kind}" for c, (kind, _) in columns.items()))
+    return shaped.join(F.broadcast(told), ["_paths", "_meets"]).drop("_paths", "_meets")
 
 
 def with_pattern(answers: DataFrame) -> DataFrame:
     """Adds the canonical pattern of each answer, extended to the root (codes and paths already reach it)."""
-    return answers.withColumn("pattern", _pattern_names(F.transform("leaves", lambda x: x["dewey"]), F.transform("leaves", lambda x: x["path"])))
+    return by_shape(answers, pattern=("string", lambda paths, meets: Pattern(tuple(paths), tuple(meets)).name))
 
 
 def _ranked(scored: DataFrame) -> DataFrame:
@@ -144,13 +153,17 @@ def rank_content(scored: DataFrame) -> DataFrame:
 
 
 def rank_blended(scored: DataFrame, affinity: DataFrame, alpha: float = 0.8, norm: str = "none") -> DataFrame:
-    """alpha * structure + (1 - alpha) * content; ``norm=max`` scales both by their largest value in the query."""
-    both = scored.join(F.broadcast(affinity.select("pattern", F.col("score").alias("structure"))), "pattern").filter("structure > 0")
+    """alpha * structure + (1 - alpha) * content; ``norm=max`` scales both by their largest value in the query.
+
+    Answers whose pattern has no structural score are left out, but for alpha 0, which is content alone.
+    """
+    both = scored.join(F.broadcast(affinity.select("pattern", F.col("score").alias("structure"))), "pattern", "left").withColumn("structure", F.coalesce("structure", F.lit(0.0)))
+    both = both if alpha == 0 else both.filter("structure > 0")
     a, b = F.col("structure"), F.col("content")
     if norm == "max":
         w = Window.partitionBy("query_id")
         a, b = a / F.max("structure").over(w), b / F.max("content").over(w)
-    return _ranked(both.withColumn("score", alpha * a + (1 - alpha) * b))
+    return _ranked(both.withColumn("score", F.coalesce(alpha * a, F.lit(0.0)) + (1 - alpha) * b))
 
 
 def expand_answers(ranked: DataFrame, leaves: DataFrame, mode: str = "full") -> DataFrame:
@@ -172,10 +185,20 @@ def children(all_nodes: DataFrame, code: list[int]) -> DataFrame:
     return own if len(code) < 2 else own.filter(F.col("entity") == code[1])
 
 
-def search(spark: SparkSession, leaves: DataFrame, affinity: DataFrame, queries: dict[str, str], top: int = 10, alpha: float = 1.0) -> DataFrame:
-    """Keyword queries against a tree: query_id, rank, answer_key, pattern, score."""
+def register_sql(spark: SparkSession, found: DataFrame) -> None:
+    """Table function KEYWORD_ENTITIES(words): entities that hold all words, from the inverted list."""
+    found.createOrReplaceTempView("treecorr_matches")
+    asked = "array_distinct(filter(split(lower(words), '[^\\\\p{L}\\\\p{N}]+'), w -> w <> ''))"
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION keyword_entities(words STRING) RETURNS TABLE(entity BIGINT) RETURN SELECT entity FROM treecorr_matches WHERE array_contains({asked}, term) GROUP BY entity HAVING count(DISTINCT term) = max(size({asked}))")
+
+
+def search(spark: SparkSession, leaves: DataFrame, affinity: DataFrame, queries: dict[str, str], top: int = 10, alpha: float = 1.0, found: DataFrame | None = None, max_size: int = 5) -> DataFrame:
+    """Keyword queries against a tree, all in one plan: query_id, rank, answer_key, pattern, score.
+
+    ``found`` is the stored inverted list, if there is one; ``alpha`` 1 ranks by structure, 0 by content, else by both.
+    """
     asked = parse(spark, queries)
-    hits = lookup(matches(leaves), asked)
-    named = with_pattern(candidates(hits, asked))
+    hits = materialize(lookup(matches(leaves) if found is None else found, asked))
+    named = with_pattern(candidates(hits, asked, max_size))
     ranked = rank_structural(named, affinity) if alpha == 1.0 else rank_blended(content_scores(named, hits, type_sizes(leaves)), affinity, alpha)
     return ranked.filter(F.col("rank") <= top).select("query_id", "rank", "answer_key", "pattern", F.round("score", 6).alias("score"))

@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecorr.functions.patterns import Pattern, grow, seed
-from treecorr.functions.store import materialize
+from treecorr.functions.patterns import Pattern, grow, parse_pattern, pattern_of, seed
+from treecorr.functions.store import co_partitioned, materialize
 from treecorr.operators import correlation, joins, leafindex
 
 AFFINITY = "pattern string, size int, score double, score_kind string"
+#: Pairs of words beyond which words are bounded before pairs are formed, which takes a few passes more.
+PAIR_ROWS = 5_000_000
 
 
 def candidate_patterns(leaves: DataFrame, repeated: set[str], max_size: int) -> dict[int, list[Pattern]]:
@@ -28,52 +30,102 @@ def repeated_prefixes(leaves: DataFrame) -> set[str]:
     return {r["prefix"] for r in each.groupBy("prefix", "parent").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("prefix").distinct().collect()}
 
 
-def build_affinity(spark: SparkSession, leaves: DataFrame, max_size: int = 5, eps: float = 0.01, k: int | None = 50, g: str = "square", select_by: str = "tpc", unit: str = "instance_term", measure: str = "presence", repeated: set[str] | None = None, stopwords: list[str] | None = None, only_paths: set[str] | None = None, symmetric: str = "ordered", upper: bool = True) -> DataFrame:
+def _in_order(patterns: set[Pattern]) -> list[Pattern]:
+    return sorted(patterns, key=lambda p: (p.paths, p.levels))
+
+
+def prepare(leaves: DataFrame, eps: float = 0.01, unit: str = "instance_term", measure: str = "presence", stopwords: list[str] | None = None, upper: bool = True) -> tuple[DataFrame, DataFrame]:
+    """(path and collective entropy, the stored index of the kept words' ids).  For ``value`` a leaf's word is its whole value."""
+    words = lambda kind: materialize(leafindex.leaf_index(leaves, kind, stopwords))  # noqa: E731  written once; all later passes read it
+    if measure == "value":
+        index = materialize(leaves.select("entity", "dewey", "path", F.array(F.lower("value")).alias("terms")))
+        counts = materialize(leafindex.path_terms(index))
+        return leafindex.collective_entropy(counts), leafindex.build_index(index, counts)
+    index = words("instance_term")
+    counts = materialize(leafindex.path_terms(index))
+    single = leafindex.collective_entropy(counts if unit == "instance_term" else leafindex.path_terms(words(unit)))
+    return single, leafindex.build_index(index, counts if eps <= 0 else leafindex.kept_terms(index, eps, upper, counts=counts))
+
+
+def score_patterns(index: DataFrame, patterns: list[Pattern], k: int | None = 50, g: str = "square", select_by: str = "tpc", measure: str = "presence", symmetric: str = "ordered") -> tuple[DataFrame, set[str]]:
+    """(pattern, size, score, score_kind; the names of those with instances) for patterns of one size, over ``build_index``.
+
+    Pairs are counted without instance rows, and only from words that can reach the top k; larger patterns join their
+    instances once, into a stored table.  Neither join moves a leaf, as the index is dealt out by entity.
+    """
+    n, spark = patterns[0].size, index.sparkSession
+    kind = F.lit({"presence": "PA", "occurrence": "OA", "value": "VA"}[measure]).alias("score_kind")
+    if n == 2 and symmetric == "ordered" and measure != "occurrence":
+        with co_partitioned(spark):
+            singles = joins.pair_singles(index, patterns)
+            work = joins.pair_work(singles)
+            names = set(work)
+            if measure == "presence" and k is not None and select_by == "tpc" and sum(work.values()) > PAIR_ROWS:
+                scored = correlation.pattern_scores(correlation.bounded_top_terms(index, patterns, k, singles), n, None, g=g)
+            else:
+                counts = materialize(joins.pair_counts_factorised(index, patterns))
+                if measure == "value":
+                    scored = correlation.value_affinity_of_pairs(counts, singles, g)
+                else:
+                    counts = counts.join(F.broadcast(singles[0]), "pattern").join(singles[1], ["pattern", "w1"]).join(singles[2], ["pattern", "w2"])
+                    scored = correlation.pattern_scores(correlation.total_correlation(counts, n), n, k, select_by, g)
+        return materialize(scored.select("pattern", "size", "score", kind)), names
+    with co_partitioned(spark):
+        found = materialize(joins.instances(index, patterns, symmetric))
+    names = {r["pattern"] for r in joins.instance_counts(found).collect()}
+    if measure == "value":
+        scored = correlation.value_affinity(found.select("pattern", *[F.element_at(f"t{i}", 1).alias(f"v{i}") for i in range(1, n + 1)]), n, g)
+    else:
+        scored = correlation.pattern_scores(correlation.total_correlation(joins.subset_counts(found, n, measure == "occurrence"), n), n, k, select_by, g)
+    return materialize(scored.select("pattern", "size", "score", kind)), names
+
+
+def _singles(single: DataFrame) -> DataFrame:
+    steps = F.split("path", "/")
+    name = F.array_join(F.concat(steps, F.array_repeat(F.lit("-1"), F.size(steps) - 1)), " ")
+    return single.select(name.alias("pattern"), F.lit(1).alias("size"), F.col("entropy").alias("score"), F.lit("collective").alias("score_kind"), "path")
+
+
+def build_affinity(spark: SparkSession, leaves: DataFrame, max_size: int = 5, eps: float = 0.01, k: int | None = 50, g: str = "square", select_by: str = "tpc", unit: str = "instance_term", measure: str = "presence", repeated: set[str] | None = None, stopwords: list[str] | None = None, only_paths: set[str] | None = None, known: set[Pattern] = frozenset(), symmetric: str = "ordered", upper: bool = True) -> DataFrame:
     """pattern, size, score, score_kind.  ``measure``: presence, occurrence or value.
 
     Size 1 is the collective entropy before pruning.  Larger patterns never meet at the database root, as those are
     presence independent.  Patterns without instances drop out before the next size grows from the others.
-    ``only_paths`` restricts the work to patterns that touch one of these paths (for extending an existing table).
+    ``only_paths`` restricts the work to patterns that touch one of these paths, ``known`` are the others that have instances.
     """
-    if measure == "value":
-        plain = materialize(leaves.select("entity", "dewey", "path", F.array(F.lower("value")).alias("terms")))
-        single, pruned = leafindex.collective_entropy(leafindex.path_terms(plain)), plain
-    else:
-        index = materialize(leafindex.leaf_index(leaves, unit, stopwords))  # written once; all later passes read it
-        single = leafindex.collective_entropy(leafindex.path_terms(index))
-        sets = index if unit == "instance_term" else materialize(leafindex.leaf_index(leaves, "instance_term", stopwords))
-        pruned = sets if eps <= 0 else materialize(leafindex.prune(sets, eps, upper))
-    touched = (lambda p: True) if only_paths is None else (lambda p: bool(set(p.paths) & only_paths))
-    ones = single.select(F.array_join(F.concat(F.split("path", "/"), F.array_repeat(F.lit("-1"), F.size(F.split("path", "/")) - 1)), " ").alias("pattern"), F.lit(1).alias("size"), F.col("entropy").alias("score"), F.lit("collective").alias("score_kind"))
-    out = ones if only_paths is None else ones.join(single.filter(F.col("path").isin(*only_paths)).select(F.array_join(F.concat(F.split("path", "/"), F.array_repeat(F.lit("-1"), F.size(F.split("path", "/")) - 1)), " ").alias("pattern")), "pattern", "left_semi")
-    paths = {r["path"] for r in leafindex.root_paths(leaves).select("path").collect()}
+    single, index = prepare(leaves, eps, unit, measure, stopwords, upper)
+    out = _singles(single if only_paths is None else single.filter(F.col("path").isin(*only_paths))).drop("path")
+    paths = {r["path"] for r in index.select("path").distinct().collect()}  # schema-sized
     pairs = seed(paths, repeated_prefixes(leaves) if repeated is None else repeated)
     alive: set[Pattern] = set()
     for n in range(2, max_size + 1):
         candidates = pairs if n == 2 else grow(alive, pairs)
-        if not candidates:
-            break
-        found = joins.instances(pruned, sorted(candidates, key=lambda p: (p.paths, p.levels)), symmetric)
-        names = {r["pattern"] for r in joins.instance_counts(found).collect()}  # one round trip a size, as many rows as patterns
-        alive = {p for p in candidates if p.name in names}
+        work = _in_order({p for p in candidates if only_paths is None or set(p.paths) & only_paths})
+        scored, names = score_patterns(index, work, k, g, select_by, measure, symmetric) if work else (None, set())
+        alive = {p for p in work if p.name in names} | {p for p in known if p.size == n}
         if n == 2:
             pairs = alive
-        work = sorted((p for p in alive if touched(p)), key=lambda p: (p.paths, p.levels))
-        if not work:
-            continue
-        found = joins.instances(pruned, work, symmetric)
-        if measure == "value":
-            scored = correlation.value_affinity(found.select("pattern", *[F.element_at(f"t{i}", 1).alias(f"v{i}") for i in range(1, n + 1)]), n, g)
-        else:
-            terms = correlation.total_correlation(joins.subset_counts(found, n, measure == "occurrence"), n)
-            scored = correlation.pattern_scores(terms, n, k, select_by, g)
-        out = out.unionByName(scored.select("pattern", "size", "score", F.lit({"presence": "PA", "occurrence": "OA", "value": "VA"}[measure]).alias("score_kind")))
+        if scored is not None:
+            out = out.unionByName(scored)
+        if not alive:
+            break
+    return out
+
+
+def affinity_of(leaves: DataFrame, names: set[str], eps: float = 0.01, k: int | None = 50, measure: str = "presence", **options) -> DataFrame:
+    """The rows that ``build_affinity`` would have for the named patterns, of any size, such as those of candidate answers."""
+    single, index = prepare(leaves, eps, measure=measure)
+    own = [pattern_of(parse_pattern(n)) for n in names]
+    out = _singles(single).filter(F.col("pattern").isin(*names)).drop("path")
+    for n in sorted({p.size for p in own} - {1}):
+        out = out.unionByName(score_patterns(index, _in_order({p for p in own if p.size == n}), k, measure=measure, **options)[0])
     return out
 
 
 def extend_affinity(spark: SparkSession, affinity: DataFrame, leaves: DataFrame, new_paths: set[str], **options) -> DataFrame:
-    """Adds the patterns that touch new root-paths; all others keep their stored scores."""
-    new = build_affinity(spark, leaves, only_paths=new_paths, **options)
+    """Adds the patterns that touch new root-paths; all others keep their stored scores and are not joined again."""
+    known = {pattern_of(parse_pattern(r["pattern"])) for r in affinity.filter("size > 1").select("pattern").collect()}  # schema-sized
+    new = build_affinity(spark, leaves, only_paths=new_paths, known=known, **options)
     return affinity.unionByName(new.join(affinity.select("pattern"), "pattern", "left_anti").select(*affinity.columns))
 
 

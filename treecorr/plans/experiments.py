@@ -3,11 +3,12 @@
 from __future__ import annotations
 
 import time
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treecorr.functions.store import materialize
+from treecorr.functions.store import materialize, shared_dir
 from treecorr.operators import baselines, joins, leafindex, metrics, search
 from treecorr.plans import builder, workloads
 from treecorr.sources import trees
@@ -28,15 +29,33 @@ def build_times(spark: SparkSession, sf_dir: str, names=("order", "doc_flat", "c
     return spark.createDataFrame(rows, "tree string, eps double, seconds double, patterns long")
 
 
+def scale_times(spark: SparkSession, folders: list[str], tree: str = "doc_flat", max_size: int = 2, eps: float = 0.01) -> DataFrame:
+    """folder, leaves, seconds, patterns: the same build over tables of several sizes."""
+    rows = []
+    for folder in folders:
+        leaves = trees.leaves(spark, folder, tree)
+        began = time.time()
+        n = builder.build_affinity(spark, leaves, max_size, eps, repeated=trees.REPEATED.get(tree, set())).count()
+        rows.append((folder.rstrip("/").split("/")[-1], leaves.count(), time.time() - began, n))
+    return spark.createDataFrame(rows, "folder string, leaves long, seconds double, patterns long")
+
+
+def affinity_bytes(spark: SparkSession, sf_dir: str, tree: str, max_size: int = 2, eps: float = 0.01) -> DataFrame:
+    """tree, patterns, bytes of the stored affinity table."""
+    path = f"{shared_dir(spark)}/affinity-{uuid.uuid4().hex}"
+    builder.save_affinity(builder.build_affinity(spark, trees.leaves(spark, sf_dir, tree), max_size, eps, repeated=trees.REPEATED.get(tree, set())), path)
+    made = (tree, builder.load_affinity(spark, path).count(), metrics.stored_bytes(spark, path))
+    return spark.createDataFrame([made], "tree string, patterns long, bytes long")
+
+
 def eps_sweep(spark: SparkSession, sf_dir: str, tree: str, epsilons=EPSILONS) -> DataFrame:
-    """eps, path, terms kept: what pruning leaves for the pair joins."""
-    index = leafindex.leaf_index(trees.leaves(spark, sf_dir, tree))
-    kinds = leafindex.classify_paths(index, 0.01).withColumn("kind", F.lit("normal"))
-    out = None
+    """eps, path, terms kept: what pruning leaves for the pair joins, with its exceptions."""
+    index = materialize(leafindex.leaf_index(trees.leaves(spark, sf_dir, tree)))
+    counts = materialize(leafindex.path_terms(index))
+    total, out = counts.groupBy("path").agg(F.count(F.lit(1)).alias("terms")), None
     for eps in epsilons:
-        freq = leafindex.path_terms(index).join(F.broadcast(kinds.select("path", "n")), "path")
-        inside = (F.col("freq") >= eps * F.col("n")) & (F.col("freq") <= (1 - eps) * F.col("n"))
-        made = freq.groupBy("path").agg(F.count_if(inside).alias("kept"), F.count(F.lit(1)).alias("terms")).select(F.lit(float(eps)).alias("eps"), "path", "kept", "terms")
+        kept = (counts if eps <= 0 else leafindex.kept_terms(index, eps, counts=counts)).groupBy("path").agg(F.count(F.lit(1)).alias("kept"))
+        made = total.join(kept, "path", "left").select(F.lit(float(eps)).alias("eps"), "path", F.coalesce("kept", F.lit(0)).alias("kept"), "terms")
         out = made if out is None else out.unionByName(made)
     return out
 
@@ -66,23 +85,26 @@ def shortcut(spark: SparkSession, sf_dir: str, tree: str, kind: str, level: floa
     return correlation.pattern_scores(terms.filter(F.col("ratio") >= level) if kind == "score_cutoff" else terms, 2)
 
 
-def runs(spark: SparkSession, sf_dir: str, tree: str, which: str = "", eps: float = 0.03, alpha: float = 0.8, max_size: int = 2, mixed: str = "raw") -> tuple[DataFrame, DataFrame]:
-    """(run, relevant) of all methods on the planted queries of a tree.  run: method, query_id, answer_key, rank."""
-    leaves = trees.leaves(spark, sf_dir, tree)
+def runs(spark: SparkSession, sf_dir: str, tree: str, which: str = "", eps: float = 0.03, alpha: float = 0.8, max_size: int = 5, mixed: str = "raw") -> tuple[DataFrame, DataFrame]:
+    """(run, relevant) of all methods on the planted queries of a tree.  run: method, query_id, answer_key, rank.
+
+    Both affinity tables hold the patterns of the candidate answers, of every size up to ``max_size``; the node rank, the
+    leaf norms and the type counts are those of the whole tree.
+    """
+    leaves = materialize(trees.leaves(spark, sf_dir, tree))
     queries = workloads.planted(spark, tree, which)
-    hits = search.lookup(search.matches(leaves), queries).cache()
-    answers = search.with_pattern(search.candidates(hits, queries)).cache()
-    repeated = trees.REPEATED.get(tree, set())
-    pa = builder.build_affinity(spark, leaves, max_size, eps, repeated=repeated).cache()
-    va = builder.build_affinity(spark, leaves, max_size, repeated=repeated, measure="value").cache()
-    scored = search.content_scores(answers, hits, search.type_sizes(leaves))
+    found = materialize(search.matches(leaves))
+    hits = materialize(search.lookup(found, queries))
+    answers = materialize(search.with_pattern(search.candidates(hits, queries, max_size)))
+    names = {r["pattern"] for r in answers.select("pattern").distinct().collect()}  # schema-sized
+    pa, va = (materialize(builder.affinity_of(leaves, names, eps, measure=m)) for m in ("presence", "value"))
+    scored = materialize(search.content_scores(answers, hits, search.type_sizes(leaves)))
+    all_nodes = materialize(trees.nodes(leaves))
     unranked = lambda d: search._ranked(d.withColumn("score", F.lit(1.0)))
-    all_nodes = trees.nodes(leaves.join(hits.select("entity").distinct(), "entity", "left_semi"))
-    ranks = baselines.node_rank(all_nodes, rounds=5)
     node_run = lambda nodes, below=False: unranked(baselines.as_answers(nodes, answers, below))
-    elca = baselines.exclusive_lca_ranked(hits, queries, ranks)
-    typed = baselines.type_inferred(hits, queries)
-    by_node = lambda found, below: search._ranked(_scored_by_node(found, answers, below))
+    elca = baselines.exclusive_lca_ranked(hits, queries, baselines.node_rank(all_nodes), baselines.word_places(leaves, queries))
+    typed = baselines.type_inferred(hits, queries, baselines.type_nodes(all_nodes))
+    by_node = lambda nodes, below: search._ranked(_scored_by_node(nodes, answers, below))
     methods = {
         "presence_affinity": search.rank_structural(answers, pa, mixed),
         "value_affinity": search.rank_structural(answers, va, mixed),
@@ -92,13 +114,13 @@ def runs(spark: SparkSession, sf_dir: str, tree: str, which: str = "", eps: floa
         "smallest_lca": node_run(baselines.smallest_lca(hits, queries)),
         "max_match": node_run(baselines.max_match(hits, queries).select("query_id", "node").distinct()),
         "compact_valuable": unranked(baselines.compact_valuable(answers, hits, queries)),
-        "interconnected": baselines.interconnected(answers, hits),
+        "interconnected": baselines.interconnected(answers, hits, queries, baselines.leaf_norms(found)),
         "exclusive_lca": by_node(elca, False),
         "type_inferred": by_node(typed, True),
     }
     out = None
-    for name, found in methods.items():
-        made = found.select(F.lit(name).alias("method"), "query_id", "answer_key", "rank")
+    for name, own in methods.items():
+        made = own.select(F.lit(name).alias("method"), "query_id", "answer_key", "rank")
         out = made if out is None else out.unionByName(made)
     return out, workloads.relevant_answers(hits, queries)
 
@@ -112,12 +134,33 @@ def _scored_by_node(found: DataFrame, answers: DataFrame, below: bool) -> DataFr
 
 
 def effectiveness(spark: SparkSession, sf_dir: str, tree: str | tuple[str, ...], which: str = "", **options) -> DataFrame:
-    """method, precision, recall, f1, map, queries; the means are over the queries of all given trees."""
+    """method, precision, recall, F for each weight of ``BETAS``, map, queries; means over the queries of all given trees."""
     run = relevant = None
     for name in (tree,) if isinstance(tree, str) else tree:
         own = [materialize(x) for x in runs(spark, sf_dir, name, which, **options)]  # the trees' plans stay apart
         run, relevant = own if run is None else (run.unionByName(own[0]), relevant.unionByName(own[1]))
-    means = metrics.mean_precision_recall(metrics.precision_recall(run, relevant))
-    f1 = metrics.f_measure(means, [1.0]).select("method", F.col("f").alias("f1"))
+    means = materialize(metrics.mean_precision_recall(metrics.precision_recall(run, relevant)))
+    f = metrics.f_measure(means, list(BETAS)).groupBy("method").pivot("beta", list(BETAS)).agg(F.first("f")).select("method", *[F.col(f"`{b}`").alias(f_name(b)) for b in BETAS])
     ap = metrics.mean_average_precision(metrics.average_precision(run, relevant, "all")).select("method", "map")
-    return means.join(f1, "method").join(ap, "method").select("method", *[F.round(c, 6).alias(c) for c in ("precision", "recall", "f1", "map")], "queries")
+    return means.join(f, "method").join(ap, "method").select("method", *[F.round(c, 6).alias(c) for c in ("precision", "recall", *map(f_name, BETAS), "map")], "queries")
+
+
+def f_name(beta: float) -> str:
+    """f025, f05, f1, f2, f4."""
+    return f"f{beta:g}".replace(".", "")
+
+
+def ranking_stable(spark: SparkSession, sf_dir: str, tree: str, which: str, epsilons=EPSILONS, mixed: str = "raw") -> DataFrame:
+    """eps, query_id, same, tau: whether pruning at each threshold keeps the order of the answers, and Kendall's tau to the
+    unpruned one."""
+    leaves, queries = materialize(trees.leaves(spark, sf_dir, tree)), workloads.planted(spark, tree, which)
+    hits = materialize(search.lookup(search.matches(leaves), queries))
+    answers = materialize(search.with_pattern(search.candidates(hits, queries)))
+    names = {r["pattern"] for r in answers.select("pattern").distinct().collect()}
+    ranked = {e: materialize(search.rank_structural(answers, builder.affinity_of(leaves, names, e), mixed).select("query_id", "answer_key", "rank")) for e in epsilons}
+    out = None
+    for e in epsilons[1:]:
+        plain = ranked[epsilons[0]]
+        made = metrics.same_ranking(plain, ranked[e]).join(metrics.kendall_tau(plain, ranked[e]), "query_id", "left").select(F.lit(e).alias("eps"), "query_id", "same", F.round("tau", 6).alias("tau"))
+        out = made if out is None else out.unionByName(made)
+    return out

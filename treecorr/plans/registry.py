@@ -9,7 +9,7 @@ from pyspark.sql.window import Window
 
 from treecorr.functions import dewey as D
 from treecorr.functions.patterns import Pattern, grow, pattern_of, seed
-from treecorr.functions.store import materialize
+from treecorr.functions.store import materialize, once
 from treecorr.operators import baselines, correlation, joins, leafindex, metrics, search
 from treecorr.plans import builder, experiments, sqltext, workloads
 from treecorr.sources import markup, trees
@@ -58,7 +58,10 @@ for _t in ("part", "order", "customer", "doc_flat", "conv", "event", "bench"):
 _DOC = "documents LEFT JOIN labels USING (doc_id)"
 _DOC_SQL = "SELECT * FROM (" + " UNION ALL ".join(
     [f"SELECT doc_id AS entity, concat_ws(',', 0, doc_id, {n}) AS dewey, 'db/doc/{f}' AS path, CAST({v} AS VARCHAR) AS value FROM {_DOC}" for f, n, v in (("lang", 2, "lang"), ("quality", 3, "quality"), ("source", 4, "source"), ("title", 5, trees.TITLE_SQL), ("toxic", 6, "toxic"))]
-    + ["SELECT doc_id, concat_ws(',', 0, doc_id, 1, 100 + n), 'db/doc/body/line', ls[n + 1] FROM (SELECT doc_id, ls, unnest(range(1, len(ls))) AS n FROM (SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents))"]
+    + [
+        "SELECT doc_id, concat_ws(',', 0, doc_id, 1, 100 + n), 'db/doc/body/line', ls[n + 1] FROM (SELECT doc_id, ls, unnest(range(1, len(ls))) AS n FROM (SELECT doc_id, string_split(text, chr(10)) AS ls FROM documents))",
+        "SELECT doc_id, concat_ws(',', 0, doc_id, 1, 100), 'db/doc/body/line', array_to_string(string_split(string_split(text, chr(10))[1], ' ')[13:], ' ') FROM documents",
+    ]
 ) + ") WHERE length(trim(value)) > 0"
 query("nodes_doc", _DOC_SQL)(lambda s, d: trees.leaves(s, d, "doc").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
 query("nodes_page")(lambda s, d: trees.leaves(s, d, "page").select("entity", D.show(F.col("dewey")).alias("dewey"), "path", "value"))
@@ -72,12 +75,12 @@ query("leaf_index_part", f"SELECT entity, dewey, path, array_to_string(list_sort
 query("tokens_doc", f"SELECT entity, path, CAST(len({sqltext.words()}) AS INTEGER) AS n_tokens, CAST(len({sqltext.terms()}) AS INTEGER) AS n_terms FROM {_LEAVES}")(lambda s, d: trees.leaves(s, d, "doc_flat").select("entity", "path", F.size(D.tokens(F.col("value"))).alias("n_tokens"), F.size(D.terms(F.col("value"))).alias("n_terms")))
 query("path_freq", f"SELECT path, term, freq FROM {sqltext.path_terms('doc_flat')}")(lambda s, d: leafindex.path_terms(_index(s, d, "doc_flat")))
 query("vocabulary", f"SELECT count(DISTINCT term) AS n_terms, CAST(0 AS BIGINT) AS collisions FROM {sqltext.path_terms('doc_flat')}")(lambda s, d: leafindex.vocabulary(_index(s, d, "doc_flat")).agg(F.count(F.lit(1)).alias("n_terms"), F.count_if("collision").alias("collisions")))
-query("approx_vocab")(lambda s, d: _index(s, d, "doc_flat").select("path", F.explode("terms").alias("term")).groupBy("path").agg(F.approx_count_distinct("term").alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg("term")).alias("hll")))
+query("approx_vocab", f"SELECT path, count(*) AS n_terms, TRUE AS approx_near, TRUE AS sketch_near FROM {sqltext.path_terms('doc_flat')} GROUP BY path")(lambda s, d: _approx_vocabulary(_index(s, d, "doc_flat")))
 query("index_bytes", f"SELECT path, CAST(sum(len(terms) * 8 + len(code) * 8) AS BIGINT) AS bytes FROM {sqltext.index('doc_flat')} GROUP BY path")(lambda s, d: metrics.index_bytes(_index(s, d, "doc_flat")))
 query(
     "lca_levels",
-    f"""SELECT a.entity, a.dewey AS x, b.dewey AS y, CAST(CASE WHEN a.code[1:4] = b.code[1:4] THEN 3 WHEN a.code[1:3] = b.code[1:3] THEN 2 ELSE 1 END AS INTEGER) AS level FROM {sqltext.index('event')} a JOIN {sqltext.index('event')} b ON a.entity = b.entity AND a.path = 'db/user/event/k' AND b.path = 'db/user/event/type' WHERE a.entity % 20 = 0""",
-)(lambda s, d: (lambda x: x.alias("a").join(x.alias("b"), "entity").filter("a.path = 'db/user/event/k' AND b.path = 'db/user/event/type'").select("entity", D.show(F.col("a.dewey")).alias("x"), D.show(F.col("b.dewey")).alias("y"), D.lca_level(F.col("a.dewey"), F.col("b.dewey")).alias("level")))(trees.leaves(s, d, "event").filter("entity % 20 = 0")))
+    f"""SELECT a.entity, a.dewey AS x, b.dewey AS y, CAST(CASE WHEN a.code[1:4] = b.code[1:4] THEN 3 WHEN a.code[1:3] = b.code[1:3] THEN 2 ELSE 1 END AS INTEGER) AS level FROM {sqltext.index('event')} a JOIN {sqltext.index('event')} b ON a.entity = b.entity AND a.path = 'db/user/event/k' AND b.path = 'db/user/event/type'""",
+)(lambda s, d: (lambda x: x.alias("a").join(x.alias("b"), "entity").filter("a.path = 'db/user/event/k' AND b.path = 'db/user/event/type'").select("entity", D.show(F.col("a.dewey")).alias("x"), D.show(F.col("b.dewey")).alias("y"), D.lca_level(F.col("a.dewey"), F.col("b.dewey")).alias("level")))(trees.leaves(s, d, "event")))
 
 
 @query("sql_functions", f"SELECT entity, dewey, 2 AS up, CAST(4 AS DOUBLE) AS factor, CAST(len({sqltext.terms()}) AS INTEGER) AS n FROM {sqltext.leaves_sql('part')}")
@@ -87,6 +90,15 @@ def _sql_functions(s: SparkSession, d: str) -> DataFrame:
     return s.sql("SELECT entity, array_join(dewey, ',') AS dewey, lca_level(dewey, dewey) AS up, size_factor(2) AS factor, size(presence_terms(value)) AS n FROM part_leaves")
 
 
+def _approx_vocabulary(index: DataFrame) -> DataFrame:
+    """Sketched numbers of distinct words beside the exact ones: whether they are within a fifth of them (four times the
+    relative error that either sketch is set to)."""
+    near = lambda c: F.abs(F.col(c) - F.col("n_terms")) <= 0.2 * F.col("n_terms") + 1
+    terms = index.select("path", F.explode("terms").alias("term"))
+    out = terms.groupBy("path").agg(F.countDistinct("term").alias("n_terms"), F.approx_count_distinct("term", 0.05).alias("approx"), F.hll_sketch_estimate(F.hll_sketch_agg("term")).alias("hll"))
+    return out.select("path", "n_terms", near("approx").alias("approx_near"), near("hll").alias("sketch_near"))
+
+
 # --- probabilities, entropies, pruning ---------------------------------------------------------------------------------
 for _t in ("part", "order", "doc_flat", "conv"):
     query(f"collective_entropy_{_t}", f"SELECT path, n_occ, n_terms, round(entropy, 6) AS entropy FROM {sqltext.collective(_t)}")(lambda s, d, t=_t: leafindex.collective_entropy(leafindex.path_terms(_index(s, d, t))).select("path", "n_occ", "n_terms", _r("entropy")))
@@ -99,12 +111,15 @@ query(
 query("prune_low_high", f"SELECT path, term, freq FROM {sqltext.kept('doc_flat', 0.01)}")(lambda s, d: leafindex.kept_terms(_index(s, d, "doc_flat"), 0.01))
 for _t in ("order", "doc_flat", "customer"):
     query(f"path_kind_{_t}", f"SELECT path, kind FROM {sqltext.kinds(_t, 0.01)}")(lambda s, d, t=_t: leafindex.classify_paths(_index(s, d, t), 0.01).select("path", "kind"))
-query("except_pruned", f"SELECT path, term FROM {sqltext.path_terms('doc_flat')} WHERE path <> 'db/doc/body' EXCEPT SELECT path, term FROM {sqltext.kept('doc_flat', 0.02)}")(
-    lambda s, d: leafindex.path_terms(_index(s, d, "doc_flat")).filter("path <> 'db/doc/body'").select("path", "term").exceptAll(leafindex.kept_terms(_index(s, d, "doc_flat"), 0.02).select("path", "term"))
+query("except_pruned", f"SELECT path, term FROM {sqltext.path_terms('doc_flat')} EXCEPT SELECT path, term FROM {sqltext.kept('doc_flat', 0.02)}")(
+    lambda s, d: leafindex.path_terms(_index(s, d, "doc_flat")).select("path", "term").exceptAll(leafindex.kept_terms(_index(s, d, "doc_flat"), 0.02).select("path", "term"))
 )
 query(
     "eps_sweep_counts",
-    " UNION ALL ".join(f"SELECT {e}::DOUBLE AS eps, path, count(*) FILTER (freq >= {e} * n AND freq <= (1 - {e}) * n) AS kept, count(*) AS terms FROM {sqltext.path_terms('doc_flat')} JOIN (SELECT path, count(*) AS n FROM {_LEAVES} GROUP BY path) USING (path) GROUP BY path" for e in experiments.EPSILONS),
+    " UNION ALL ".join(
+        f"SELECT {e}::DOUBLE AS eps, path, coalesce(kept, 0) AS kept, terms FROM (SELECT path, count(*) AS terms FROM {sqltext.path_terms('doc_flat')} GROUP BY path) LEFT JOIN (SELECT path, count(*) AS kept FROM {sqltext.kept('doc_flat', e) if e else sqltext.path_terms('doc_flat')} GROUP BY path) USING (path)"
+        for e in experiments.EPSILONS
+    ),
 )(lambda s, d: experiments.eps_sweep(s, d, "doc_flat"))
 
 # --- correlations -------------------------------------------------------------------------------------------------------
@@ -169,7 +184,7 @@ query(
     f"WITH {sqltext.subset_counts('part', _PART)} SELECT pattern, round(log2(sum(c_12)) - sum({sqltext.xl('c_12')}) / sum(c_12), 6) AS h_joint, CAST(sum(c_12) AS BIGINT) AS n_occ FROM counts GROUP BY pattern",
 )(lambda s, d: joins.marginal(joins.instances(_index(s, d, "part"), _PART), (1, 2), 2).groupBy("pattern").agg(F.round(F.log2(F.sum("c_12").cast("double")) - F.sum(D.xlog2x(F.col("c_12"))) / F.sum("c_12"), 6).alias("h_joint"), F.sum("c_12").alias("n_occ")))
 query("bounded_topk", f"WITH {sqltext.subset_counts('part', _PART)}, {sqltext.scores(2)} SELECT pattern, w1, w2, round(tpc, 6) AS tpc FROM scored QUALIFY row_number() OVER (PARTITION BY pattern ORDER BY round(tpc, 9) DESC, w1, w2) <= 10")(
-    lambda s, d: (lambda found: correlation.bounded_top_terms(joins.marginal(found, (1, 2), 2), [joins.marginal(found, (1,), 2), joins.marginal(found, (2,), 2)], joins.instance_counts(found), 10).select("pattern", "w1", "w2", _r("tpc")))(joins.instances(_index(s, d, "part"), _PART))
+    lambda s, d: correlation.bounded_top_terms(materialize(_index(s, d, "part")), _PART, 10).select("pattern", "w1", "w2", _r("tpc"))
 )
 _LINE = "db/order/line/part/name"
 query("self_pair_lines_same_order", f"SELECT CAST(sum(c * c - c) AS BIGINT) AS n_pairs FROM (SELECT entity, count(*) AS c FROM {sqltext.leaves_sql('order')} WHERE path = '{_LINE}' GROUP BY entity)")(lambda s, d: joins.symmetric_total(trees.leaves(s, d, "order"), _LINE, 1))
@@ -189,27 +204,33 @@ query(
 )(lambda s, d: _root_pairs(_index(s, d, "part")))
 
 
-def _root_pairs(index: DataFrame) -> DataFrame:
-    """Correlation of term pairs of patterns that meet at the database root, from exact cross-product counts."""
-    f, n = leafindex.path_terms(index), index.groupBy("path").agg(F.count(F.lit(1)).alias("n"))
-    one = f.join(F.broadcast(n), "path").select(F.col("path").alias("path_1"), F.col("term").alias("w1"), F.col("freq").alias("f1"), F.col("n").alias("n1"))
-    two = f.join(F.broadcast(n), "path").select(F.col("path").alias("path_2"), F.col("term").alias("w2"), F.col("freq").alias("f2"), F.col("n").alias("n2"))
-    both = one.join(F.broadcast(two), F.col("path_1") < F.col("path_2"))
-    counts = both.select("path_1", "path_2", "w1", "w2", (F.col("n1") * F.col("n2")).alias("n_inst"), (F.col("f1") * F.col("n2")).alias("c_1"), (F.col("f2") * F.col("n1")).alias("c_2"), (F.col("f1") * F.col("f2")).alias("c_12"))
+def _root_pairs(index: DataFrame, same: bool = False) -> DataFrame:
+    """Correlation of the terms of patterns that meet at the database root: of different paths, or of one with itself."""
+    own = F.col("path_1") == F.col("path_2")
+    counts = correlation.root_pairs(index).filter(own if same else ~own)
     return correlation.total_correlation(counts, 2).groupBy("path_1", "path_2").agg(F.count(F.lit(1)).alias("n_terms"), F.abs(F.round(F.max("tpc"), 6)).alias("most_tpc"))
 
 
+query(
+    "root_pair_same",
+    f"""WITH idx AS MATERIALIZED {sqltext.index('part')}, n AS (SELECT path, count(*) AS n FROM idx GROUP BY path), u AS (SELECT path, dewey, unnest(terms) AS w FROM idx), fr AS (SELECT path, w, count(*) AS fr FROM u GROUP BY ALL),
+i AS (SELECT a.path, a.w AS w1, b.w AS w2, count(*) AS own FROM u a JOIN u b USING (path, dewey) GROUP BY ALL),
+counts AS (SELECT a.path AS pattern, a.w AS w1, b.w AS w2, n * (n - 1) AS n_inst, a.fr * (n - 1) AS c_1, b.fr * (n - 1) AS c_2, a.fr * b.fr - coalesce(own, 0) AS c_12 FROM fr a JOIN fr b USING (path) JOIN n USING (path) LEFT JOIN i ON i.path = a.path AND i.w1 = a.w AND i.w2 = b.w WHERE a.fr * b.fr > coalesce(own, 0)), {sqltext.scores(2)}
+SELECT pattern AS path_1, pattern AS path_2, count(*) AS n_terms, abs(round(max(tpc), 6)) AS most_tpc FROM scored GROUP BY pattern""",
+)(lambda s, d: _root_pairs(_index(s, d, "part"), True))
 query("patterns_by_size", "SELECT * FROM (VALUES (1, 4), (2, 6), (3, 4), (4, 1)) v(size, n)")(
     lambda s, d: s.createDataFrame([(1, len(_paths("part"))), *[(n, len(p)) for n, p in builder.candidate_patterns(trees.leaves(s, d, "part"), set(), 4).items()]], "size int, n int")
 )
-def _built_sql(max_size: int, eps: float = 0.0, k: int | None = 50, g: str = "square", tree: str = "part") -> str:
+def _built_sql(max_size: int, eps: float = 0.0, k: int | None = 50, g: str = "square", tree: str = "part", unit: str = "instance_term", only: str = "") -> str:
     """The whole table of a flat tree: size 1 by collective entropy, larger sizes each from their own self-joins."""
     pairs = set(_pairs(tree))
-    alive, out = pairs, [f"SELECT replace(path, '/', ' ') || repeat(' -1', len(string_split(path, '/')) - 1) AS pattern, 1 AS size, round(entropy, 6) AS score, 'collective' AS score_kind FROM {sqltext.collective(tree)}"]
+    alive, out = pairs, [f"SELECT replace(path, '/', ' ') || repeat(' -1', len(string_split(path, '/')) - 1) AS pattern, 1 AS size, round(entropy, 6) AS score, 'collective' AS score_kind FROM {sqltext.collective(tree, unit)}"]
     for n in range(2, max_size + 1):
         alive = alive if n == 2 else grow(alive, pairs)
+        if not alive:
+            break
         own = sorted(alive, key=lambda p: (p.paths, p.levels))
-        out.append(f"SELECT * FROM (WITH {sqltext.affinity(tree, own, eps, k, g=g)} SELECT pattern, {n} AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)")
+        out.append(f"SELECT * FROM (WITH {sqltext.affinity(tree, own, eps, k, g=g, only=only)} SELECT pattern, {n} AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)")
     return " UNION ALL ".join(out)
 
 
@@ -223,10 +244,14 @@ query("extend_affinity_part", _built_sql(2, 0.01))(
 )
 query("sweep_k_part", _sweep_sql("k", [(k, _built_sql(2, k=k)) for k in experiments.KS]))(lambda s, d: experiments.sweep(s, d, "part", "k", experiments.KS, eps=0.0))
 query("sweep_size_factor", _sweep_sql("g", [(g, _built_sql(3, g=g)) for g in ("square", "none")]))(lambda s, d: experiments.sweep(s, d, "part", "g", ("square", "none"), max_size=3, eps=0.0))
-query("sweep_max_size", _sweep_sql("max_size", [(n, _built_sql(n)) for n in (2, 3, 4)]))(lambda s, d: experiments.sweep(s, d, "part", "max_size", (2, 3, 4), eps=0.0))
+query("build_affinity_conv", _built_sql(2, 0.05, tree="conv"))(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "conv"), 2, 0.05, repeated=REPEATED["conv"]).select("pattern", "size", _r("score"), "score_kind"))
+query("build_affinity_order", _built_sql(2, 0.02, tree="order"))(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "order"), 2, 0.02, repeated=REPEATED["order"]).select("pattern", "size", _r("score"), "score_kind"))
+query("sweep_max_size", _sweep_sql("max_size", [(n, _built_sql(n)) for n in (2, 3, 4, 5)]))(lambda s, d: experiments.sweep(s, d, "part", "max_size", (2, 3, 4, 5), eps=0.0))
+query("sweep_k_doc", _sweep_sql("k", [(k, _built_sql(2, 0.02, k, tree="doc_flat")) for k in experiments.KS]))(lambda s, d: experiments.sweep(s, d, "doc_flat", "k", experiments.KS, eps=0.02))
 query("sweep_eps_doc", _sweep_sql("eps", [(e, _built_sql(2, e, tree="doc_flat")) for e in (0.01, 0.02, 0.03)]))(lambda s, d: experiments.sweep(s, d, "doc_flat", "eps", (0.01, 0.02, 0.03)))
 for _k, _v in (("frequent_only", 0.05), ("score_cutoff", 0.002), ("sample", 0.5)):
-    query(f"shortcut_{_k}", f"WITH {sqltext.affinity('part', _PART, where=f'ratio >= {_v}')} SELECT pattern, size, round(score, 6) AS score, k_used FROM aff" if _k == "score_cutoff" else None)(lambda s, d, k=_k, v=_v: experiments.shortcut(s, d, "part", k, v).select("pattern", "size", _r("score"), "k_used"))
+    _how = {"score_cutoff": {"where": f"ratio >= {_v}"}, "frequent_only": {"eps": _v, "upper": False}}.get(_k)
+    query(f"shortcut_{_k}", f"WITH {sqltext.affinity('part', _PART, **_how)} SELECT pattern, size, round(score, 6) AS score, k_used FROM aff" if _how else None)(lambda s, d, k=_k, v=_v: experiments.shortcut(s, d, "part", k, v).select("pattern", "size", _r("score"), "k_used"))
 
 
 _TWO = [_pattern("db/doc/body", "db/doc/lang"), _pattern("db/doc/body", "db/doc/source")]
@@ -242,9 +267,8 @@ def _flip(s: SparkSession, d: str) -> DataFrame:
 
 # --- search -------------------------------------------------------------------------------------------------------------
 def _asked(s: SparkSession, d: str, tree: str, which: str = "") -> tuple[DataFrame, DataFrame, DataFrame]:
-    lv = trees.leaves(s, d, tree)
-    q = workloads.planted(s, tree, which)
-    return lv, q, search.lookup(search.matches(lv), q)
+    lv, q = trees.leaves(s, d, tree), workloads.planted(s, tree, which)
+    return lv, q, search.lookup(once(s, (d, tree, "matches"), lambda: search.matches(lv)), q)
 
 
 _MATCHES = f"(SELECT term, entity, dewey, path, CAST(count(*) AS BIGINT) AS tf FROM (SELECT entity, dewey, path, unnest({sqltext.words()}) AS term FROM {sqltext.leaves_sql('part')}) GROUP BY ALL)"
@@ -267,7 +291,8 @@ _RANK = "row_number() OVER (PARTITION BY query_id ORDER BY round(score, 9) DESC,
 
 
 def _part_affinity(s: SparkSession, d: str) -> DataFrame:
-    return builder.build_affinity(s, trees.leaves(s, d, "part"), 2, 0.0, repeated=set())
+    """The stored table that the part queries look their patterns up in."""
+    return once(s, (d, "part", "affinity"), lambda: builder.build_affinity(s, trees.leaves(s, d, "part"), 2, 0.0, repeated=set()))
 
 
 @query("rank_structural", f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, {_ALL_AFF}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand) SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, pattern, round(score, 6) AS score FROM named JOIN every USING (pattern) WHERE score > 0")
@@ -283,23 +308,23 @@ def _rank_content(s: SparkSession, d: str) -> DataFrame:
 
 
 for _n, _a in enumerate(experiments.ALPHAS):
-    query(f"rank_blended_{str(_a).replace('.', '')}", f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, {_CONTENT}, {_ALL_AFF}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand JOIN con USING (query_id, answer_key)), mixed AS (SELECT * EXCLUDE (score), {_a} * score + {1 - _a} * content AS score FROM named JOIN every USING (pattern) WHERE score > 0) SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, round(score, 6) AS score FROM mixed")(
+    query(f"rank_blended_{str(_a).replace('.', '')}", f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, {_CONTENT}, {_ALL_AFF}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand JOIN con USING (query_id, answer_key)), mixed AS (SELECT * EXCLUDE (score), {_a} * coalesce(score, 0) + {1 - _a} * content AS score FROM named {'JOIN every USING (pattern) WHERE score > 0' if _a else 'LEFT JOIN every USING (pattern)'}) SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, round(score, 6) AS score FROM mixed")(
         lambda s, d, a=_a: (lambda x: search.rank_blended(search.content_scores(search.with_pattern(search.candidates(x[2], x[1])), x[2], search.type_sizes(x[0])), _part_affinity(s, d), a).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT"))
     )
 
 
-@query("expand_answer", f"WITH {sqltext.hits('part', 'SHORT-01')}, {sqltext.candidates()} SELECT DISTINCT query_id, entity, dewey, path, value FROM cand JOIN {sqltext.leaves_sql('part')} USING (entity)")
+@query("expand_answer", f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()} SELECT DISTINCT query_id, entity, dewey, path, value FROM cand JOIN {sqltext.leaves_sql('part')} USING (entity)")
 def _expand(s: SparkSession, d: str) -> DataFrame:
-    lv, q, hits = _asked(s, d, "part", "SHORT-01")
+    lv, q, hits = _asked(s, d, "part", "SHORT")
     ranked = search._ranked(search.candidates(hits, q).withColumn("score", F.lit(1.0)))
     return search.expand_answers(ranked, lv).select("query_id", F.get("dewey", F.lit(1)).alias("entity"), D.show(F.col("dewey")).alias("dewey"), "path", "value").distinct()
 
 
 for _m in ("bare", "ids", "scan"):
     _value = "CAST(NULL AS VARCHAR)" if _m == "ids" else "value"
-    query(f"expand_answer_{_m}", f"WITH {sqltext.hits('part', 'SHORT-01')}, {sqltext.candidates()}, run AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY size, answer_key) AS rank FROM cand), x AS (SELECT query_id, rank, entity, array_to_string(unnest(l).code, ',') AS dewey FROM run) SELECT query_id, CAST(rank AS INTEGER) AS rank, dewey, path, {_value} AS value FROM x JOIN {sqltext.leaves_sql('part')} USING (entity, dewey)")(lambda s, d, m=_m: (lambda a: search.expand_answers(search._ranked(search.candidates(a[2], a[1]).withColumn("score", F.lit(1.0))), a[0], m).select("query_id", "rank", D.show(F.col("dewey")).alias("dewey"), "path", "value"))(_asked(s, d, "part", "SHORT-01")))
+    query(f"expand_answer_{_m}", f"WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, run AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY size, answer_key) AS rank FROM cand), x AS (SELECT query_id, rank, entity, array_to_string(unnest(l).code, ',') AS dewey FROM run) SELECT query_id, CAST(rank AS INTEGER) AS rank, dewey, path, {_value} AS value FROM x JOIN {sqltext.leaves_sql('part')} USING (entity, dewey)")(lambda s, d, m=_m: (lambda a: search.expand_answers(search._ranked(search.candidates(a[2], a[1]).withColumn("score", F.lit(1.0))), a[0], m).select("query_id", "rank", D.show(F.col("dewey")).alias("dewey"), "path", "value"))(_asked(s, d, "part", "SHORT")))
 _FLAGSHIP = "(SELECT *, NULL AS meant FROM (VALUES ('q1', 0, 'promo'), ('q1', 1, 'bolt'), ('q2', 0, 'small'), ('q2', 1, 'widget')) v(query_id, pos, term))"
-query("search_part", f"WITH {sqltext.hits('part', asked=_FLAGSHIP)}, {sqltext.candidates()}, {_ALL_AFF}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand) SELECT query_id, CAST(rank AS INTEGER) AS rank, answer_key, pattern, round(score, 6) AS score FROM (SELECT *, {_RANK} AS rank FROM named JOIN every USING (pattern) WHERE score > 0) WHERE rank <= 10")(lambda s, d: search.search(s, trees.leaves(s, d, "part"), _part_affinity(s, d), {"q1": "PROMO bolt", "q2": "small widget"}))
+query("search_part", f"WITH {sqltext.hits('part', asked=_FLAGSHIP)}, {sqltext.candidates()}, {_ALL_AFF}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand) SELECT query_id, CAST(rank AS INTEGER) AS rank, answer_key, pattern, round(score, 6) AS score FROM (SELECT *, {_RANK} AS rank FROM named JOIN every USING (pattern) WHERE score > 0) WHERE rank <= 10")(lambda s, d: search.search(s, trees.leaves(s, d, "part"), _part_affinity(s, d), {"q1": "PROMO bolt", "q2": "small widget"}, found=once(s, (d, "part", "matches"), lambda: search.matches(trees.leaves(s, d, "part")))))
 
 # --- competing methods ----------------------------------------------------------------------------------------------------
 _H = sqltext.hits("conv", "LONG")
@@ -326,33 +351,56 @@ query(
 )(lambda s, d: (lambda a: baselines.compact_valuable(search.candidates(a[2], a[1]), a[2], a[1]).select("query_id", "answer_key", "size"))(_asked(s, d, "part", "SHORT")))
 query(
     "interconnected",
-    f"""WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, lf AS (SELECT query_id, pos, count(*) AS lf FROM hits GROUP BY ALL), w AS (SELECT query_id, code, sum(tf / len * ln(1 + (SELECT count(DISTINCT dewey) FROM hits) / lf)) AS x FROM hits JOIN lf USING (query_id, pos) GROUP BY ALL),
-i AS (SELECT query_id, answer_key, size, sum(x) AS sim, sum(len(code) - 1 - lca_level) AS nodes, count(*) FILTER (len(code) - 1 = lca_level) AS nested FROM (SELECT query_id, answer_key, size, lca_level, unnest(l).code AS code FROM cand) JOIN w USING (query_id, code) GROUP BY ALL), r AS (SELECT *, sim / (nodes + 1) * (1 + 0.1 * nested) AS score FROM i)
+    f"""WITH {sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, inv AS MATERIALIZED {sqltext.inverted('part')}, n AS (SELECT count(DISTINCT dewey) AS n FROM inv), ilf AS (SELECT term, ln(1 + any_value(n) / count(*)) AS ilf FROM inv, n GROUP BY term),
+lv AS (SELECT CAST(string_split(dewey, ',') AS BIGINT[]) AS code, max(tf) AS most, sqrt(sum(pow(tf * ilf, 2))) / max(tf) AS norm FROM inv JOIN ilf USING (term) GROUP BY dewey),
+w AS (SELECT query_id, code, sum(tf / most * ilf / norm) AS x FROM hits JOIN ilf USING (term) JOIN lv USING (code) GROUP BY ALL),
+i AS (SELECT query_id, answer_key, size, nodes, sum(x) / sqrt(2) AS sim, count(*) FILTER (len(code) - 1 = lca_level) AS nested FROM (SELECT query_id, answer_key, size, lca_level, len(list_distinct(flatten(list_transform(l, lambda x: list_transform(range(CAST(lca_level AS BIGINT) + 1, len(x.code) + 1), lambda k: x.code[1:k]))))) AS nodes, unnest(l).code AS code FROM cand) JOIN w USING (query_id, code) GROUP BY ALL),
+r AS (SELECT *, sim / nodes * (1 + 0.1 * nested) AS score FROM i)
 SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, round(score, 6) AS score FROM r""",
-)(lambda s, d: (lambda a: baselines.interconnected(search.candidates(a[2], a[1]), a[2]).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT")))
-query("node_rank")(lambda s, d: baselines.node_rank(trees.nodes(trees.leaves(s, d, "part")), 10).select(D.show(F.col("node")).alias("node"), _r("score", 12)))
-query("exclusive_lca_ranked")(lambda s, d: (lambda a: baselines.exclusive_lca_ranked(a[2], a[1], baselines.node_rank(trees.nodes(a[0]), 10)).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score", 12)))(_asked(s, d, "conv", "LONG")))
-_TARGET = """f AS (SELECT query_id, pos, type, count(DISTINCT node) AS f FROM (SELECT query_id, pos, unnest(list_transform(range(2, len(code) + 1), lambda k: code[1:k])) AS node, unnest(list_transform(range(2, len(code) + 1), lambda k: array_to_string(string_split(path, '/')[1:k], '/'))) AS type FROM hits) GROUP BY ALL),
-p AS (SELECT query_id, type, ln(1 + exp(sum(ln(f)))) * pow(0.8, len(string_split(type, '/')) - 1) AS confidence FROM f JOIN (SELECT query_id, count(*) AS words FROM q GROUP BY query_id) USING (query_id) GROUP BY query_id, type, words HAVING count(*) = words),
-best AS (SELECT query_id, type, confidence FROM p QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(confidence, 9) DESC, type) = 1)"""
+)(lambda s, d: (lambda a: baselines.interconnected(search.candidates(a[2], a[1]), a[2], a[1], baselines.leaf_norms(once(s, (d, "part", "matches"), lambda: search.matches(a[0])))).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT")))
+query("node_rank", f"WITH {sqltext.node_rank('part', 10)} SELECT array_to_string(node, ',') AS node, round(e, 12) AS score FROM r10")(lambda s, d: baselines.node_rank(trees.nodes(trees.leaves(s, d, "part")), 10, tolerance=0.0).select(D.show(F.col("node")).alias("node"), _r("score", 12)))
 query(
-    "type_inferred",
-    f"""WITH {_H}, {_TARGET}, ft AS (SELECT query_id, pos, string_split(path, '/')[-1] AS tag, count(DISTINCT dewey) AS n FROM hits GROUP BY ALL), whole AS (SELECT query_id, bit_or(1 << CAST(pos AS BIGINT)) AS whole FROM q GROUP BY ALL),
-e AS (SELECT query_id, code[1:len(string_split(type, '/'))] AS node, sum(ln(1 + n) / (1 + n) * (1 + ln(tf))) AS score, bit_or(1 << CAST(pos AS BIGINT)) AS mask FROM (SELECT *, string_split(path, '/')[-1] AS tag FROM hits) JOIN best USING (query_id) JOIN ft USING (query_id, pos, tag) WHERE starts_with(path, type) GROUP BY ALL)
-SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(score, 9) DESC, array_to_string(node, ',')) AS INTEGER) AS rank, array_to_string(node, ',') AS node, round(score, 6) AS score FROM e JOIN whole USING (query_id) WHERE mask = whole""",
-)(_conv(lambda lv, q, h: baselines.type_inferred(h, q).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score"))))
+    "exclusive_lca_ranked",
+    f"""WITH {_H}, {sqltext.ancestors()}, {sqltext.owned()}, {sqltext.node_rank('conv', 10)}, ex AS (SELECT query_id, low FROM (SELECT query_id, low, bit_or(1 << CAST(pos AS BIGINT)) AS mask FROM owned GROUP BY ALL) JOIN whole USING (query_id) WHERE mask = whole),
+sc AS (SELECT query_id, low, sum(x) AS score FROM (SELECT query_id, low, pos, max(e * pow(0.8, len(code) - len(low))) AS x FROM owned JOIN ex USING (query_id, low) JOIN r10 ON r10.node = code GROUP BY ALL) GROUP BY ALL),
+st AS (SELECT code, ws, coalesce(sum(len(ws)) OVER (PARTITION BY entity ORDER BY code ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS start FROM tok),
+spots AS (SELECT query_id, low, o.pos, start + k AS place FROM (SELECT code, ws, start, unnest(range(len(ws))) AS k FROM st) JOIN owned o USING (code) JOIN ex USING (query_id, low) JOIN q USING (query_id, pos) WHERE ws[k + 1] = q.term),
+wd AS (SELECT a.query_id, a.low, min(abs(a.place - b.place)) + 1 AS width FROM spots a JOIN spots b ON a.query_id = b.query_id AND a.low = b.low AND a.pos = 0 AND b.pos = 1 GROUP BY ALL)
+SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(score / width, 12) DESC, array_to_string(low, ',')) AS INTEGER) AS rank, array_to_string(low, ',') AS node, round(score / width, 12) AS score FROM sc JOIN wd USING (query_id, low)""",
+)(lambda s, d: (lambda a: baselines.exclusive_lca_ranked(a[2], a[1], baselines.node_rank(trees.nodes(a[0]), 10, tolerance=0.0), baselines.word_places(a[0], a[1])).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score", 12)))(_asked(s, d, "conv", "LONG")))
 query(
-    "target_types",
-    f"""WITH {_H}, f AS (SELECT query_id, pos, type, count(DISTINCT node) AS f FROM (SELECT query_id, pos, unnest(list_transform(range(2, len(code) + 1), lambda k: code[1:k])) AS node, unnest(list_transform(range(2, len(code) + 1), lambda k: array_to_string(string_split(path, '/')[1:k], '/'))) AS type FROM hits) GROUP BY ALL),
-p AS (SELECT query_id, type, ln(1 + exp(sum(ln(f)))) * pow(0.8, len(string_split(type, '/')) - 1) AS confidence FROM f JOIN (SELECT query_id, count(*) AS words FROM q GROUP BY query_id) USING (query_id) GROUP BY query_id, type, words HAVING count(*) = words)
-SELECT query_id, type, round(confidence, 6) AS confidence FROM p QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(confidence, 9) DESC, type) = 1""",
-)(_conv(lambda lv, q, h: baselines.target_types(h, q).select("query_id", "type", _r("confidence"))))
+    "type_inferred",
+    f"""WITH {_H}, {sqltext.type_counts()}, {sqltext.type_scores('conv', 4)}, whole AS (SELECT query_id, bit_or(1 << CAST(pos AS BIGINT)) AS whole FROM q GROUP BY ALL)
+SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(score, 9) DESC, array_to_string(node, ',')) AS INTEGER) AS rank, array_to_string(node, ',') AS node, round(score, 6) AS score FROM typed JOIN whole USING (query_id) WHERE mask = whole""",
+)(_conv(lambda lv, q, h: baselines.type_inferred(h, q, baselines.type_nodes(trees.nodes(lv))).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score"))))
+query("target_types", f"WITH {_H}, {sqltext.type_counts()} SELECT query_id, target AS type, round(confidence, 6) AS confidence FROM best")(_conv(lambda lv, q, h: baselines.target_types(h, q).select("query_id", "type", _r("confidence"))))
+
+
+_VALUE_AFF = f"va AS (SELECT pattern, score FROM ({sqltext.value_affinity('part', _PART)}) UNION ALL SELECT pattern, score FROM {sqltext.value_entropy('part')})"
+_NAMED = f"{sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, named AS (SELECT *, {_PAIR_NAME} AS pattern FROM cand)"
 
 
-@query("length_penalised")
+def _value_table(s: SparkSession, d: str) -> DataFrame:
+    return once(s, (d, "part", "value affinity"), lambda: builder.build_affinity(s, trees.leaves(s, d, "part"), 2, repeated=set(), measure="value"))
+
+
+def _named(s: SparkSession, d: str) -> DataFrame:
+    _, q, hits = _asked(s, d, "part", "SHORT")
+    return search.with_pattern(search.candidates(hits, q))
+
+
+query("rank_value_affinity", f"WITH {_NAMED}, {_VALUE_AFF} SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, pattern, round(score, 6) AS score FROM named JOIN va USING (pattern) WHERE score > 0")(
+    lambda s, d: search.rank_structural(_named(s, d), _value_table(s, d)).select("query_id", "rank", "answer_key", "pattern", _r("score"))
+)
+query("same_ranking_pa_va", f"WITH {_NAMED}, {_VALUE_AFF}, {_ALL_AFF}, a AS (SELECT query_id, {_RANK} AS rank, answer_key FROM named JOIN every USING (pattern) WHERE score > 0), b AS (SELECT query_id, {_RANK} AS rank, answer_key FROM named JOIN va USING (pattern) WHERE score > 0) SELECT query_id, bool_and(coalesce(a.answer_key = b.answer_key, FALSE)) AS same FROM a FULL JOIN b USING (query_id, rank) GROUP BY query_id")(
+    lambda s, d: (lambda named: metrics.same_ranking(search.rank_structural(named, _part_affinity(s, d)), search.rank_structural(named, _value_table(s, d))))(_named(s, d))
+)
+
+
+@query("length_penalised", f"WITH {_NAMED}, {_VALUE_AFF}, ml AS (SELECT path, avg(len({sqltext.words()})) AS mean_len FROM {sqltext.leaves_sql('part')} GROUP BY path), ln_ AS (SELECT query_id, answer_key, avg(mean_len) AS length FROM (SELECT query_id, answer_key, unnest(l).path AS path FROM cand) JOIN ml USING (path) GROUP BY ALL), sc AS (SELECT * EXCLUDE (score), score / length AS score FROM named JOIN va USING (pattern) JOIN ln_ USING (query_id, answer_key) WHERE score > 0) SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, round(score, 6) AS score FROM sc")
 def _length_penalised(s: SparkSession, d: str) -> DataFrame:
     lv, q, hits = _asked(s, d, "part", "SHORT")
-    va = builder.build_affinity(s, lv, 2, repeated=set(), measure="value")
+    va = _value_table(s, d)
     mean = lv.groupBy("path").agg(F.avg(F.size(D.tokens(F.col("value")))).alias("mean_len"))
     return baselines.length_penalised(search.with_pattern(search.candidates(hits, q)), va, mean).select("query_id", "rank", "answer_key", _r("score"))
 
@@ -361,10 +409,10 @@ _NAMES_TYPES = Pattern(("db/part/name", "db/part/type"), (1,))
 query("pattern_values", f"SELECT a.entity, a.value AS v1, b.value AS v2 FROM {sqltext.leaves_sql('part')} a JOIN {sqltext.leaves_sql('part')} b ON a.entity = b.entity AND a.path = 'db/part/name' AND b.path = 'db/part/type'")(lambda s, d: joins.pattern_values(trees.leaves(s, d, "part"), _NAMES_TYPES).select("entity", "v1", "v2"))
 query("prefix_strings_part", "SELECT p_partkey AS entity, '0 ' || p_partkey || ' 1 -1 2 -1 3 -1 4 -1 -1' AS prefix FROM part")(lambda s, d: joins.prefix_strings(trees.leaves(s, d, "part")))
 query("cost_counters", f"WITH {sqltext.subset_counts('part', _PART)} SELECT pattern, n_inst, count(*) AS tuples, CAST(sum(c_12) AS BIGINT) AS occurrences FROM counts GROUP BY ALL")(lambda s, d: metrics.cost_counters(joins.subset_counts(joins.instances(_index(s, d, "part"), _PART), 2), "c_12"))
-query("build_times_part")(lambda s, d: experiments.build_times(s, d, ("part",), 2, (0.0, 0.01, 0.03)))
-query("sweep_unit_part")(lambda s, d: experiments.sweep(s, d, "part", "unit", ("instance_term", "token"), eps=0.0))
+query("build_times_part")(lambda s, d: experiments.build_times(s, d, ("part",), 2))
+query("sweep_unit_part", _sweep_sql("unit", [(u, _built_sql(2, unit=u)) for u in ("instance_term", "token")]))(lambda s, d: experiments.sweep(s, d, "part", "unit", ("instance_term", "token"), eps=0.0))
 query("sweep_select_by_part", _sweep_sql("select_by", [(b, f"SELECT * FROM ({_built_sql(1)}) UNION ALL SELECT * FROM (WITH {sqltext.affinity('part', _PART, k=10, select_by=b)} SELECT pattern, 2 AS size, round(score, 6) AS score, 'PA' AS score_kind FROM aff)") for b in ("tpc", "ratio")]))(lambda s, d: experiments.sweep(s, d, "part", "select_by", ("tpc", "ratio"), eps=0.0, k=10))
-query("sweep_symmetric_conv")(lambda s, d: experiments.sweep(s, d, "conv", "symmetric", ("ordered", "unordered"), eps=0.05))
+query("sweep_symmetric_conv", _sweep_sql("symmetric", [(o, _built_sql(2, 0.05, tree="conv", only=w)) for o, w in (("ordered", ""), ("unordered", "AND (p1 <> p2 OR x1.code < x2.code)"))]))(lambda s, d: experiments.sweep(s, d, "conv", "symmetric", ("ordered", "unordered"), eps=0.05))
 
 # --- measures ----------------------------------------------------------------------------------------------------------------
 _RUN_SQL = f"{sqltext.hits('part', 'SHORT')}, {sqltext.candidates()}, good AS (SELECT * FROM hits WHERE path = meant), {sqltext.candidates('good', 'fit')}, rel AS (SELECT DISTINCT query_id, answer_key FROM fit), run AS (SELECT query_id, answer_key, row_number() OVER (PARTITION BY query_id ORDER BY size, answer_key) AS rank FROM cand), pr AS (SELECT query_id, returned, found, relevant, found / returned AS precision, found / relevant AS recall FROM (SELECT query_id, count(*) AS returned, count(r.answer_key) AS found FROM run LEFT JOIN rel r USING (query_id, answer_key) GROUP BY query_id) JOIN (SELECT query_id, count(*) AS relevant FROM rel GROUP BY query_id) USING (query_id))"
@@ -390,21 +438,47 @@ query("effectiveness_short")(lambda s, d: experiments.effectiveness(s, d, worklo
 query("effectiveness_long")(lambda s, d: experiments.effectiveness(s, d, workloads.trees_of("LONG"), "LONG", eps=0.03, mixed="tiers"))
 
 
-@query("ranking_stable")
-def _stable(s: SparkSession, d: str) -> DataFrame:
-    """Whether pruning at each threshold keeps the order of the short-field answers, and Kendall's tau to the unpruned one."""
-    lv, q, hits = _asked(s, d, "part", "SHORT")
-    named = search.with_pattern(search.candidates(hits, q))
-    ranked = {e: search.rank_structural(named, builder.build_affinity(s, lv, 2, e, repeated=set())).select("query_id", "answer_key", "rank") for e in experiments.EPSILONS}
-    out = None
-    for e in experiments.EPSILONS[1:]:
-        made = metrics.same_ranking(ranked[0.0], ranked[e]).join(metrics.kendall_tau(ranked[0.0], ranked[e]), "query_id", "left").select(F.lit(e).alias("eps"), "query_id", "same", _r("tau"))
-        out = made if out is None else out.unionByName(made)
-    return out
+query("ranking_stable")(lambda s, d: experiments.ranking_stable(s, d, "part", "SHORT"))
+query("ranking_stable_long")(lambda s, d: experiments.ranking_stable(s, d, "doc_flat", "LONG", mixed="tiers"))
+query("ranking_stable_conv")(lambda s, d: experiments.ranking_stable(s, d, "conv", "LONG", mixed="tiers"))
 
 
 # --- operators around the methods -----------------------------------------------------------------------------------------------
-query("term_cube_lang", "SELECT lang, source, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY CUBE (lang, source)")(lambda s, d: table(s, d, "documents").cube("lang", "source").agg(F.count(F.lit(1)).alias("docs"), F.sum("n_chars").alias("chars")))
+_TAGGED = f"SELECT lang, 'body' AS tag, unnest({sqltext.terms('text')}) AS term FROM documents UNION ALL SELECT lang, 'title', unnest({sqltext.terms(trees.TITLE_SQL)}) FROM documents"
+
+
+def _tagged_terms(s: SparkSession, d: str) -> DataFrame:
+    docs = table(s, d, "documents")
+    each = F.explode(F.array(F.struct(F.lit("body").alias("tag"), D.terms(F.col("text")).alias("terms")), F.struct(F.lit("title").alias("tag"), D.terms(F.expr(trees.TITLE)).alias("terms"))))
+    return docs.select("lang", each.alias("x")).select("lang", "x.tag", F.explode("x.terms").alias("term"))
+
+
+query("term_cube", f"SELECT lang, tag, count(*) AS occurrences, count(DISTINCT term) AS terms FROM ({_TAGGED}) GROUP BY CUBE (lang, tag)")(lambda s, d: _tagged_terms(s, d).groupBy("lang", "tag", "term").agg(F.count(F.lit(1)).alias("c")).cube("lang", "tag").agg(F.sum("c").alias("occurrences"), F.countDistinct("term").alias("terms")))
+_RANKED = "rank() OVER (PARTITION BY lang, tag ORDER BY n DESC) AS rank, dense_rank() OVER (PARTITION BY lang, tag ORDER BY n DESC) AS dense, ntile(4) OVER (PARTITION BY lang, tag ORDER BY n DESC, term) AS quarter, round(percent_rank() OVER (PARTITION BY lang, tag ORDER BY n DESC), 6) AS share"
+query("term_ranks", f"SELECT lang, tag, term, n, CAST(rank AS INTEGER) AS rank, CAST(dense AS INTEGER) AS dense, CAST(quarter AS INTEGER) AS quarter, share FROM (SELECT *, {_RANKED} FROM (SELECT lang, tag, term, count(*) AS n FROM ({_TAGGED}) WHERE tag = 'title' GROUP BY ALL))")(
+    lambda s, d: (lambda w: _tagged_terms(s, d).filter("tag = 'title'").groupBy("lang", "tag", "term").agg(F.count(F.lit(1)).alias("n")).select("lang", "tag", "term", "n", F.rank().over(w).alias("rank"), F.dense_rank().over(w).alias("dense"), F.ntile(4).over(Window.partitionBy("lang", "tag").orderBy(F.desc("n"), "term")).alias("quarter"), F.round(F.percent_rank().over(w), 6).alias("share")))(Window.partitionBy("lang", "tag").orderBy(F.desc("n")))
+)
+query("spend_of_a_week", "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY day RANGE BETWEEN 6 PRECEDING AND CURRENT ROW), 2) AS spent FROM (SELECT *, datediff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) AS day FROM orders)")(
+    lambda s, d: table(s, d, "orders").withColumn("day", F.datediff("o_orderdate", F.lit("1970-01-01").cast("date"))).select("o_orderkey", F.round(F.sum("o_totalprice").over(Window.partitionBy("o_custkey").orderBy("day").rangeBetween(-6, 0)), 2).alias("spent"))
+)
+query("label_full_join", "SELECT d.doc_id IS NULL AS no_text, l.doc_id IS NULL AS no_label, count(*) AS n FROM documents d FULL JOIN labels l USING (doc_id) GROUP BY ALL")(
+    lambda s, d: table(s, d, "documents").select("doc_id", F.lit(True).alias("t")).join(table(s, d, "labels").select("doc_id", F.lit(True).alias("l")), "doc_id", "full").groupBy(F.col("t").isNull().alias("no_text"), F.col("l").isNull().alias("no_label")).agg(F.count(F.lit(1)).alias("n"))
+)
+query("line_hash_join", "SELECT p_brand, count(*) AS n, CAST(sum(l_quantity) AS BIGINT) AS quantity FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY p_brand")(
+    lambda s, d: table(s, d, "lineitem").join(table(s, d, "part").hint("shuffle_hash"), F.col("l_partkey") == F.col("p_partkey")).groupBy("p_brand").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").cast("long").alias("quantity"))
+)
+query("subtree_values_conv", f"SELECT array_to_string(code[1:2], ',') AS node, string_agg(value, ' ' ORDER BY code) AS value FROM (SELECT CAST(string_split(dewey, ',') AS BIGINT[]) AS code, value FROM {sqltext.leaves_sql('conv')}) GROUP BY code[1:2]")(lambda s, d: joins.subtree_values(trees.leaves(s, d, "conv"), 1).select(D.show(F.col("node")).alias("node"), "value"))
+query("collective_entropy_udaf", f"SELECT path, round(entropy, 6) AS entropy FROM {sqltext.collective('part')}")(lambda s, d: leafindex.collective_entropy_udaf(leafindex.path_terms(_index(s, d, "part"))).select("path", _r("entropy")))
+
+
+@query("keyword_table_function", f"SELECT entity FROM {_MATCHES} WHERE term IN ('promo', 'bolt') GROUP BY entity HAVING count(DISTINCT term) = 2")
+def _keyword_function(s: SparkSession, d: str) -> DataFrame:
+    """Search as a table function of SQL."""
+    search.register_sql(s, once(s, (d, "part", "matches"), lambda: search.matches(trees.leaves(s, d, "part"))))
+    return s.sql("SELECT entity FROM keyword_entities('PROMO bolt')")
+
+
+query("group_cube_lang", "SELECT lang, source, count(*) AS docs, CAST(sum(n_chars) AS BIGINT) AS chars FROM documents GROUP BY CUBE (lang, source)")(lambda s, d: table(s, d, "documents").cube("lang", "source").agg(F.count(F.lit(1)).alias("docs"), F.sum("n_chars").alias("chars")))
 query("term_rollup_lang", "SELECT lang, source, count(*) AS docs FROM documents GROUP BY ROLLUP (lang, source)")(lambda s, d: table(s, d, "documents").rollup("lang", "source").agg(F.count(F.lit(1)).alias("docs")))
 query("topk_terms", f"SELECT term, freq FROM {sqltext.path_terms('doc_flat')} WHERE path = 'db/doc/body' ORDER BY freq DESC, term LIMIT 25")(lambda s, d: leafindex.path_terms(_index(s, d, "doc_flat").filter("path = 'db/doc/body'")).orderBy(F.desc("freq"), "term").limit(25).select("term", "freq"))
 query("topk_terms_per_lang", f"WITH t AS (SELECT lang, term, count(*) AS n FROM (SELECT lang, unnest({sqltext.terms('text')}) AS term FROM documents) GROUP BY ALL) SELECT lang, CAST(rank AS INTEGER) AS rank, term, n FROM (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY n DESC, term) AS rank FROM t) WHERE rank <= 5")(
@@ -415,7 +489,11 @@ query("role_pivot", "SELECT conv_id, count(*) FILTER (role = 'system') AS system
 query("field_profile", f"SELECT path, round(avg(len), 6) AS mean_len, CAST(max(len) AS INTEGER) AS most, arg_max(entity, (len, -entity)) AS longest FROM (SELECT entity, path, len({sqltext.words()}) AS len FROM {_LEAVES}) GROUP BY path")(
     lambda s, d: trees.leaves(s, d, "doc_flat").select("entity", "path", F.size(D.tokens(F.col("value"))).alias("len")).groupBy("path").agg(F.round(F.avg("len"), 6).alias("mean_len"), F.max("len").alias("most"), F.max_by("entity", F.struct("len", -F.col("entity"))).alias("longest"))
 )
-query("near_titles", "WITH t AS (SELECT n_nationkey AS id, n_name AS name FROM nation) SELECT a.id AS id_1, b.id AS id_2, CAST(levenshtein(a.name, b.name) AS INTEGER) AS distance FROM t a JOIN t b ON a.id < b.id WHERE levenshtein(a.name, b.name) <= 2")(
+_NEXT_TITLE = "lag(title) OVER (PARTITION BY lang ORDER BY title)"
+query("near_titles", f"SELECT lang, title, before, CAST(levenshtein(title, before) AS INTEGER) AS distance FROM (SELECT lang, title, {_NEXT_TITLE} AS before FROM (SELECT DISTINCT lang, {trees.TITLE_SQL} AS title FROM documents WHERE length(trim({trees.TITLE_SQL})) > 0)) WHERE levenshtein(title, before) <= 12")(
+    lambda s, d: table(s, d, "documents").select("lang", F.expr(trees.TITLE).alias("title")).filter(F.length(F.trim("title")) > 0).distinct().withColumn("before", F.lag("title").over(Window.partitionBy("lang").orderBy("title"))).withColumn("distance", F.levenshtein("title", "before")).filter("distance <= 12")
+)
+query("near_nations", "WITH t AS (SELECT n_nationkey AS id, n_name AS name FROM nation) SELECT a.id AS id_1, b.id AS id_2, CAST(levenshtein(a.name, b.name) AS INTEGER) AS distance FROM t a JOIN t b ON a.id < b.id WHERE levenshtein(a.name, b.name) <= 2")(
     lambda s, d: (lambda t: t.alias("a").join(F.broadcast(t.alias("b")), F.col("a.id") < F.col("b.id")).select(F.col("a.id").alias("id_1"), F.col("b.id").alias("id_2"), F.levenshtein("a.name", "b.name").alias("distance")).filter("distance <= 2"))(table(s, d, "nation").select(F.col("n_nationkey").alias("id"), F.col("n_name").alias("name")))
 )
 query("path_wildcard", f"SELECT path, count(*) AS n FROM {sqltext.leaves_sql('order')} WHERE regexp_matches(path, '^db/order/[^/]+/name$') OR path LIKE 'db/order/line/%' GROUP BY path")(lambda s, d: trees.leaves(s, d, "order").filter(F.col("path").rlike("^db/order/[^/]+/name$") | F.col("path").startswith("db/order/line/")).groupBy("path").agg(F.count(F.lit(1)).alias("n")))
@@ -455,9 +533,7 @@ _PART_TYPES = "p_partkey long, p_name string, p_brand string, p_type string, p_s
 query("xml_roundtrip", "SELECT p_partkey, p_name, p_brand, p_type, p_size FROM part")(lambda s, d: (lambda p: markup.from_xml(markup.to_xml(p, "part"), T.StructType.fromDDL(_PART_TYPES)))(table(s, d, "part").select("p_partkey", "p_name", "p_brand", "p_type", "p_size")))
 
 
-# --- the names that the blueprint plans, where the above are finer -----------------------------------------------------------------
-for _new, _old in (("path_kind", "path_kind_order"), ("candidates_two_kw", "candidates_part"), ("rank_blended", "rank_blended_08"), ("avg_precision", "avg_precision_returned")):
-    query(_new, SQL[_old])(QUERIES[_old])
+# --- several trees in one, and pair entropies ------------------------------------------------------------------------------------
 query("collective_entropy_all", " UNION ALL ".join(f"SELECT '{t}' AS tree, path, n_occ, n_terms, round(entropy, 6) AS entropy FROM {sqltext.collective(t)}" for t in ("part", "doc_flat", "conv")))(
     lambda s, d: leafindex.collective_entropy(leafindex.path_terms(_index(s, d, "part"))).select(F.lit("part").alias("tree"), "path", "n_occ", "n_terms", _r("entropy")).unionByName(leafindex.collective_entropy(leafindex.path_terms(_index(s, d, "doc_flat"))).select(F.lit("doc_flat").alias("tree"), "path", "n_occ", "n_terms", _r("entropy"))).unionByName(leafindex.collective_entropy(leafindex.path_terms(_index(s, d, "conv"))).select(F.lit("conv").alias("tree"), "path", "n_occ", "n_terms", _r("entropy")))
 )

@@ -12,6 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.window import Window
 
 from treecorr.functions.store import shared_dir
+from treecorr.plans import builder
 
 
 def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
@@ -63,10 +64,40 @@ def with_watermark(rows: DataFrame, late: str = "10 minutes") -> DataFrame:
 
 
 def new_paths(leaf_stream: DataFrame, known: list[str]) -> DataFrame:
-    """Root-paths that are not known yet, each once."""
+    """Root-paths that are not known yet, each once; the state holds one key for each path, so it is schema-sized."""
     return leaf_stream.select("path").filter(~F.col("path").isin(*known)).dropDuplicates(["path"])
 
 
+def refresh_affinity(leaf_stream: DataFrame, folder: str, affinity: DataFrame | None = None, **options) -> DataFrame:
+    """Takes in a stream of leaves and keeps an affinity table up with new structure; returns the last table.
+
+    Each micro-batch stores its leaves under its own number, so one that is repeated replaces itself.  Only a batch that
+    brings root-paths without an entry costs a build, and that joins only the patterns that touch them; all other scores
+    stay as they were stored, as changed values are left to the next full build.
+    """
+    spark = leaf_stream.sparkSession
+    state = {"table": affinity}
+
+    def step(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/leaves/batch={number}")
+        known = {r["path"] for r in _single_paths(state["table"]).collect()} if state["table"] is not None else set()
+        new = {r["path"] for r in batch.select("path").distinct().collect()} - known
+        if new:
+            leaves = spark.read.schema(batch.schema).parquet(f"{folder}/leaves").select(*batch.columns)
+            held = state["table"] if state["table"] is not None else spark.createDataFrame([], builder.AFFINITY)
+            made = builder.extend_affinity(spark, held, leaves, new, **options)
+            builder.save_affinity(made, f"{folder}/affinity-{number}")
+            state["table"] = builder.load_affinity(spark, f"{folder}/affinity-{number}")
+
+    run_to_end(leaf_stream, each=step)
+    return state["table"] if state["table"] is not None else spark.createDataFrame([], builder.AFFINITY)
+
+
+def _single_paths(affinity: DataFrame) -> DataFrame:
+    """Root-paths that have an entry of size 1."""
+    return affinity.filter("size = 1").select(F.regexp_replace(F.regexp_replace("pattern", "( -1)+$", ""), " ", "/").alias("path"))
+
+
 def deduplicated(rows: DataFrame, keys: list[str], late: str = "10 minutes") -> DataFrame:
     return _timed(rows).withWatermark("ts", late).dropDuplicatesWithinWatermark(keys)
 
