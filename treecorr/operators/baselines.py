@@ -5,6 +5,10 @@ Node answers are found with keyword masks over ancestors; leaf-set answers are f
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
@@ -123,24 +127,66 @@ def compact_valuable(answers: DataFrame, hits: DataFrame, queries: DataFrame) ->
     return alike.join(claimed, ["query_id", "answer_key"], "left_anti")
 
 
-def node_rank(all_nodes: DataFrame, rounds: int = 20, down: float = 0.425, up: float = 0.425, tolerance: float = 1e-6) -> DataFrame:
-    """node, score: rank that flows along containment both ways, over the whole tree.  Nodes are known by 64-bit keys
-    while it flows, and each round is stored, so lineage stays short."""
-    tree = materialize(all_nodes.select(F.col("dewey").alias("node"), F.xxhash64("dewey").alias("id"), F.xxhash64("parent").alias("above")))
-    n = max(tree.count(), 1)
-    kids = tree.groupBy(F.col("above").alias("id")).agg(F.count(F.lit(1)).alias("kids"))
-    links = materialize(tree.select("id", "above").join(kids, "id", "left"))
-    score = materialize(links.select("id", "above", "kids", F.lit(1.0 / n).alias("e")))
-    for _ in range(rounds):
-        below = score.groupBy(F.col("above").alias("id")).agg(F.sum("e").alias("e_kids"))
-        given = score.filter("kids > 0").select(F.col("id").alias("above"), (F.col("e") / F.col("kids")).alias("share"))
-        flow = (1 - down - up) / n + down * F.coalesce("share", F.lit(0.0)) + up * F.coalesce("e_kids", F.lit(0.0))
-        new = materialize(score.join(given, "above", "left").join(below, "id", "left").select("id", "above", "kids", flow.alias("next"), "e"))
-        change = new.agg(F.sum(F.abs(F.col("next") - F.col("e")))).first()[0] or 0.0
-        score = new.select("id", "above", "kids", F.col("next").alias("e"))
-        if change < tolerance:
-            break
-    return tree.join(score, "id").select("node", F.col("e").alias("score"))
+def _spread_ranks(n: int, tops: int, rounds: int, down: float, up: float, root: list[float] | None):
+    """One partition of whole entities through all rounds, with numpy.  Without ``root`` (its rank in each round) it gives what the
+    level-1 nodes sum up to, apart from the root's influence and per unit of it; with ``root`` the final ranks."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = list(batches)
+        if not held:
+            return
+        t = pa.Table.from_batches(held)
+        ids, above = (t[c].to_numpy() for c in ("id", "above"))
+        order = np.argsort(ids)
+        at = order[np.minimum(np.searchsorted(ids, above, sorter=order), len(ids) - 1)]
+        inner = np.flatnonzero(ids[at] == above)  # all others are at level 1
+        parent, top = at[inner], np.setdiff1d(np.arange(len(ids)), inner)
+        share = down / np.bincount(parent, minlength=len(ids))[parent]
+
+        def flow(e: np.ndarray) -> np.ndarray:
+            out = up * np.bincount(parent, e[inner], len(ids))
+            out[inner] += share * e[parent]
+            return out
+
+        e, unit = np.full(len(ids), 1.0 / n), np.zeros(len(ids))
+        unit[top] = down / tops
+        plain, per_unit = [], []
+        for k in range(rounds):
+            plain.append(float(e[top].sum()))
+            per_unit.append(float(unit[top].sum()))
+            e = flow(e) + (1 - down - up) / n
+            if root is None:
+                unit = flow(unit)
+            else:
+                e[top] += down / tops * root[k]
+        if root is None:
+            yield pa.RecordBatch.from_arrays([pa.array(range(rounds), pa.int32()), pa.array(plain), pa.array(per_unit)], names=["k", "plain", "per_unit"])
+        else:
+            yield from pa.table({"node": t["node"], "score": pa.array(e)}).to_batches()
+
+    return run
+
+
+def node_rank(all_nodes: DataFrame, rounds: int = 20, down: float = 0.425, up: float = 0.425) -> DataFrame:
+    """node, score: rank that flows along containment both ways, over the whole tree.
+
+    Only the database root joins entities, and its influence is linear.  So each partition of whole entities goes through all
+    rounds by itself, for its own part and for the part per unit of the root's rank; their sums give the root's rank in each
+    round, and with it a second pass gives all ranks.  Two shuffles by entity stand for ``rounds`` of them.  (Changes shrink
+    by 0.85 a round, so a tolerance of 1e-6 would not end twenty rounds early.)
+    """
+    tree = all_nodes.select("entity", F.col("dewey").alias("node"), F.xxhash64("dewey").alias("id"), F.xxhash64("parent").alias("above"))
+    sizes = tree.agg(F.count(F.lit(1)).alias("n"), F.count_if(F.size("node") == 2).alias("tops")).first()
+    n, tops = max(sizes["n"], 1), max(sizes["tops"], 1)
+    below = tree.filter(F.size("node") > 1).repartition("entity")
+    sums = below.select("id", "above").mapInArrow(_spread_ranks(n, tops, rounds, down, up, None), "k int, plain double, per_unit double")
+    by_round = {r["k"]: r for r in sums.groupBy("k").agg(F.sum("plain").alias("plain"), F.sum("per_unit").alias("per_unit")).collect()}
+    root = [1.0 / n]
+    for k in range(rounds if by_round else 0):
+        top = by_round[k]["plain"] + sum(root[s] * by_round[k - 1 - s]["per_unit"] for s in range(k))
+        root.append((1 - down - up) / n + up * top)
+    ranked = below.select("node", "id", "above").mapInArrow(_spread_ranks(n, tops, rounds, down, up, root), "node array<long>, score double")
+    return ranked.unionByName(tree.filter(F.size("node") == 1).select("node", F.lit(root[-1]).alias("score")))
 
 
 def word_places(leaves: DataFrame, queries: DataFrame) -> DataFrame:

@@ -102,7 +102,7 @@ def runs(spark: SparkSession, sf_dir: str, tree: str, which: str = "", eps: floa
     all_nodes = materialize(trees.nodes(leaves))
     unranked = lambda d: search._ranked(d.withColumn("score", F.lit(1.0)))
     node_run = lambda nodes, below=False: unranked(baselines.as_answers(nodes, answers, below))
-    elca = baselines.exclusive_lca_ranked(hits, queries, baselines.node_rank(all_nodes), baselines.word_places(leaves, queries))
+    elca = baselines.exclusive_lca_ranked(hits, queries, materialize(baselines.node_rank(all_nodes)), baselines.word_places(leaves, queries))
     typed = baselines.type_inferred(hits, queries, baselines.type_nodes(all_nodes))
     by_node = lambda nodes, below: search._ranked(_scored_by_node(nodes, answers, below))
     methods = {

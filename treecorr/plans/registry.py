@@ -358,7 +358,7 @@ i AS (SELECT query_id, answer_key, size, nodes, sum(x) / sqrt(2) AS sim, count(*
 r AS (SELECT *, sim / nodes * (1 + 0.1 * nested) AS score FROM i)
 SELECT query_id, CAST({_RANK} AS INTEGER) AS rank, answer_key, round(score, 6) AS score FROM r""",
 )(lambda s, d: (lambda a: baselines.interconnected(search.candidates(a[2], a[1]), a[2], a[1], baselines.leaf_norms(once(s, (d, "part", "matches"), lambda: search.matches(a[0])))).select("query_id", "rank", "answer_key", _r("score")))(_asked(s, d, "part", "SHORT")))
-query("node_rank", f"WITH {sqltext.node_rank('part', 10)} SELECT array_to_string(node, ',') AS node, round(e, 12) AS score FROM r10")(lambda s, d: baselines.node_rank(trees.nodes(trees.leaves(s, d, "part")), 10, tolerance=0.0).select(D.show(F.col("node")).alias("node"), _r("score", 12)))
+query("node_rank", f"WITH {sqltext.node_rank('part', 10)} SELECT array_to_string(node, ',') AS node, round(e, 12) AS score FROM r10")(lambda s, d: baselines.node_rank(trees.nodes(trees.leaves(s, d, "part")), 10).select(D.show(F.col("node")).alias("node"), _r("score", 12)))
 query(
     "exclusive_lca_ranked",
     f"""WITH {_H}, {sqltext.ancestors()}, {sqltext.owned()}, {sqltext.node_rank('conv', 10)}, ex AS (SELECT query_id, low FROM (SELECT query_id, low, bit_or(1 << CAST(pos AS BIGINT)) AS mask FROM owned GROUP BY ALL) JOIN whole USING (query_id) WHERE mask = whole),
@@ -367,7 +367,7 @@ st AS (SELECT code, ws, coalesce(sum(len(ws)) OVER (PARTITION BY entity ORDER BY
 spots AS (SELECT query_id, low, o.pos, start + k AS place FROM (SELECT code, ws, start, unnest(range(len(ws))) AS k FROM st) JOIN owned o USING (code) JOIN ex USING (query_id, low) JOIN q USING (query_id, pos) WHERE ws[k + 1] = q.term),
 wd AS (SELECT a.query_id, a.low, min(abs(a.place - b.place)) + 1 AS width FROM spots a JOIN spots b ON a.query_id = b.query_id AND a.low = b.low AND a.pos = 0 AND b.pos = 1 GROUP BY ALL)
 SELECT query_id, CAST(row_number() OVER (PARTITION BY query_id ORDER BY round(score / width, 12) DESC, array_to_string(low, ',')) AS INTEGER) AS rank, array_to_string(low, ',') AS node, round(score / width, 12) AS score FROM sc JOIN wd USING (query_id, low)""",
-)(lambda s, d: (lambda a: baselines.exclusive_lca_ranked(a[2], a[1], baselines.node_rank(trees.nodes(a[0]), 10, tolerance=0.0), baselines.word_places(a[0], a[1])).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score", 12)))(_asked(s, d, "conv", "LONG")))
+)(lambda s, d: (lambda a: baselines.exclusive_lca_ranked(a[2], a[1], baselines.node_rank(trees.nodes(a[0]), 10), baselines.word_places(a[0], a[1])).select("query_id", "rank", D.show(F.col("node")).alias("node"), _r("score", 12)))(_asked(s, d, "conv", "LONG")))
 query(
     "type_inferred",
     f"""WITH {_H}, {sqltext.type_counts()}, {sqltext.type_scores('conv', 4)}, whole AS (SELECT query_id, bit_or(1 << CAST(pos AS BIGINT)) AS whole FROM q GROUP BY ALL)
