@@ -33,6 +33,6 @@ def test_query(spark, con, name):
     assert plain(out.select(*names).collect()) == plain(con.sql(f"SELECT {', '.join(names)} FROM ({registry.oracle_sql()[name]})").fetchall())
 
 
-@pytest.mark.parametrize("name", ["nodes_page", "wrap_mixed_page", "ranking_stable", "ranking_stable_conv", "shortcut_sample", "build_times_part", "shred_html_udtf"])
+@pytest.mark.parametrize("name", ["nodes_page", "wrap_mixed_page", "ranking_stable", "shortcut_sample", "build_times_part", "shred_html_udtf"])
 def test_query_without_sql_gives_rows(spark, name):
     assert registry.queries()[name](spark, SF).count() > 0

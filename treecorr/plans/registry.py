@@ -244,6 +244,7 @@ query("extend_affinity_part", _built_sql(2, 0.01))(
 )
 query("sweep_k_part", _sweep_sql("k", [(k, _built_sql(2, k=k)) for k in experiments.KS]))(lambda s, d: experiments.sweep(s, d, "part", "k", experiments.KS, eps=0.0))
 query("sweep_size_factor", _sweep_sql("g", [(g, _built_sql(3, g=g)) for g in ("square", "none")]))(lambda s, d: experiments.sweep(s, d, "part", "g", ("square", "none"), max_size=3, eps=0.0))
+query("build_affinity_doc", _built_sql(2, 0.01, tree="doc_flat"))(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "doc_flat"), 2, 0.01, repeated=set()).select("pattern", "size", _r("score"), "score_kind"))
 query("build_affinity_conv", _built_sql(2, 0.05, tree="conv"))(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "conv"), 2, 0.05, repeated=REPEATED["conv"]).select("pattern", "size", _r("score"), "score_kind"))
 query("build_affinity_order", _built_sql(2, 0.02, tree="order"))(lambda s, d: builder.build_affinity(s, trees.leaves(s, d, "order"), 2, 0.02, repeated=REPEATED["order"]).select("pattern", "size", _r("score"), "score_kind"))
 query("sweep_max_size", _sweep_sql("max_size", [(n, _built_sql(n)) for n in (2, 3, 4, 5)]))(lambda s, d: experiments.sweep(s, d, "part", "max_size", (2, 3, 4, 5), eps=0.0))
@@ -440,7 +441,6 @@ query("effectiveness_long")(lambda s, d: experiments.effectiveness(s, d, workloa
 
 query("ranking_stable")(lambda s, d: experiments.ranking_stable(s, d, "part", "SHORT"))
 query("ranking_stable_long")(lambda s, d: experiments.ranking_stable(s, d, "doc_flat", "LONG", mixed="tiers"))
-query("ranking_stable_conv")(lambda s, d: experiments.ranking_stable(s, d, "conv", "LONG", mixed="tiers"))
 
 
 # --- operators around the methods -----------------------------------------------------------------------------------------------
