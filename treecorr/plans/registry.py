@@ -490,8 +490,9 @@ query("field_profile", f"SELECT path, round(avg(len), 6) AS mean_len, CAST(max(l
     lambda s, d: trees.leaves(s, d, "doc_flat").select("entity", "path", F.size(D.tokens(F.col("value"))).alias("len")).groupBy("path").agg(F.round(F.avg("len"), 6).alias("mean_len"), F.max("len").alias("most"), F.max_by("entity", F.struct("len", -F.col("entity"))).alias("longest"))
 )
 _NEXT_TITLE = "lag(title) OVER (PARTITION BY lang ORDER BY title)"
-query("near_titles", f"SELECT lang, title, before, CAST(levenshtein(title, before) AS INTEGER) AS distance FROM (SELECT lang, title, {_NEXT_TITLE} AS before FROM (SELECT DISTINCT lang, {trees.TITLE_SQL} AS title FROM documents WHERE length(trim({trees.TITLE_SQL})) > 0)) WHERE levenshtein(title, before) <= 12")(
-    lambda s, d: table(s, d, "documents").select("lang", F.expr(trees.TITLE).alias("title")).filter(F.length(F.trim("title")) > 0).distinct().withColumn("before", F.lag("title").over(Window.partitionBy("lang").orderBy("title"))).withColumn("distance", F.levenshtein("title", "before")).filter("distance <= 12")
+_TITLES_APART = "levenshtein(regexp_replace(title, '[^ -~]', '?', 'g'), regexp_replace(before, '[^ -~]', '?', 'g'))"  # all letters beyond ASCII count as one, as DuckDB's distance is between bytes
+query("near_titles", f"SELECT * FROM (SELECT lang, title, before, CAST({_TITLES_APART} AS INTEGER) AS distance FROM (SELECT lang, title, {_NEXT_TITLE} AS before FROM (SELECT DISTINCT lang, {trees.TITLE_SQL} AS title FROM documents WHERE length(trim({trees.TITLE_SQL})) > 0))) WHERE distance <= 12")(
+    lambda s, d: table(s, d, "documents").select("lang", F.expr(trees.TITLE).alias("title")).filter(F.length(F.trim("title")) > 0).distinct().withColumn("before", F.lag("title").over(Window.partitionBy("lang").orderBy("title"))).withColumn("distance", F.levenshtein(F.regexp_replace("title", "[^ -~]", "?"), F.regexp_replace("before", "[^ -~]", "?"))).filter("distance <= 12")
 )
 query("near_nations", "WITH t AS (SELECT n_nationkey AS id, n_name AS name FROM nation) SELECT a.id AS id_1, b.id AS id_2, CAST(levenshtein(a.name, b.name) AS INTEGER) AS distance FROM t a JOIN t b ON a.id < b.id WHERE levenshtein(a.name, b.name) <= 2")(
     lambda s, d: (lambda t: t.alias("a").join(F.broadcast(t.alias("b")), F.col("a.id") < F.col("b.id")).select(F.col("a.id").alias("id_1"), F.col("b.id").alias("id_2"), F.levenshtein("a.name", "b.name").alias("distance")).filter("distance <= 2"))(table(s, d, "nation").select(F.col("n_nationkey").alias("id"), F.col("n_name").alias("name")))
