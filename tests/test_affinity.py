@@ -113,6 +113,13 @@ def plan_of(df):
     return df._jdf.queryExecution().executedPlan().toString()
 
 
+def test_instance_joins_broadcast_no_leaf(spark):
+    """Small files can hold more leaves than the driver has memory for, so only the table of patterns is broadcast."""
+    for n, ps in builder.candidate_patterns(trees.leaves(spark, SF, "part"), set(), 3).items():
+        plan = plan_of(joins.instances(leafindex.leaf_index(trees.leaves(spark, SF, "part")), ps))
+        assert plan.count("SortMergeJoin") == n - 1 and plan.count("BroadcastExchange") == 1
+
+
 def test_instance_joins_move_no_leaf(spark):
     """The build's index is dealt out by entity, so neither pairs nor triples shuffle a leaf to meet another."""
     leaves = trees.leaves(spark, SF, "conv")
