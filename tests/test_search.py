@@ -201,6 +201,14 @@ def test_bucketed_index_needs_no_exchange(spark):
     spark.sql("DROP TABLE leaf_index_test")
 
 
+@pytest.mark.parametrize("mode", ["full", "bare", "scan"])
+def test_expanded_answers_broadcast_no_leaf(spark, mode):
+    """The leaves of a few MB of Parquet may be more than the driver's memory."""
+    ranked = spark.createDataFrame([("q", 1, 7, [([0, 7, 1], "db/part/brand")], 1, 2)], "query_id string, rank int, entity long, leaves array<struct<dewey: array<long>, path: string>>, size int, lca_level int")
+    plan = search.expand_answers(ranked, trees.leaves(spark, SF, "part"), mode)._jdf.queryExecution().executedPlan().toString()
+    assert "SortMergeJoin" in plan and "Broadcast" not in plan
+
+
 def test_streams_equal_batches(spark):
     events = trees.table(spark, SF, "events")
     show = lambda d: sorted(map(str, d.collect()))
