@@ -209,6 +209,15 @@ def test_expanded_answers_broadcast_no_leaf(spark, mode):
     assert "SortMergeJoin" in plan and "Broadcast" not in plan
 
 
+def test_what_streams_bring_is_stored_not_held(spark):
+    """Rows of a stream go to files in every mode, never into the driver."""
+    events = streams.event_stream(spark, SF)
+    out = {"append": streams.run_to_end(events), "complete": streams.run_to_end(streams.sessions(events), "complete"), "update": streams.run_to_end(streams.path_counts(events.select(F.col("event_type").alias("path"))), "update")}
+    want = trees.table(spark, SF, "events")
+    assert all(d.inputFiles() for d in out.values())
+    assert [out[m].count() for m in out] == [want.count(), streams.sessions(want).count(), want.select("event_type").distinct().count()]
+
+
 def test_streams_equal_batches(spark):
     events = trees.table(spark, SF, "events")
     show = lambda d: sorted(map(str, d.collect()))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from pyspark.sql.window import Window
 
-from treecorr.functions.store import shared_dir
+from treecorr.functions.store import shared_dir, until_exit
 from treecorr.plans import builder
 
 
@@ -25,12 +25,23 @@ def event_stream(spark: SparkSession, sf_dir: str, name: str = "events") -> Data
 
 
 def run_to_end(stream: DataFrame, mode: str = "append", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
-    """Processes all that is there and returns what came out."""
-    name = f"out_{uuid.uuid4().hex}"
-    writer = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{shared_dir(stream.sparkSession)}/stream-{name}")
-    q = (writer.foreachBatch(each) if each else writer.format("memory").queryName(name)).start()
+    """Processes all that is there and returns what came out, which executors write to the shared folder batch by batch.
+
+    A batch that is repeated replaces itself.  With ``complete`` the last batch holds everything.
+    """
+    spark, name = stream.sparkSession, f"out_{uuid.uuid4().hex}"
+    path, done = f"{shared_dir(spark)}/{name}", []
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch-{number}")
+        done[:] = [n for n in done if n != number and mode != "complete"] + [number]
+
+    q = stream.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{shared_dir(spark)}/stream-{name}").foreachBatch(each or keep).start()
     q.awaitTermination()
-    return stream.sparkSession.table(name) if not each else stream.sparkSession.range(0).drop("id")
+    if each:
+        return spark.range(0).drop("id")
+    until_exit(spark, path)
+    return spark.read.schema(stream.schema).parquet(*[f"{path}/batch-{n}" for n in done]) if done else spark.createDataFrame([], stream.schema)
 
 
 def _windowed(rows: DataFrame, window: Column) -> DataFrame:
