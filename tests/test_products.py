@@ -43,3 +43,14 @@ def test_all_pairs_of_the_orders_spread_no_leaf_by_pattern(spark, monkeypatch):
     monkeypatch.setattr(joins, "pair_counts_factorised", None)
     monkeypatch.setattr(joins, "pair_singles", None)
     assert queries()["presence_affinity_order"](spark, SF).count() == 119
+
+
+def test_build_of_many_patterns_counts_by_products(spark, monkeypatch):
+    leaves = trees.leaves(spark, SF, "order").filter("entity % 16 = 0")
+    options = {"max_size": 2, "eps": 0.02, "repeated": trees.REPEATED["order"]}
+    show = lambda d: sorted((r["pattern"], round(r["score"], 9)) for r in d.collect())
+    with monkeypatch.context() as m:
+        m.setattr(products, "MANY_PATTERNS", 10**9)
+        want = show(builder.build_affinity(spark, leaves, **options))
+    monkeypatch.setattr(joins, "pair_counts_factorised", None)
+    assert show(builder.build_affinity(spark, leaves, **options)) == want
