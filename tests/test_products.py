@@ -54,3 +54,40 @@ def test_build_of_many_patterns_counts_by_products(spark, monkeypatch):
         want = show(builder.build_affinity(spark, leaves, **options))
     monkeypatch.setattr(joins, "pair_counts_factorised", None)
     assert show(builder.build_affinity(spark, leaves, **options)) == want
+
+
+def test_tau_and_inversions_equal_all_pairs(spark):
+    from itertools import combinations
+
+    import numpy as np
+
+    from treecorr.operators import metrics
+
+    rng, rows_a, rows_b, want = np.random.default_rng(3), [], [], {}
+    for q, n in enumerate((1, 2, 3, 7, 64, 65)):
+        x, y = rng.permutation(n) + 1, rng.permutation(n) * 3 + 1
+        rows_a += [(f"q{q}", f"a{i}", int(v)) for i, v in enumerate(x)] + [(f"q{q}", "only here", n + 1)]
+        rows_b += [(f"q{q}", f"a{i}", int(v)) for i, v in enumerate(y)]
+        agree = sum((x[i] < x[j]) == (y[i] < y[j]) for i, j in combinations(range(n), 2))
+        if pairs := n * (n - 1) // 2:
+            want[f"q{q}"] = (2 * agree - pairs) / pairs
+    a, b = (spark.createDataFrame(r, "query_id string, answer_key string, rank int") for r in (rows_a, rows_b))
+    assert {r["query_id"]: pytest.approx(r["tau"]) for r in metrics.kendall_tau(a, b).collect()} == want
+    assert metrics.inversions(np.arange(300_000)[::-1]) == 300_000 * 299_999 // 2  # as all pairs no test could form
+
+
+def test_node_places_are_the_nodes_and_named_patterns_read_only_their_paths(spark):
+    leaves = trees.leaves(spark, SF, "order").filter("entity % 64 = 0")
+    places = trees.node_places(leaves)
+    assert places.exceptAll(trees.nodes(leaves).select(places.columns)).count() == 0 == trees.nodes(leaves).select(places.columns).exceptAll(places).count()
+    names = {p.name for p in _pairs("order") if set(p.paths) == {"db/order/priority", "db/order/line/part/name"}}
+    assert {r["path"] for r in builder.leaves_of(leaves, names).select("path").distinct().collect()} == {"db/order/priority", "db/order/line/part/name"}
+
+
+def test_named_patterns_of_short_leaves_score_alike_either_way(spark, monkeypatch):
+    leaves = trees.leaves(spark, SF, "order").filter("entity % 16 = 0")
+    names = {p.name for p in _pairs("order") if set(p.paths) <= {"db/order/priority", "db/order/line/part/name"}}
+    show = lambda m: sorted((r["pattern"], round(r["score"], 9)) for r in builder.affinity_of(leaves, names, 0.02, measure=m).collect())
+    got = {m: show(m) for m in ("presence", "value")}
+    monkeypatch.setattr(products, "fits", lambda *_: False)
+    assert len(names) == 2 and got == {m: show(m) for m in got}
