@@ -37,3 +37,11 @@ def test_all_short_strings_of_random_vocabularies(monkeypatch):
             by_hand = [table.ranks[t] for t in table.merged(word)]
             assert machine.encode(word) == by_hand, (seed, word)
             assert list(machine.stream([word[:3], word[3:]])) == by_hand, (seed, word)
+
+
+def test_long_entries_after_a_reset(monkeypatch):
+    monkeypatch.setattr(bpe, "MAX_TRANSITIONS", 60)
+    ranks = {b"a": 0, b"b": 1, b"x": 2} | {b"ab" * (1 << n): 3 + n for n in range(11)} | {b"x" + b"ab" * 1024: 14}
+    machine = bpe.Transducer(bpe.MergeTable(ranks))
+    word = b"x" + b"ab" * 1100 + b"a"
+    assert machine.encode(word) == [ranks[t] for t in machine.table.merged(word)]
