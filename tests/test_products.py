@@ -91,3 +91,38 @@ def test_named_patterns_of_short_leaves_score_alike_either_way(spark, monkeypatc
     got = {m: show(m) for m in ("presence", "value")}
     monkeypatch.setattr(products, "fits", lambda *_: False)
     assert len(names) == 2 and got == {m: show(m) for m in got}
+
+
+def test_a_task_takes_some_whole_entities_at_a_time(monkeypatch):
+    """A bucket's leaves at once, with all their sums, were more than an executor's memory at 60 times sf0.1."""
+    import numpy as np
+    import pyarrow as pa
+
+    rng, rows_ = np.random.default_rng(5), []
+    for entity in range(1, 301):
+        rows_.append((entity, [0, entity, 1], 0, [entity, 7]))
+        rows_ += [(entity, [0, entity, 100 + i, 1], 1, [1000 + int(rng.integers(20))]) for i in range(int(rng.integers(1, 9)))]
+    rows_ += [(301, [0, 301, 100 + i, 1], 1, [1000 + i % 20]) for i in range(400)]  # an entity of several batches
+    table = pa.table({"entity": [r[0] for r in rows_], "dewey": pa.array([r[1] for r in rows_], pa.list_(pa.int64())), "path": pa.array([r[2] for r in rows_], pa.int32()), "terms": pa.array([r[3] for r in rows_], pa.list_(pa.int64()))})
+    spec, read, seen = [(0, 0, 1, 1, False), (1, 1, 1, 1, True)], products._read, []
+
+    def reading(own):
+        own = list(own)
+        seen.append(sorted({e for b in own for e in b.column("entity").to_pylist()}))
+        return read(own)
+
+    monkeypatch.setattr(products, "_read", reading)
+
+    def sums():
+        seen.clear()
+        out = {}
+        for batch in products._count(spec)(iter(table.to_batches(max_chunksize=64))):
+            for p, a, b, c in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                out[p, a, b] = out.get((p, a, b), 0) + c
+        return out
+
+    want = sums()
+    monkeypatch.setattr(products, "LEAVES", 100, raising=False)
+    monkeypatch.setattr(products, "HELD", 50, raising=False)
+    assert sums() == want and len(seen) > 5
+    assert [e for own in seen for e in own] == list(range(1, 302))  # no entity is cut
