@@ -235,3 +235,16 @@ def test_flip_on_given_documents(spark):
     va = scores(builder.build_affinity(spark, leaves, 2, measure="value", repeated=set()))
     lang, source = "db doc body -1 lang -1 -1", "db doc body -1 source -1 -1"
     assert round(pa[lang], 4) == 1.8282 and round(pa[source], 4) == 0.0755 and round(va[lang], 4) == 0.6345 and round(va[source], 4) == 1.6739
+
+
+def test_value_affinity_keeps_long_values_from_the_driver(spark, monkeypatch):
+    """Ids are dealt out by samples of the words in the driver, where whole documents were more than it takes."""
+    def made(pad):
+        rows = [(e, [0, e, k], f"db/x/{f}", v) for e in range(1, 13) for k, f, v in ((1, "a", pad + "aBc"[e % 3]), (2, "b", "xYz"[e % 3] + str(e % 2)), (3, "c", pad.upper() + "Dé"[e % 2]))]
+        return spark.createDataFrame(rows, "entity long, dewey array<long>, path string, value string")
+
+    longest, ids = [], leafindex.term_ids
+    monkeypatch.setattr(leafindex, "term_ids", lambda counts: (longest.append(counts.agg(F.max(F.octet_length("term"))).first()[0]), ids(counts))[1])
+    short, long = (scores(builder.build_affinity(spark, made(pad), max_size=2, measure="value", repeated=set())) for pad in ("w ", "word " * 500))
+    assert long == pytest.approx(short) and len(long) == 3 and max(longest) <= 65
+    assert builder.build_affinity(spark, made("word " * 500), max_size=3, measure="value", repeated=set()).count() == 7
