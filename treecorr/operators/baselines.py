@@ -88,15 +88,16 @@ def homogeneous_shape(paths: list[str], meets: list[int]) -> bool:
     return all(not inner[i] & inner[j] or min(meets[i:j]) >= below for i in range(len(paths)) for j in range(i + 1, len(paths)))
 
 
-def leaf_norms(found: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """From an inverted list: (term, ilf) and, stored, (entity, dewey, most, norm) of every leaf.
+def leaf_norms(found: DataFrame, hits: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    """From an inverted list: (term, ilf) and, stored, (entity, dewey, most, norm) of every leaf, or of those that are hit.
 
     ilf is the log of one more than the number of leaves over those that hold the word; ``most`` how often the leaf's
     commonest word occurs; ``norm`` the length of its vector of (tf / most) * ilf.  None of them depends on what is asked.
     """
     n = found.select("entity", "dewey").distinct().agg(F.count(F.lit(1)).alias("leaves"))
     ilf = materialize(found.groupBy("term").agg(F.count(F.lit(1)).alias("held")).crossJoin(F.broadcast(n)).select("term", F.log1p(F.col("leaves") / F.col("held")).alias("ilf")))
-    sums = found.join(ilf, "term").groupBy("entity", "dewey").agg(F.max("tf").alias("most"), F.sum(F.pow(F.col("tf") * F.col("ilf"), F.lit(2))).alias("x"))
+    asked = found if hits is None else found.join(hits.select("entity", "dewey").distinct(), ["entity", "dewey"], "left_semi")
+    sums = asked.join(ilf, "term").groupBy("entity", "dewey").agg(F.max("tf").alias("most"), F.sum(F.pow(F.col("tf") * F.col("ilf"), F.lit(2))).alias("x"))
     return ilf, materialize(sums.select("entity", "dewey", "most", (F.sqrt("x") / F.col("most")).alias("norm")))
 
 
